@@ -1,18 +1,24 @@
 """Registry of this subpackage: one query for each operator, and SQL where DuckDB can state it."""
 
-from . import mixing, sharding, token_counts, url_filter
+from . import decontamination, language_id, mixing, quality, secrets, sharding, token_counts, url_filter
 
 QUERIES = {
     f.__name__: f
     for f in (
+        decontamination.op1_containment_leaks,
+        secrets.op2_trigram_secrets,
+        quality.op4_latent_neighbours,
         mixing.op5_curriculum_mix,
         sharding.op7_feistel_shards,
         url_filter.op8_url_automaton,
         token_counts.op9_token_histogram,
+        language_id.op10_language_id,
     )
 }
 
 ORACLES = {
+    "op1_containment_leaks": decontamination.OP1_SQL,
+    "op2_trigram_secrets": secrets.OP2_SQL,
     "op5_curriculum_mix": mixing.OP5_SQL,
     "op8_url_automaton": url_filter.OP8_SQL,
 }

@@ -13,7 +13,6 @@ histogram. Extra columns are ignored.
 from __future__ import annotations
 
 import base64
-import functools
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -25,7 +24,6 @@ from .common import load
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 
 
-@functools.cache
 def encoder(path: str):
     from segspark import _tokenizer_assets
     import tiktoken
@@ -39,7 +37,7 @@ def lengths(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
     """doc_id, n_tokens of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(vocabulary).encode_ordinary
+        encode = encoder(vocabulary).encode_ordinary  # once a task
         for batch in batches:
             n = [len(encode(t)) if t else 0 for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64())], names=["doc_id", "n_tokens"])
