@@ -33,6 +33,8 @@ THRESHOLD = 0.3
 CODES = 64
 #: Terms besides the pairs: words equal to the word before, and to the one before that.
 REPEATS = 2
+#: A repeated word weighs as much as the pairs of a word.
+PAIRS_A_WORD = 6
 TERMS = CODES * CODES + REPEATS
 BLOCK = 512
 
@@ -60,7 +62,7 @@ def terms(texts: list) -> np.ndarray:
             out[i, : CODES * CODES] = np.bincount(c[:-1] * CODES + c[1:], minlength=CODES * CODES)
             words = t.split()
             for k in range(REPEATS):
-                out[i, CODES * CODES + k] = sum(map(operator.eq, words, words[k + 1 :]))
+                out[i, CODES * CODES + k] = PAIRS_A_WORD * sum(map(operator.eq, words, words[k + 1 :]))
     return out
 
 
