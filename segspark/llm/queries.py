@@ -1,12 +1,13 @@
 """Registry of this subpackage: one query for each operator, and SQL where DuckDB can state it."""
 
-from . import decontamination, language_id, mixing, quality, secrets, sharding, token_counts, url_filter
+from . import decontamination, language_id, mixing, ngram_join, quality, secrets, sharding, token_counts, url_filter
 
 QUERIES = {
     f.__name__: f
     for f in (
         decontamination.op1_containment_leaks,
         secrets.op2_trigram_secrets,
+        ngram_join.op3_prefix_tree_join,
         quality.op4_latent_neighbours,
         mixing.op5_curriculum_mix,
         sharding.op7_feistel_shards,
@@ -18,6 +19,7 @@ QUERIES = {
 
 ORACLES = {
     "op1_containment_leaks": decontamination.OP1_SQL,
+    "op3_prefix_tree_join": ngram_join.OP3_SQL,
     "op2_trigram_secrets": secrets.OP2_SQL,
     "op5_curriculum_mix": mixing.OP5_SQL,
     "op8_url_automaton": url_filter.OP8_SQL,
