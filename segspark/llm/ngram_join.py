@@ -19,7 +19,9 @@ less than to shuffle them all.
 
 Shingles are 64-bit hashes; a document is all rows of its doc_id and text. Null, empty or white text: no shingles,
 n_shingles 0, its own component. Fewer words than the width: one shingle of all words. Repeated rows fall together.
-Empty table: empty result. Extra columns are ignored.
+A null doc_id joins the class of its set but
+never stands for it; without another id there it links with nothing. Empty table: empty result. Extra columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -278,7 +280,7 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
     docs = docs.select("doc_id", "text")
     classes = spark.sparkContext.broadcast(counters(docs, width))
     rows = s.cut(nodes(docs, classes, width, percent), "nodes")
-    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct("doc_id", "n", "prefix")).alias("x"))
+    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "n", "prefix")).alias("x"))
     reps = s.cut(first.select("fp", F.col("x.doc_id").alias("id"), "x.n", "x.prefix"), "reps")
 
     group = Window.partitionBy("token")

@@ -144,18 +144,19 @@ def scored(docs: DataFrame, space: Space, keep: list[str]) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(vars(space))
     kept = docs.select(*keep)
     names = kept.columns
+    text = "text" if "text" in names else "__text"
     schema = f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in kept.schema)}, __score double"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         space = Space.__new__(Space)
         vars(space).update(shared.value)
         for batch in batches:
-            texts = batch.column("__text").to_pylist()
+            texts = batch.column(text).to_pylist()
             parts = [space.score(terms(texts[i : i + BLOCK])) for i in range(0, len(texts), BLOCK)]
             score = np.concatenate(parts) if parts else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), pa.array(score, pa.float64())], names=[*names, "__score"])
 
-    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(run, schema)
+    return docs.select(*keep, *([] if text == "text" else [F.col("text").alias(text)])).mapInArrow(run, schema)
 
 
 def predicted(score: F.Column) -> F.Column:

@@ -77,12 +77,21 @@ def shard_rows(df: DataFrame, by: list[str], n_shards: int = 8, key: int = 20_01
     return rows.withColumn("__p", place).withColumn("shard", F.pmod("__p", F.lit(n_shards)).cast("int")).withColumn("slot", F.floor(F.col("__p") / n_shards).cast("long")).drop("__p")
 
 
+def digest_columns() -> dict[str, Column]:
+    return {
+        "size": (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long"),
+        "text_crc32": F.crc32(F.coalesce(F.col("text"), F.lit("")).cast("binary")).cast("long"),
+    }
+
+
 def digest(docs: DataFrame) -> DataFrame:
-    return docs.select(
-        "doc_id",
-        (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"),
-        F.crc32(F.coalesce(F.col("text"), F.lit("")).cast("binary")).cast("long").alias("text_crc32"),
-    )
+    return docs.select("doc_id", *[e.alias(n) for n, e in digest_columns().items()])
+
+
+def shard_docs(docs: DataFrame, n_shards: int = 8, key: int = 20_011) -> DataFrame:
+    """docs with row_no, shard and slot; the texts move once, to their bucket."""
+    rows = docs.select(F.struct(*docs.columns).alias("__doc"), F.col("doc_id").alias("__id"), *[e.alias(f"__{n}") for n, e in digest_columns().items()])
+    return shard_rows(rows, ["__id", "__text_crc32", "__size"], n_shards, key).select("__doc.*", "row_no", "shard", "slot")
 
 
 def op7_feistel_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
