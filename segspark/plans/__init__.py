@@ -1 +1,7 @@
-"""segspark."""
+"""Plans: the pipeline, the experiments, and the queries that the entry point registers."""
+
+from . import workloads
+from .flagship import flagship
+
+QUERIES = {"segment_documents": flagship, **workloads.QUERIES}
+ORACLES = {**workloads.ORACLES}
