@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -48,6 +49,7 @@ class Scratch:
 
     def sweep(self) -> None:
         """Lets Spark's cleaner remove the shuffle files of finished phases."""
+        gc.collect()
         self.spark.sparkContext._jvm.System.gc()
 
 

@@ -6,13 +6,16 @@
 2. A second read makes every text its sorted set, the set's fingerprint and its prefix (the first n - ceil(0.85 n) + 1
    shingles; two sets that link share one of them). Equal sets fall together by fingerprint, pre-aggregated; from here on only
    one document of each class counts.
-3. Representatives meet by prefix shingle. In each group all are compared with one leader only, so a group of m near
-   copies costs m comparisons. A bound on the two prefixes drops pairs that cannot link; the others are verified on
-   whole sets. Links give components.
-4. Groups that still hold several components are joined without loss: what is outside the group's largest component is
+3. Representatives meet by prefix shingle. Prefix shingles that no other set has bound a set's overlap with any other (its
+   cap); a member of a group that no other member can reach under the caps leaves it. This drops what merely shares a passage.
+4. In rounds, all members of a group are compared with one pivot only, so a group of m near copies costs m comparisons. A bound
+   on the two prefixes drops pairs that cannot link; the others are verified on whole sets. Links give components, and
+   groups within one component are done.
+5. Groups that still hold several components are joined without loss: what is outside the group's largest component is
    stored in a prefix tree (in blocks of bounded size), and all members traverse it, sharing the overlap of common prefixes
    and leaving a subtree when overlap plus remaining lengths cannot reach the threshold or all of it is in their own
-   component. Survivors are verified as before and the components closed.
+   component. The trees hold whole sets, so what a traversal reaches is a link; a task gives one link for each two components
+   it joins, never the pairs of a group. The components are closed with them.
 
 Sets are read from the texts again where they are needed (a Bloom filter of fixed size picks the rows), as that costs
 less than to shuffle them all.
@@ -26,6 +29,7 @@ ignored.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import zlib
 from collections.abc import Iterator
@@ -48,6 +52,9 @@ BLOOM_WORDS = 1 << 20
 BLOOM_PROBES = 3
 BLOCK = 2000
 BATCH_WORDS = 2_000_000
+#: Rounds of pivots, and rows of a group up to which caps are compared; a larger group keeps all its rows.
+ROUNDS = 3
+GROUP = 4096
 
 
 def hashes(text: str | None, width: int) -> np.ndarray:
@@ -193,82 +200,190 @@ def bounded(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return pairs.join(right, "b").join(left, "a").mapInArrow(run, "a long, b long")
 
 
+def reachable(cap: Column, n: Column, other_cap: Column, other_n: Column, percent: int) -> Column:
+    return (F.least(cap, other_cap) * (100 + percent) >= (n + other_n) * percent) & fits(n, other_n, percent)
+
+
+def alive(rows: DataFrame, percent: int) -> DataFrame:
+    """rows (token, id, n, cap) that another row of the token can reach under the caps."""
+
+    def mark(token: np.ndarray, n: np.ndarray, cap: np.ndarray) -> np.ndarray:
+        out, at, d = np.zeros(len(token), bool), np.arange(len(token)), 1
+        while len(at := at[at + d < len(token)]) and d <= GROUP:  # rows with one d places on in their group
+            at = at[token[at] == token[at + d]]
+            to = at + d
+            ok = (np.minimum(cap[at], cap[to]) * (100 + percent) >= (n[at] + n[to]) * percent) & (n[at] * 100 >= n[to] * percent)
+            out[at[ok]] = out[to[ok]] = True
+            at = at[n[at] * 100 >= n[to] * percent]  # larger ones further on are out of reach
+            d += 1
+        return out
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        whole = None  # a token whose group is too large to compare
+        for batch in batches:
+            if not len(batch):
+                continue
+            table = pa.Table.from_batches([batch])
+            if held is not None:
+                table = pa.concat_tables([held, table]).combine_chunks()
+            token = table.column("token").to_numpy()
+            cut = int(np.searchsorted(token, token[-1], "left"))
+            if len(token) - cut > GROUP:
+                whole = int(token[-1])
+                cut = len(token)
+            done, held = table.slice(0, cut), table.slice(cut)
+            yield from emit(done, whole)
+        if held is not None:
+            yield from emit(held, whole)
+
+    def emit(table: pa.Table, whole: int | None) -> Iterator[pa.RecordBatch]:
+        if table.num_rows:
+            token, n, cap = (table.column(c).to_numpy() for c in ("token", "n", "cap"))
+            keep = token == whole
+            small = np.flatnonzero(~keep)
+            keep[small] = mark(token[small], n[small], cap[small])
+            yield from table.filter(pa.array(keep)).combine_chunks().to_batches()
+
+    return rows.repartition("token").sortWithinPartitions("token", "n").mapInArrow(run, "token long, id long, n long, cap long")
+
+
 class Trie:
-    """Prefix tree over globally ordered prefixes. A node: children by shingle, then of its subtree the least and greatest set size and the component (None if mixed), and the sets that end here."""
+    """Prefix tree over globally ordered sets (or prefixes of them) that all hold one shingle, `token`; a path grows only as far as two share it.
 
-    def __init__(self):
-        self.root = [{}, 1 << 60, 0, (), []]
+    A node: children by shingle, then of its subtree the least and greatest set size and the component (None if mixed), and
+    the sets that end here. A child may be a leaf instead: (rest of the prefix, n, comp, ident). A pair belongs to the tree
+    of its first common shingle, so one that meets before `token` is left to another tree.
+    """
 
-    def add(self, prefix: list[int], n: int, comp: int, ident: int) -> None:
-        node = self.root
-        self._note(node, n, comp)
-        for t in prefix:
-            nxt = node[0].get(t)
-            if nxt is None:
-                nxt = node[0][t] = [{}, 1 << 60, 0, (), []]
-            node = nxt
-            self._note(node, n, comp)
-        node[4].append((n, comp, ident))
+    def __init__(self, token: int, percent: int):
+        self.token, self.percent = token, percent
+        self.root = self._node()
+        self.comps: dict[int, int] = {}
+
+    @staticmethod
+    def _node() -> list:
+        return [{}, 1 << 60, 0, (), []]
 
     @staticmethod
     def _note(node: list, n: int, comp: int) -> None:
         node[1], node[2] = min(node[1], n), max(node[2], n)
         node[3] = comp if node[3] == () or node[3] == comp else None
 
-    def search(self, prefix: list[int], n: int, comp: int, percent: int) -> Iterator[int]:
-        """Idents of other components that may link with the set of size n."""
-        size = len(prefix)
+    def add(self, prefix: list[int], n: int, comp: int, ident: int) -> None:
+        node, rest = self.root, prefix
+        while True:
+            self._note(node, n, comp)
+            if not rest:
+                node[4].append((n, comp, ident))
+                return
+            head, rest = rest[0], rest[1:]
+            child = node[0].get(head)
+            if child is None:
+                node[0][head] = (rest, n, comp, ident)
+                return
+            if isinstance(child, tuple):
+                inner = node[0][head] = self._node()
+                self._note(inner, child[1], child[2])
+                if child[0]:
+                    inner[0][child[0][0]] = (child[0][1:], *child[1:])
+                else:
+                    inner[4].append(child[1:])
+                child = inner
+            node = child
+
+    def _room(self, o: int, left: int, m: int, n: int) -> bool:
+        return enough(o + left, m, n, self.percent)
+
+    def search(self, prefix: list[int], n: int, comp: int) -> Iterator[int]:
+        """Idents of other components that may link with the set of size n and first meet it at `token`."""
+        size, least, percent, mine = len(prefix), -(-n * self.percent // 100), self.percent, set(prefix)
         stack = [(self.root, 0, 0, 0)]  # node, its depth, overlap, shingles of the prefix passed
         while stack:
             node, depth, o, j = stack.pop()
-            if node[3] == comp or node[1] * percent > 100 * n or node[2] * 100 < percent * n:
+            if node[3] == comp or node[1] * percent > 100 * n or node[2] < least:
                 continue
-            if not enough(o + min(node[2] - depth, n - j), max(node[1], -(-n * percent // 100)), n, percent):
+            if not self._room(o, min(node[2] - depth, n - j), max(node[1], least), n):
                 continue
             for m, c, ident in node[4]:
-                if c != comp and enough(o + min(m - depth, n - j), m, n, percent):
+                if o and c != comp and self._room(o, min(m - depth, n - j), m, n):
                     yield ident
             for t, child in node[0].items():
-                k = j
-                while k < size and prefix[k] < t:
-                    k += 1
-                if k < size:
-                    hit = prefix[k] == t
-                    stack.append((child, depth + 1, o + hit, k + hit))
-                else:  # the prefix is over, what follows is not known: no step below can be ruled out
-                    yield from self._below(child, depth, o, size, n, comp, percent)
+                k = bisect.bisect_left(prefix, t, j)
+                hit = k < size and prefix[k] == t
+                if hit and t < self.token:
+                    continue
+                if isinstance(child, list):
+                    if k < size:
+                        stack.append((child, depth + 1, o + hit, k + hit))
+                    elif o:  # the prefix is over; what follows is not known, so nothing below is ruled out by it
+                        yield from self._below(child, depth, o, size, n, comp)
+                    continue
+                rest, m, c, ident = child
+                if c == comp or m * percent > 100 * n or m < least:
+                    continue
+                same = mine.intersection(rest)
+                if same and min(same) < self.token:
+                    continue
+                got = o + hit + len(same)
+                last = min(prefix[-1], rest[-1] if rest else t)  # up to here both prefixes say all
+                i = depth + 1 + bisect.bisect_right(rest, last) if t <= last else depth
+                if got and self._room(got, min(m - i, n - bisect.bisect_right(prefix, last)), m, n):
+                    yield ident
 
-    @staticmethod
-    def _below(node: list, depth: int, o: int, j: int, n: int, comp: int, percent: int) -> Iterator[int]:
-        stack = [node]
+    def _below(self, node: list, depth: int, o: int, j: int, n: int, comp: int) -> Iterator[int]:
+        stack, least = [node], -(-n * self.percent // 100)
         while stack:
             x = stack.pop()
-            if x[3] == comp or not enough(o + min(x[2] - depth, n - j), max(x[1], -(-n * percent // 100)), n, percent):
+            if isinstance(x, tuple):
+                if x[2] != comp and self._room(o, min(x[1] - depth, n - j), x[1], n):
+                    yield x[3]
                 continue
-            yield from (ident for m, c, ident in x[4] if c != comp and enough(o + min(m - depth, n - j), m, n, percent))
+            if x[3] == comp or not self._room(o, min(x[2] - depth, n - j), max(x[1], least), n):
+                continue
+            yield from (ident for m, c, ident in x[4] if c != comp and self._room(o, min(m - depth, n - j), m, n))
             stack.extend(x[0].values())
 
 
 def across(groups: DataFrame, percent: int) -> DataFrame:
-    """groups (token, block, probe, id, n, comp, prefix): pairs (a, b) of several components that may link. Rows of a group come together, those to store first."""
+    """groups (token, block, probe, id, n, comp, toks): links (a, b) that join the components. Rows of a group come together, those to store first."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, trie = None, Trie()
+        key, trie = None, None
+        up: dict[int, int] = {}  # components that this task has joined
+
+        def root(x: int) -> int:
+            while (y := up.get(x, x)) != x:
+                up[x] = x = up.get(y, y)
+            return x
+
         for batch in batches:
             a, b = [], []
-            for token, block, probe, ident, n, comp, prefix in zip(*(batch.column(c).to_pylist() for c in ("token", "block", "probe", "id", "n", "comp", "prefix")), strict=True):
+            prefixes = batch.column("toks")
+            ends, flat = prefixes.offsets.to_numpy(), prefixes.values.to_numpy()
+            for r, (token, block, probe, ident, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("token", "block", "probe", "id", "n", "comp")), strict=True)):
                 if (token, block) != key:
-                    key, trie = (token, block), Trie()
+                    key, trie = (token, block), Trie(token, percent)
+                prefix = flat[ends[r] : ends[r + 1]].tolist()
                 if not probe:
                     trie.add(prefix, n, comp, ident)
+                    trie.comps[ident] = comp
                     continue
-                for other in trie.search(prefix, n, comp, percent):
-                    a.append(max(ident, other))
-                    b.append(min(ident, other))
-            pairs = np.unique(np.array([a, b], np.int64).T, axis=0) if a else np.zeros((0, 2), np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
+                for other in trie.search(prefix, n, comp):
+                    x, y = root(comp), root(trie.comps[other])
+                    if x != y:
+                        up[max(x, y)] = min(x, y)
+                        a.append(max(ident, other))
+                        b.append(min(ident, other))
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return groups.repartition("token", "block").sortWithinPartitions("token", "block", "probe").mapInArrow(run, "a long, b long")
 
-    return groups.repartition("token", "block").sortWithinPartitions("token", "block", "probe").mapInArrow(run, "a long, b long").distinct()
+
+def _held(live: DataFrame, comps: DataFrame | None) -> DataFrame:
+    if comps is None:
+        return live.withColumn("comp", F.col("id"))
+    return live.join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
 
 
 def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -282,37 +397,47 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
     rows = s.cut(nodes(docs, classes, width, percent), "nodes")
     first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "n", "prefix")).alias("x"))
     reps = s.cut(first.select("fp", F.col("x.doc_id").alias("id"), "x.n", "x.prefix"), "reps")
+    rows = s.cut(rows.select("doc_id", "n", "fp"), "rows")
+    s.drop("nodes")
+    s.sweep()
 
-    group = Window.partitionBy("token")
     members = reps.where(F.col("id").isNotNull()).select(F.explode("prefix").alias("token"), "id", "n")
-    led = members.withColumn("lead", F.first(F.struct("id", "n")).over(group.orderBy("n", "id").rowsBetween(Window.unboundedPreceding, 0)))
-    led = led.withColumn("size", F.count("*").over(group)).where("size > 1")
-    shared = s.cut(led.select("token", "id", "n", F.col("lead.id").alias("lead"), F.col("lead.n").alias("lead_n")), "shared")
+    shared = members.withColumn("size", F.count("*").over(Window.partitionBy("token"))).where("size > 1")
+    shared = s.cut(shared.select("token", "id", "n"), "shared")
     s.sweep()
-
-    stars = shared.where((F.col("id") != F.col("lead")) & fits(F.col("n"), F.col("lead_n"), percent)).select(F.col("id").alias("a"), F.col("lead").alias("b")).distinct()
-    stars = s.cut(bounded(stars, reps, percent), "stars")
-    sets = s.cut(sets_of(docs, stars.select(F.col("a").alias("id")).union(stars.select("b")).distinct(), classes, width), "sets")
-    links = s.cut(verified(stars, sets, percent), "links")
-    s.drop("sets")
+    own = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100.0) - 1e-9) + 1  # prefix_size
+    caps = s.cut(shared.groupBy("id", "n").agg(F.count("*").alias("s")).select("id", (F.col("n") - own + F.col("s")).cast("long").alias("cap")), "caps")
+    live = s.cut(alive(shared.join(caps, "id").select("token", "id", "n", "cap"), percent), "live")
+    s.drop("shared", "caps")
+    sets = s.cut(sets_of(docs, live.select("id").distinct(), classes, width), "sets")
     s.sweep()
-    comps = s.cut(connected(links, s, "star"), "comps")
 
-    held = shared.select("token", "id", "n").join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+    links, comps = None, None
+    for r in range(ROUNDS):
+        held = _held(live, comps)
+        # a pivot of the round for each group that holds several components
+        pivots = held.groupBy("token").agg(F.min(F.struct(F.xxhash64("id", F.lit(r)).alias("h"), "id", "n", "cap", "comp")).alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "p")
+        stars = held.join(pivots, "token").where((F.col("comp") != F.col("p.comp")) & reachable(F.col("cap"), F.col("n"), F.col("p.cap"), F.col("p.n"), percent))
+        stars = stars.select(F.greatest("id", "p.id").alias("a"), F.least("id", "p.id").alias("b")).distinct()
+        found = s.cut(verified(bounded(stars, reps, percent), sets, percent), f"links{r}")
+        links = found if comps is None else comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(found)
+        comps = s.cut(connected(links, s, f"star{r}_"), f"comps{r}")
+        s.sweep()
+
+    held = _held(live, comps)
     sums = held.groupBy("token", "comp").agg(F.count("*").alias("k"), F.expr("bit_xor(xxhash64(id))").alias("x"), F.expr("bit_xor(xxhash64(id, 1))").alias("y"))
     mixed = sums.groupBy("token").agg(F.count("*").alias("comps"), F.max(F.struct("k", "comp")).alias("top"), F.sum("k").alias("k"), F.expr("bit_xor(x)").alias("x"), F.expr("bit_xor(y)").alias("y")).where("comps > 1")
     # groups of the same members are joined once
     once = mixed.groupBy("k", "x", "y").agg(F.min(F.struct("token", "top")).alias("z")).select("z.token", F.col("z.top.comp").alias("top"), F.greatest(F.lit(1), F.ceil((F.col("k") - F.col("z.top.k")) / BLOCK)).cast("int").alias("blocks"))
-    rest = held.join(once, "token").join(reps.select("id", "prefix"), "id")
-    out = rest.where("comp <> top").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("probe", F.lit(False))
-    asks = rest.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("probe", F.lit(True))
-    cols = ["token", "block", "probe", "id", "n", "comp", "prefix"]
-    pairs = s.cut(across(out.select(*cols).unionByName(asks.select(*cols)), percent), "pairs")
+    rest = held.join(once, "token").withColumn("stored", F.col("comp") != F.col("top"))
+    place = F.struct(F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int").alias("block"), F.lit(False).alias("probe"))
+    asks = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda i: F.struct(i.alias("block"), F.lit(True).alias("probe")))
+    dealt = F.explode(F.when(F.col("stored"), F.concat(F.array(place), asks)).otherwise(asks)).alias("x")
+    rest = rest.join(sets, "id").select("token", dealt, "id", "n", "comp", "toks")
+    late = s.cut(across(rest.select("token", "x.block", "x.probe", "id", "n", "comp", "toks"), percent), "late")
     s.sweep()
-    more = sets_of(docs, pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), classes, width)
-    late = verified(pairs, s.cut(more, "more"), percent)
     closed = s.cut(connected(comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(late), s, "all"), "closed")
-    s.drop("shared", "stars", "links", "comps", "pairs", "more")
+    s.drop("live", "sets", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
     s.sweep()
 
     named = reps.select("fp", F.col("id").alias("class_id")).join(closed.withColumnRenamed("node", "class_id"), "class_id", "left")
