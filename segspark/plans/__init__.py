@@ -1,7 +1,7 @@
 """Plans: the pipeline, the experiments, and the queries that the entry point registers."""
 
-from . import workloads
+from . import relational, workloads
 from .flagship import flagship
 
-QUERIES = {"segment_documents": flagship, **workloads.QUERIES}
-ORACLES = {**workloads.ORACLES}
+QUERIES = {"segment_documents": flagship, **workloads.QUERIES, **relational.QUERIES}
+ORACLES = {**workloads.ORACLES, **relational.ORACLES}
