@@ -141,7 +141,7 @@ def op_agg_grouping_sets(spark, sf):
 
 @query(O.sql("SELECT source, count(*) FILTER (lang = 'de') AS de, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'es') AS es, count(*) FILTER (lang = 'fr') AS fr FROM gold GROUP BY source", "gold"))
 def op_agg_pivot(spark, sf):
-    return C.gold(spark, sf).groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.count("*")).na.fill(0)
+    return C.gold(spark, sf).groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.sum(F.lit(1))).na.fill(0)
 
 
 @query(O.sql("SELECT lang, arg_max(w, (length(w), w)) AS longest FROM (SELECT DISTINCT lang, w FROM goldtok) GROUP BY lang", "goldtok"))

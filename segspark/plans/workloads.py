@@ -274,7 +274,8 @@ def fused_search(spark, sf):
 
 
 def _fraction(gold: DataFrame, percent: int) -> DataFrame:
-    return gold.where(F.floor(F.col("doc_id") / 200) % 20 < percent // 5)
+    """About that share of the documents of every source and of either side of the split, nested."""
+    return gold.where(F.expr(f"(doc_id div 20 * 37 + doc_id * 11) % 100 < {percent}"))
 
 
 def _stage1(spark, sf, lex: DataFrame, sents: DataFrame | None = None, **settings) -> DataFrame:
@@ -295,7 +296,7 @@ def _labelled(parts: dict[str, DataFrame], name: str) -> DataFrame:
 
 PERCENTS = (10, 25, 50, 75, 100)
 _SWEEP_LEX = " UNION ALL ".join(
-    f"SELECT '{p}' AS percent, lang, count(*) AS n_tokens, count(l.key) AS n_known, round(100.0 * count(l.key) / count(*), 6) AS coverage FROM testtok t LEFT JOIN (SELECT DISTINCT lang, key FROM traintok WHERE (doc_id // 200) % 20 < {p // 5}) l USING (lang, key) GROUP BY lang"
+    f"SELECT '{p}' AS percent, lang, count(*) AS n_tokens, count(l.key) AS n_known, round(100.0 * count(l.key) / count(*), 6) AS coverage FROM testtok t LEFT JOIN (SELECT DISTINCT lang, key FROM traintok WHERE ((doc_id // 20) * 37 + doc_id * 11) % 100 < {p}) l USING (lang, key) GROUP BY lang"
     for p in PERCENTS
 )
 
@@ -314,7 +315,7 @@ def lexicon_sweep_accuracy(spark, sf):
 
 
 _SWEEP_BI = " UNION ALL ".join(
-    f"SELECT '{p}' AS percent, lang, count(*) AS n_pairs, count(*) FILTER (b.h IS NULL) AS n_unseen, round(100.0 * count(*) FILTER (b.h IS NULL) / count(*), 6) AS rate FROM testpair t LEFT JOIN (SELECT DISTINCT lang, h, w FROM (SELECT lang, doc_id, unnest(t[1:len(t) - 1]) AS h, unnest(t[2:len(t)]) AS w FROM (SELECT *, list_concat(['<s>'], words, ['</s>']) AS t FROM train)) WHERE (doc_id // 200) % 20 < {p // 5}) b USING (lang, h, w) GROUP BY lang"
+    f"SELECT '{p}' AS percent, lang, count(*) AS n_pairs, count(*) FILTER (b.h IS NULL) AS n_unseen, round(100.0 * count(*) FILTER (b.h IS NULL) / count(*), 6) AS rate FROM testpair t LEFT JOIN (SELECT DISTINCT lang, h, w FROM (SELECT lang, doc_id, unnest(t[1:len(t) - 1]) AS h, unnest(t[2:len(t)]) AS w FROM (SELECT *, list_concat(['<s>'], words, ['</s>']) AS t FROM train)) WHERE ((doc_id // 20) * 37 + doc_id * 11) % 100 < {p}) b USING (lang, h, w) GROUP BY lang"
     for p in PERCENTS
 )
 
