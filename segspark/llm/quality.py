@@ -82,13 +82,17 @@ class Space:
             for _ in range(4):
                 q = np.linalg.qr(x @ np.linalg.qr(x.T @ q)[0])[0]
             self.basis = np.linalg.svd(q.T @ x, full_matrices=False)[2][:k].T.astype(np.float32)
+            del x
         self.vectors = self.project(counts)
         ones = max(self.labels.mean(), 1e-9) if len(labels) else 0.5
         self.votes = np.where(self.labels == 1, share / ones, (1 - share) / max(1 - ones, 1e-9))
 
     def _weigh(self, counts: np.ndarray) -> np.ndarray:
-        x = np.sqrt(counts / np.maximum(counts.sum(axis=1, keepdims=True), 1)) * self.idf
-        return x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
+        x = counts / np.maximum(counts.sum(axis=1, keepdims=True), 1)
+        np.sqrt(x, out=x)  # in place: the sample's matrix is the driver's largest
+        x *= self.idf
+        x /= np.maximum(np.sqrt(np.einsum("ij,ij->i", x, x))[:, None], 1e-12)
+        return x
 
     def project(self, counts: np.ndarray) -> np.ndarray:
         y = self._weigh(counts) @ self.basis
@@ -133,10 +137,13 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Space:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("quality"), pa.array([x.astype(np.float16 if x.max() < 2048 else np.float32).tobytes() for x in counts], pa.binary())], names=["doc_id", "quality", "counts"])
 
     got = rows.mapInArrow(run, f"doc_id {dict(rows.dtypes)['doc_id']}, quality {dict(rows.dtypes)['quality']}, counts binary").toArrow().sort_by([("doc_id", "ascending"), ("quality", "ascending")])
-    raw = got.column("counts").to_pylist()
-    wide = TERMS
-    counts = np.stack([np.frombuffer(b, np.float16 if len(b) == 2 * wide else np.float32).astype(np.float32) for b in raw]) if raw else np.zeros((0, wide), np.float32)
-    return Space(counts, np.array(got.column("quality").to_pylist(), np.int64), share)
+    counts = np.zeros((got.num_rows, TERMS), np.float32)
+    for i, b in enumerate(got.column("counts")):
+        raw = b.as_buffer()
+        counts[i] = np.frombuffer(raw, np.float16 if raw.size == 2 * TERMS else np.float32)
+    marks = np.array(got.column("quality").to_pylist(), np.int64)
+    del got
+    return Space(counts, marks, share)
 
 
 def scored(docs: DataFrame, space: Space, keep: list[str]) -> DataFrame:
