@@ -7,8 +7,8 @@ values beyond the count walk on along their cycle. Shard and slot are remainder
 so anyone who knows a row number, the row count and the key computes both without a look-up, and the inverse
 permutation names the row of any slot.
 
-Only ids, lengths and checksums are shuffled, never texts. The bucket counts (at most 4,096 rows) are all that
-reaches the driver.
+Only ids, lengths and checksums are shuffled, never texts (`shard_docs` carries them once). The bucket counts (at most
+4,096 rows) are written to the shared folder and broadcast; the row count is all that reaches Python.
 
 Null text: size 1, checksum that of no bytes. Null doc_id: an ordinary value. Equal rows: one number each, which of
 them has which makes no difference. Empty table: empty result. Extra columns are ignored.
@@ -21,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import Scratch, load
 
 BUCKETS = 4096
 ROUNDS = 6
@@ -59,13 +59,10 @@ def permuted(row: Column, n: int, key: int, inverse: bool = False) -> Column:
 def numbered(df: DataFrame, by: list[str], name: str = "row_no") -> tuple[DataFrame, int]:
     """Global row numbers from 0 in an order fixed by the columns `by`; and the row count."""
     mixed = df.withColumn("__h", F.xxhash64(*by)).withColumn("__b", F.pmod("__h", F.lit(BUCKETS)).cast("int"))
-    counts = sorted((r["__b"], r["n"]) for r in mixed.groupBy("__b").agg(F.count("*").alias("n")).collect())
-    starts, total = [], 0
-    for bucket, n in counts:
-        starts.append((bucket, total))
-        total += n
-    spark = df.sparkSession
-    offsets = F.broadcast(spark.createDataFrame(starts, "__b int, __start long"))  # at most BUCKETS rows
+    counts = Scratch(df.sparkSession).cut(mixed.groupBy("__b").agg(F.count("*").alias("__n")), "buckets")  # at most BUCKETS rows
+    total = counts.agg(F.sum("__n")).first()[0] or 0
+    before = Window.orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = F.broadcast(counts.select("__b", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__start")))
     inside = Window.partitionBy("__b").orderBy("__h", *by)
     return mixed.withColumn(name, F.row_number().over(inside).cast("long") - 1).join(offsets, "__b").withColumn(name, F.col(name) + F.col("__start")).drop("__b", "__h", "__start"), total
 
