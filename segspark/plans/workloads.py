@@ -138,7 +138,7 @@ def _part_sents(spark, sf, glue: str = "word") -> DataFrame:
 _PNAMES = {
     "psent": O._gold("(SELECT DISTINCT 'part' AS lang, p_name AS doc_id, p_name AS text FROM part)", "lang, doc_id"),
     "plex": f"SELECT DISTINCT 'part' AS lang, array_to_string(p, '{script.TSHEG}') AS key, len(p) AS n_syl FROM (SELECT unnest(parts) AS p FROM psent)",
-    "pedges": O.edges("psent", "plex"),
+    "pedges": f"SELECT * FROM ({O.edges('psent', 'plex')}) WHERE known",
 }
 
 
@@ -146,7 +146,7 @@ _PNAMES = {
 def part_names_segment(spark, sf):
     """Closed lexicon: every name's words are entries, so accuracy must be 100 %."""
     sents = _part_sents(spark, sf)
-    lat = lattice.collect_edges(sents, lattice.lattice_edges(sents, lexicon.build_lexicon(sents)))
+    lat = lattice.collect_edges(sents, lattice.lattice_edges(sents, lexicon.build_lexicon(sents)).where("known"))
     best = matching.beam_fold(lat, 1, "count").withColumn("best", matching.select_best(F.col("cands")))
     amb = lattice.ambiguity(lat)
     return best.join(amb, IDS).select(F.col("text").alias("name"), "best.n_words", (F.col("best.cuts") == F.col("cuts")).alias("correct"), F.col("n_paths").cast("long").alias("n_paths"))
