@@ -6,8 +6,9 @@
 2. A second read makes every text its sorted set, the set's fingerprint and its prefix (the first n - ceil(0.85 n) + 1
    shingles; two sets that link share one of them). Equal sets fall together by fingerprint, pre-aggregated; from here on only
    one document of each class counts.
-3. Representatives meet by prefix shingle. Prefix shingles that no other set has bound a set's overlap with any other (its
-   cap); a member of a group that no other member can reach under the caps leaves it. This drops what merely shares a passage.
+3. Representatives meet by prefix shingle. A pair counts in the group of its first common shingle, where all that stands before
+   the shingle is lost to the overlap: what is left from there on is a member's cap in the group. A member that no other member
+   can reach under the caps leaves the group. No cap says anything of shingles outside the prefixes, so no link is lost.
 4. In rounds, all members of a group are compared with one pivot only, so a group of m near copies costs m comparisons. A bound
    on the two prefixes drops pairs that cannot link; the others are verified on whole sets. Links give components, and
    groups within one component are done.
@@ -401,14 +402,10 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
     s.drop("nodes")
     s.sweep()
 
-    members = reps.where(F.col("id").isNotNull()).select(F.explode("prefix").alias("token"), "id", "n")
+    members = reps.where(F.col("id").isNotNull()).select(F.posexplode("prefix").alias("pos", "token"), "id", "n")
     shared = members.withColumn("size", F.count("*").over(Window.partitionBy("token"))).where("size > 1")
-    shared = s.cut(shared.select("token", "id", "n"), "shared")
+    live = s.cut(alive(shared.select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap")), percent), "live")
     s.sweep()
-    own = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100.0) - 1e-9) + 1  # prefix_size
-    caps = s.cut(shared.groupBy("id", "n").agg(F.count("*").alias("s")).select("id", (F.col("n") - own + F.col("s")).cast("long").alias("cap")), "caps")
-    live = s.cut(alive(shared.join(caps, "id").select("token", "id", "n", "cap"), percent), "live")
-    s.drop("shared", "caps")
     sets = s.cut(sets_of(docs, live.select("id").distinct(), classes, width), "sets")
     s.sweep()
 

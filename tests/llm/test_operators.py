@@ -114,6 +114,23 @@ def test_join_edges_and_chains(spark):
     assert ngram_join.similar(docs(spark, [])).count() == 0
 
 
+def test_join_unequal_sizes(spark):
+    """Copies with text appended or cut by 3 to 15 %, with and without a third text that shares some of it."""
+    rows, k = [], 0
+    for size in (60, 103, 400):
+        for percent in range(3, 16):
+            body = [f"w{k}x{i}" for i in range(size)]
+            more = [f"m{k}x{i}" for i in range(size * percent // 100)]
+            rows += [(10 * k, " ".join(body), "en", "a"), (10 * k + 1, " ".join(body + more), "en", "a"), (10 * k + 2, " ".join(body[: -len(more)]), "en", "a")]
+            if k % 2:
+                rows.append((10 * k + 3, " ".join(body[size // 2 :] + [f"y{k}x{i}" for i in range(size)]), "en", "a"))
+            k += 1
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.similar(docs(spark, rows)).collect()}
+    own = {i: sets(t) for i, t, *_ in rows}
+    pairs = [(a, b) for a in own for b in range(a + 1, a + 4) if b in own and 100 * len(own[a] & own[b]) >= 85 * len(own[a] | own[b])]
+    assert len(pairs) > 40 and got == components(pairs, own)
+
+
 def test_trie_finds_every_link_once():
     rng = np.random.default_rng(1)
     for _ in range(60):
