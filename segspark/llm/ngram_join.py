@@ -38,6 +38,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -206,11 +207,11 @@ def reachable(cap: Column, n: Column, other_cap: Column, other_n: Column, percen
 
 
 def alive(rows: DataFrame, percent: int) -> DataFrame:
-    """rows (token, id, n, cap) that another row of the token can reach under the caps."""
+    """rows (token, id, n, cap, size) that another row of the token can reach under the caps; of a token with more than GROUP rows (size) all."""
 
     def mark(token: np.ndarray, n: np.ndarray, cap: np.ndarray) -> np.ndarray:
         out, at, d = np.zeros(len(token), bool), np.arange(len(token)), 1
-        while len(at := at[at + d < len(token)]) and d <= GROUP:  # rows with one d places on in their group
+        while len(at := at[at + d < len(token)]):  # rows with one d places on in their group
             at = at[token[at] == token[at + d]]
             to = at + d
             ok = (np.minimum(cap[at], cap[to]) * (100 + percent) >= (n[at] + n[to]) * percent) & (n[at] * 100 >= n[to] * percent)
@@ -221,30 +222,28 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: pa.Table | None = None
-        whole = None  # a token whose group is too large to compare
         for batch in batches:
-            if not len(batch):
-                continue
-            table = pa.Table.from_batches([batch])
+            large = pa.array(batch.column("size").to_numpy() > GROUP)
+            yield kept(batch.filter(large))
+            table = pa.Table.from_batches([batch.filter(pc.invert(large))])
             if held is not None:
                 table = pa.concat_tables([held, table]).combine_chunks()
+            if not table.num_rows:
+                continue
             token = table.column("token").to_numpy()
             cut = int(np.searchsorted(token, token[-1], "left"))
-            if len(token) - cut > GROUP:
-                whole = int(token[-1])
-                cut = len(token)
-            done, held = table.slice(0, cut), table.slice(cut)
-            yield from emit(done, whole)
+            done, held = table.slice(0, cut), table.slice(cut)  # at most GROUP rows are held
+            yield from emit(done)
         if held is not None:
-            yield from emit(held, whole)
+            yield from emit(held)
 
-    def emit(table: pa.Table, whole: int | None) -> Iterator[pa.RecordBatch]:
+    def emit(table: pa.Table) -> Iterator[pa.RecordBatch]:
         if table.num_rows:
-            token, n, cap = (table.column(c).to_numpy() for c in ("token", "n", "cap"))
-            keep = token == whole
-            small = np.flatnonzero(~keep)
-            keep[small] = mark(token[small], n[small], cap[small])
-            yield from table.filter(pa.array(keep)).combine_chunks().to_batches()
+            keep = mark(*(table.column(c).to_numpy() for c in ("token", "n", "cap")))
+            yield from map(kept, table.filter(pa.array(keep)).combine_chunks().to_batches())
+
+    def kept(batch: pa.RecordBatch) -> pa.RecordBatch:
+        return batch.select(["token", "id", "n", "cap"])
 
     return rows.repartition("token").sortWithinPartitions("token", "n").mapInArrow(run, "token long, id long, n long, cap long")
 
@@ -404,7 +403,7 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
 
     members = reps.where(F.col("id").isNotNull()).select(F.posexplode("prefix").alias("pos", "token"), "id", "n")
     shared = members.withColumn("size", F.count("*").over(Window.partitionBy("token"))).where("size > 1")
-    live = s.cut(alive(shared.select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap")), percent), "live")
+    live = s.cut(alive(shared.select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap"), "size"), percent), "live")
     s.sweep()
     sets = s.cut(sets_of(docs, live.select("id").distinct(), classes, width), "sets")
     s.sweep()

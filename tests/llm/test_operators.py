@@ -131,6 +131,22 @@ def test_join_unequal_sizes(spark):
     assert len(pairs) > 40 and got == components(pairs, own)
 
 
+def test_alive_keeps_all_of_large_groups(spark):
+    """Groups above and below GROUP rows, side by side and across Arrow batches: a row stays if any other of its group can reach it, or the group is large."""
+    rows = []
+    for token, size in enumerate((5000, 9000, 40, 4097, 300, 12000, 4096, 7000)):
+        for k in range(size):  # the only partners of a group's ends stand at its other end
+            rows.append((token, len(rows), 1000 + (k > 0) + (k == size - 1), 1000 if k in (0, size - 1) else 1, size))
+    df = spark.createDataFrame(rows, "token long, id long, n long, cap long, size long")
+    for batch in ("1000", "10000"):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+        try:
+            got = {r["id"] for r in ngram_join.alive(df, 85).collect()}
+        finally:
+            spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+        assert got == {i for t, i, n, cap, size in rows if size > 4096 or cap == 1000}
+
+
 def test_trie_finds_every_link_once():
     rng = np.random.default_rng(1)
     for _ in range(60):
