@@ -22,8 +22,8 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of the n-gram Jaccard join: that with the least id, and one row of it. Rows without an id stay."""
-    kept = ngram_join.similar(docs).where("doc_id = component_id").select("doc_id").distinct()
+    """One document of each component of the Jaccard join of five-word shingles at 0.8: that with the least id, and one row of it. Rows without an id stay."""
+    kept = ngram_join.similar(docs, width=5, percent=80).where("doc_id = component_id").select("doc_id").distinct()
     named = docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     return named.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
 

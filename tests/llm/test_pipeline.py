@@ -36,6 +36,22 @@ def test_stages(spark):
     assert len(done) == mixed.count() and max(sizes) - min(sizes) <= 1
 
 
+def test_near_copies_from_80_percent(spark):
+    """Copies with 1 to 30 % of text appended, or one word in 40 to 56 replaced, against brute force of five-word shingles at 80 %."""
+    rows = []
+    for k, percent in enumerate(range(1, 31)):
+        body = [f"w{k}x{i}" for i in range(120)]
+        rows += [(4 * k, " ".join(body), "en", "a"), (4 * k + 1, " ".join(body + [f"m{k}x{i}" for i in range(120 * percent // 100)]), "en", "a")]
+    for k, step in enumerate(range(40, 57, 2), 50):
+        body = [f"w{k}x{i}" for i in range(600)]
+        rows += [(4 * k, " ".join(body), "en", "a"), (4 * k + 1, " ".join(f"r{i}" if i % step == step // 2 else w for i, w in enumerate(body)), "en", "a")]
+    own = {i: sets(t, 5) for i, t, *_ in rows}
+    pairs = [(a, a + 1) for a in own if a % 4 == 0 and 100 * len(own[a] & own[a + 1]) >= 80 * len(own[a] | own[a + 1])]
+    assert any(100 * len(own[a] & own[b]) < 85 * len(own[a] | own[b]) for a, b in pairs)
+    kept = P.drop_near_duplicates(spark, docs(spark, rows), SF).collect()
+    assert sorted(r["doc_id"] for r in kept) == sorted({*components(pairs, own).values()})
+
+
 @pytest.mark.parametrize("rows", [[], [(1, None, None, None), (None, "a b", "en", "s"), (2, "", "en", "s"), (2, "", "en", "s")]])
 def test_odd_inputs(spark, rows):
     df = docs(spark, rows)
