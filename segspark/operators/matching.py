@@ -127,18 +127,21 @@ def edges_of(syl: list[str], gaps: list[int], entries: set[str], max_len: int, o
 
 
 def beam(into: list[list[tuple[int, int]]], n: int | None = 20, prune_by: str = "weight") -> tuple[list[tuple[int, int, tuple]], int]:
-    """Chains (n_words, neg_weight, cuts) at the end, and how many were made."""
+    """Chains (n_words, neg_weight, cuts) at the end, and how many were made. Cuts are held as a negated bit mask, the first place in
+    the highest bit: it sorts as the list of cuts does, and a chain of a very long sentence takes a bit a syllable."""
     by_weight = prune_by == "weight"
-    cells: list[list[tuple]] = [[(0, 0, ())]]
-    made = 0
+    cells: list[list[tuple]] = [[(0, 0, 0)]]
+    made, size = 0, len(into) - 1
     for e in range(1, len(into)):
-        new = [(a - w, b + 1, (*cuts, e)) if by_weight else (a + 1, b - w, (*cuts, e)) for s, w in into[e] for a, b, cuts in cells[s]]
+        bit = 1 << (size - e)
+        new = [(a - w, b + 1, m - bit) if by_weight else (a + 1, b - w, m - bit) for s, w in into[e] for a, b, m in cells[s]]
         made += len(new)
         new.sort()
         cells.append(new[:n] if n else new)
     if len(into) == 1:
         return [], 0
-    return [(b, a, cuts) if by_weight else (a, b, cuts) for a, b, cuts in cells[-1]], made
+    cuts = [tuple(p for p, x in enumerate(f"{-m:0{size}b}", 1) if x == "1") for _, _, m in cells[-1]]
+    return [(b, a, c) if by_weight else (a, b, c) for (a, b, _), c in zip(cells[-1], cuts, strict=True)], made
 
 
 def beam_by_syllable(syl: list[str], gaps: list[int], entries: set[str], max_len: int, n: int | None = 20, prune_by: str = "weight", phrase_cut: bool = True) -> tuple[list[tuple[int, int, tuple]], int]:

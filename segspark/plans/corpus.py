@@ -10,8 +10,8 @@ from ..sources import corpus
 from ..sources.staging import stage
 
 IDS = ("lang", "doc_id", "sent_no")
-#: Settings of the experiments: chains kept, longest sentence searched, longest one searched exactly, discount cutoff.
-N, LONG, SHORT, K = 20, 80, 12, 5
+#: Settings of the experiments: chains kept, longest sentence searched exactly, discount cutoff.
+N, SHORT, K = 20, 12, 5
 
 
 def gold(spark: SparkSession, sf: str) -> DataFrame:
@@ -45,8 +45,8 @@ def exact(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def cands(spark: SparkSession, sf: str) -> DataFrame:
-    """Test sentences with N chains each, by the Arrow execution."""
-    return stage(spark, sf, "cands", lambda: matching.beam_arrow(test(spark, sf), lex(spark, sf), N, max_syl=LONG))
+    """All test sentences, of any length, with N chains each, by the Arrow execution."""
+    return stage(spark, sf, "cands", lambda: matching.beam_arrow(test(spark, sf), lex(spark, sf), N))
 
 
 def staged_model(spark: SparkSession, sf: str, kind: str = "katz", k: int = K) -> ngram.Model:

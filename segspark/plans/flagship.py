@@ -12,7 +12,7 @@ from .pipeline import Options, segment
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, sent_no, words, n_words, weight of the held-out sentences, from text in the script (word marks erased)."""
-    test = C.test(spark, sf_dir).where(F.size("syl") <= C.LONG)
+    test = C.test(spark, sf_dir)
     text = test.select("lang", F.concat_ws("-", "doc_id", "sent_no").alias("doc_id"), script.encode(F.col("syl"), F.col("gaps")).alias("text"))
     done = segment(text, C.lex(spark, sf_dir), C.staged_model(spark, sf_dir), Options())
     return done.select("lang", "doc_id", "rendered", "n_words", "weight")

@@ -208,7 +208,7 @@ def acc_macro_short(spark, sf):
 
 
 def _system(spark, sf, model: ngram.Model | None) -> DataFrame:
-    """Gold and chosen cuts of the test sentences that were not skipped."""
+    """Gold and chosen cuts of all test sentences."""
     rows = C.cands(spark, sf)
     chosen = rerank.rerank(rows, model).select(*IDS, F.col("cuts").alias("pred"))
     return rows.select(*IDS, "source", F.col("cuts").alias("gold"), "syl", "gaps").join(chosen, IDS).withColumnRenamed("pred", "cuts")
@@ -281,7 +281,7 @@ def _fraction(gold: DataFrame, percent: int) -> DataFrame:
 def _stage1(spark, sf, lex: DataFrame, sents: DataFrame | None = None, **settings) -> DataFrame:
     """Counts of fewest-word matching with a given lexicon."""
     rows = C.test(spark, sf) if sents is None else sents
-    found = matching.beam_arrow(rows, lex, settings.pop("n", 5), max_syl=C.LONG, **settings).where(~F.col("skipped"))
+    found = matching.beam_arrow(rows, lex, settings.pop("n", 5), **settings)
     select_by = "weight" if settings.get("oov") == "span" else "count"
     return evaluate.counted(found.withColumn("gold", F.col("cuts")).withColumn("cuts", matching.select_best(F.col("cands"), select_by)["cuts"]), "lang")
 

@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 from segspark.functions.script import TSHEG
 from segspark.operators import lattice, lexicon, matching
 
+from .conftest import SF
+
 IDS = ("lang", "doc_id", "sent_no")
 
 
@@ -139,3 +141,31 @@ def test_extensions_and_reports(spark):
     gold = spark.createDataFrame([("x", ["ab", "c"], list("abc"), [2, 3]), ("x", ["a", "b", "c"], list("abc"), [1, 2, 3])], "lang string, words array<string>, syl array<string>, cuts array<int>")
     found = {r["key"]: (r["n_ways"], r["c"]) for r in lexicon.annotation_conflicts(gold).collect()}
     assert found[TSHEG.join("ab")] == (2, 2)
+
+
+def test_beam_on_long_sentences():
+    """Against chains that copy their cuts, and on a sentence of 7,000 syllables."""
+
+    def copied(into, n, prune_by):
+        cells = [[(0, 0, ())]]
+        for e in range(1, len(into)):
+            cells.append(sorted((a - w, b + 1, (*c, e)) if prune_by == "weight" else (a + 1, b - w, (*c, e)) for s, w in into[e] for a, b, c in cells[s])[:n])
+        return [(b, a, c) if prune_by == "weight" else (a, b, c) for a, b, c in cells[-1]]
+
+    draw = random.Random(3)
+    for size in (1, 2, 7, 40, 90):
+        into = [[]] + [[(s, (e - s) ** 2) for s in range(max(0, e - 4), e) if s == e - 1 or draw.random() < 0.6] for e in range(1, size + 1)]
+        for prune_by in ("weight", "count"):
+            assert matching.beam(into, 20, prune_by)[0] == copied(into, 20, prune_by)
+    long = [[]] + [[(s, (e - s) ** 2) for s in range(max(0, e - 4), e)] for e in range(1, 7001)]
+    assert matching.beam(long)[0][0][:2] == (1750, -28000)
+
+
+def test_no_test_sentence_is_skipped(spark):
+    from segspark.plans import corpus as C
+    from segspark.plans.workloads import QUERIES
+
+    gold = C.test(spark, SF)
+    assert gold.where("size(syl) > 80").count() > 0
+    assert C.cands(spark, SF).where("skipped OR size(cands) = 0").count() == 0
+    assert QUERIES["acc_total"](spark, SF).selectExpr("max(n_gold)").first()[0] == gold.selectExpr("sum(size(cuts))").first()[0]
