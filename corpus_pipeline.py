@@ -22,10 +22,19 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of the Jaccard join of five-word shingles at 0.8: that with the least id, and one row of it. Rows without an id stay."""
-    kept = ngram_join.similar(docs, width=5, percent=80).where("doc_id = component_id").select("doc_id").distinct()
-    named = docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return named.select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
+    """One row of each component of the Jaccard join of five-word shingles at 0.8: that with the least id (nulls last), then the least hash of id and text. Rows
+    that share an id but not the text are different documents. Of rows with equal id and text the one stays whose other columns come first as JSON. Texts
+    without a word are components of their own."""
+    scratch = Scratch(spark)
+    same = [F.col("doc_id").cast("long").alias("__id"), F.xxhash64(F.col("doc_id").cast("long"), F.col("text")).alias("__key")]
+    found = ngram_join.similar(docs, width=5, percent=80).where("key = first_key").groupBy(F.col("doc_id").alias("__kid"), F.col("key").alias("__kkey")).agg(F.count("*").alias("__n"))
+    kept = scratch.cut(found, "kept")
+    rows = docs.select(F.struct(*docs.columns).alias("__doc"), *same)
+    on = rows["__key"].eqNullSafe(kept["__kkey"]) & rows["__id"].eqNullSafe(kept["__kid"])
+    once = rows.join(kept.where("__n = 1"), on, "left_semi").select("__doc")
+    rest = F.to_json(F.struct(F.lit(0), *[F.col(f"__doc.`{c}`") for c in docs.columns if c != "text"]))
+    more = rows.join(kept.where("__n > 1"), on, "left_semi").groupBy("__id", "__key").agg(F.min_by("__doc", rest).alias("__doc")).select("__doc")
+    return once.unionByName(more).select("__doc.*")
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -6,26 +6,26 @@
 2. A second read makes every text its sorted set, the set's fingerprint and its prefix (the first n - ceil(0.85 n) + 1
    shingles; two sets that link share one of them). Equal sets fall together by fingerprint, pre-aggregated; from here on only
    one document of each class counts.
-3. Representatives meet by prefix shingle. A pair counts in the group of its first common shingle, where all that stands before
+3. Classes meet by prefix shingle. A pair counts in the group of its first common shingle, where all that stands before
    the shingle is lost to the overlap: what is left from there on is a member's cap in the group. A member that no other member
-   can reach under the caps leaves the group. No cap says anything of shingles outside the prefixes, so no link is lost.
-4. In rounds, all members of a group are compared with one pivot only, so a group of m near copies costs m comparisons. A bound
-   on the two prefixes drops pairs that cannot link; the others are verified on whole sets. Links give components, and
-   groups within one component are done.
-5. Groups that still hold several components are joined without loss: what is outside the group's largest component is
-   stored in a prefix tree (in blocks of bounded size), and all members traverse it, sharing the overlap of common prefixes
-   and leaving a subtree when overlap plus remaining lengths cannot reach the threshold or all of it is in their own
-   component. The trees hold whole sets, so what a traversal reaches is a link; a task gives one link for each two components
-   it joins, never the pairs of a group. The components are closed with them.
+   can reach under the caps leaves the group. No cap says anything of shingles outside the prefixes, so no link is lost. Groups of
+   the same members are one group. Shingles that the counters show to be far above the average are counted first, and the rows of
+   large groups are salted.
+4. Every group is joined by prefix trees: its whole sets are stored, and each traverses what is stored, sharing the overlap of common
+   prefixes and leaving a subtree when overlap plus remaining lengths cannot reach the threshold or all of it is in the
+   set's own component. What a traversal reaches is a link; a task gives one link for each two components it joins, never the pairs of
+   a group. A group of more than BLOCK rows is dealt out as pairs of blocks of at most BLOCK rows.
+5. Before that, groups of more than SMALL members are thinned: in rounds, all members meet one pivot only, so a group of m near
+   copies costs m comparisons and not m copies of sets for each shingle. A bound on the two prefixes drops pairs that cannot link; the others are
+   verified on whole sets. Links give components; the trees skip members of a group's largest component among themselves.
 
 Sets are read from the texts again where they are needed (a Bloom filter of fixed size picks the rows), as that costs
 less than to shuffle them all.
 
-Shingles are 64-bit hashes; a document is all rows of its doc_id and text. Null, empty or white text: no shingles,
-n_shingles 0, its own component. Fewer words than the width: one shingle of all words. Repeated rows fall together.
-A null doc_id joins the class of its set but
-never stands for it; without another id there it links with nothing. Empty table: empty result. Extra columns are
-ignored.
+Shingles are 64-bit hashes. A class has a number of its own, so rows that share a doc_id but not the text, and rows without a doc_id,
+are joined like all others; a component's id is its least doc_id that is not null, or null. Null, empty or white text: no shingles,
+n_shingles 0, its own component. Fewer words than the width: one shingle of all words. Repeated rows fall together. Empty table: empty
+result. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -40,7 +40,7 @@ import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, load
@@ -52,11 +52,16 @@ CELLS = 1 << 20
 PART = 1 << 14
 BLOOM_WORDS = 1 << 20
 BLOOM_PROBES = 3
-BLOCK = 2000
 BATCH_WORDS = 2_000_000
-#: Rounds of pivots, and rows of a group up to which caps are compared; a larger group keeps all its rows.
-ROUNDS = 3
+#: Rows up to which a group, or a block of one, is stored in one tree.
+BLOCK = 1000
+#: Rounds of pivots, and members above which a group has them.
+ROUNDS = 2
+SMALL = 4
+#: Rows of a group up to which caps are compared; a larger group keeps all its rows.
 GROUP = 4096
+#: A counter of so many times the average may hide a large group.
+OFTEN = 16
 
 
 def hashes(text: str | None, width: int) -> np.ndarray:
@@ -76,8 +81,12 @@ def hashes(text: str | None, width: int) -> np.ndarray:
     return np.unique(h)
 
 
-def counters(docs: DataFrame, width: int) -> bytes:
-    """Frequency classes of the hashed counters: CELLS bytes, whatever the input."""
+def frequency_class(sums):
+    return np.minimum(127, np.log2(sums + 1.0) * 4)
+
+
+def counters(docs: DataFrame, width: int) -> tuple[bytes, int]:
+    """Frequency classes of the hashed counters (CELLS bytes, whatever the input), and the class from which groups may be large."""
 
     def tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums, waiting, n = np.zeros(CELLS, np.int64), [], 0
@@ -102,11 +111,12 @@ def counters(docs: DataFrame, width: int) -> bytes:
 
     shape = "task int, part int, sums binary"
     rows = docs.select("text").mapInArrow(tally, shape).groupBy("task", "part").applyInArrow(add, shape).groupBy("part").applyInArrow(add, shape)
-    out = np.zeros(CELLS, np.uint8)
+    out, total = np.zeros(CELLS, np.uint8), 0
     for r in rows.collect():  # CELLS / PART rows of PART numbers
         sums = np.frombuffer(zlib.decompress(bytes(r["sums"])), np.int64)
-        out[r["part"] * PART : (r["part"] + 1) * PART] = np.minimum(127, np.log2(sums + 1.0) * 4)
-    return out.tobytes()
+        total += int(sums.sum())
+        out[r["part"] * PART : (r["part"] + 1) * PART] = frequency_class(sums)
+    return out.tobytes(), int(frequency_class(max(GROUP, OFTEN * total / CELLS)))
 
 
 def tokens(text: str | None, width: int, classes: np.ndarray) -> np.ndarray:
@@ -120,8 +130,18 @@ def prefix_size(n: int, percent: int) -> int:
     return n - (percent * n + 99) // 100 + 1
 
 
+def fingerprint(toks: np.ndarray) -> bytes | None:
+    return hashlib.md5(toks.tobytes(), usedforsecurity=False).digest() if len(toks) else None
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """doc_id (as long), text, key: the hash of both."""
+    doc_id = F.col("doc_id").cast("long")
+    return docs.select(doc_id.alias("doc_id"), "text", F.xxhash64(doc_id, F.col("text")).alias("key"))
+
+
 def nodes(docs: DataFrame, classes, width: int, percent: int) -> DataFrame:
-    """doc_id, n, fp, prefix of every row."""
+    """doc_id, key, n, fp, prefix of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.frombuffer(classes.value, np.uint8)
@@ -130,26 +150,26 @@ def nodes(docs: DataFrame, classes, width: int, percent: int) -> DataFrame:
             for t in batch.column("text"):
                 x = tokens(t.as_py(), width, table)
                 n.append(len(x))
-                fp.append(hashlib.md5(x.tobytes(), usedforsecurity=False).digest() if len(x) else None)
+                fp.append(fingerprint(x))
                 prefix.append(x[: prefix_size(len(x), percent)] if len(x) else None)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(fp, pa.binary()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "n", "fp", "prefix"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.binary()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "key", "n", "fp", "prefix"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, fp binary, prefix array<long>")
+    return docs.mapInArrow(run, "doc_id long, key long, n long, fp binary, prefix array<long>")
 
 
-def bloom(ids: DataFrame) -> bytes:
-    """Bits of the ids, BLOOM_WORDS longs, whatever the input."""
-    probe = [F.xxhash64("id", F.lit(j)) for j in range(BLOOM_PROBES)]
-    rows = ids.select(F.explode(F.array(*probe)).alias("h")).select(F.pmod("h", F.lit(BLOOM_WORDS)).cast("int").alias("w"), F.expr("shiftleft(1L, cast(pmod(shiftrightunsigned(h, 32), 64) as int))").alias("bit"))
+def bloom(keys: DataFrame) -> bytes:
+    """Bits of the keys, BLOOM_WORDS longs, whatever the input."""
+    probe = [F.xxhash64("key", F.lit(j)) for j in range(BLOOM_PROBES)]
+    rows = keys.select(F.explode(F.array(*probe)).alias("h")).select(F.pmod("h", F.lit(BLOOM_WORDS)).cast("int").alias("w"), F.expr("shiftleft(1L, cast(pmod(shiftrightunsigned(h, 32), 64) as int))").alias("bit"))
     got = rows.groupBy("w").agg(F.bit_or("bit").alias("bits")).toArrow()
     out = np.zeros(BLOOM_WORDS, np.int64)
     out[got.column("w").to_numpy()] = got.column("bits").to_numpy()
     return out.tobytes()
 
 
-def sets_of(docs: DataFrame, ids: DataFrame, classes, width: int) -> DataFrame:
-    """id, toks: whole sets of the documents in ids (id)."""
-    bits = docs.sparkSession.sparkContext.broadcast(bloom(ids))
+def sets_of(docs: DataFrame, heads: DataFrame, classes, width: int) -> DataFrame:
+    """id, toks: whole sets of the classes in heads (id, key, fp)."""
+    bits = docs.sparkSession.sparkContext.broadcast(bloom(heads))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, words = np.frombuffer(classes.value, np.uint8), np.frombuffer(bits.value, np.int64)
@@ -158,13 +178,13 @@ def sets_of(docs: DataFrame, ids: DataFrame, classes, width: int) -> DataFrame:
             for j in range(BLOOM_PROBES):
                 h = batch.column(f"h{j}").to_numpy()
                 hit &= (words[np.mod(h, BLOOM_WORDS)] >> ((h.view(np.uint64) >> np.uint64(32)) & np.uint64(63)).astype(np.int64)) & 1 == 1
-            rows = np.flatnonzero(hit)
-            texts = batch.column("text").take(pa.array(rows))
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(rows)), pa.array([tokens(t.as_py(), width, table) for t in texts], pa.list_(pa.int64()))], names=["id", "toks"])
+            rows = pa.array(np.flatnonzero(hit))
+            toks = [tokens(t.as_py(), width, table) for t in batch.column("text").take(rows)]
+            yield pa.RecordBatch.from_arrays([batch.column("key").take(rows), pa.array([fingerprint(x) for x in toks], pa.binary()), pa.array(toks, pa.list_(pa.int64()))], names=["key", "fp", "toks"])
 
-    probes = [F.xxhash64(F.col("doc_id").cast("long"), F.lit(j)).alias(f"h{j}") for j in range(BLOOM_PROBES)]
-    rows = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), "text", *probes)
-    return rows.mapInArrow(run, "id long, toks array<long>").join(ids, "id", "left_semi")
+    rows = docs.select("key", "text", *[F.xxhash64("key", F.lit(j)).alias(f"h{j}") for j in range(BLOOM_PROBES)])
+    # repeated rows of one document have the same key and set
+    return rows.mapInArrow(run, "key long, fp binary, toks array<long>").join(heads.select("id", "key", "fp"), ["key", "fp"]).dropDuplicates(["key", "fp"]).select("id", "toks")
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -182,7 +202,7 @@ def enough(o: int, n: int, m: int, percent: int) -> bool:
     return (100 + percent) * o >= percent * (n + m)
 
 
-def bounded(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+def bounded(pairs: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
     """pairs (a, b) whose prefixes leave room for enough overlap."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,8 +217,8 @@ def bounded(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
 
-    left = reps.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("prefix").alias("pa"))
-    right = reps.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("prefix").alias("pb"))
+    left = heads.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("prefix").alias("pa"))
+    right = heads.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("prefix").alias("pb"))
     return pairs.join(right, "b").join(left, "a").mapInArrow(run, "a long, b long")
 
 
@@ -207,7 +227,7 @@ def reachable(cap: Column, n: Column, other_cap: Column, other_n: Column, percen
 
 
 def alive(rows: DataFrame, percent: int) -> DataFrame:
-    """rows (token, id, n, cap, size) that another row of the token can reach under the caps; of a token with more than GROUP rows (size) all."""
+    """rows (token, salt, id, n, cap, size) that another row of the token can reach under the caps; of a token with more than GROUP rows (size) all."""
 
     def mark(token: np.ndarray, n: np.ndarray, cap: np.ndarray) -> np.ndarray:
         out, at, d = np.zeros(len(token), bool), np.arange(len(token)), 1
@@ -245,200 +265,237 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
     def kept(batch: pa.RecordBatch) -> pa.RecordBatch:
         return batch.select(["token", "id", "n", "cap"])
 
-    return rows.repartition("token").sortWithinPartitions("token", "n").mapInArrow(run, "token long, id long, n long, cap long")
+    return rows.repartition("token", "salt").sortWithinPartitions("token", "salt", "n").mapInArrow(run, "token long, id long, n long, cap long")
+
+
+def met(members: DataFrame, hot: int, percent: int) -> DataFrame:
+    """members (token, id, n, cap) that may link with another of their token; hot: frequency class from which a token's rows are counted ahead, and salted."""
+    line = F.lit(min(hot << 56, (1 << 63) - 1))
+    often = members.where(F.col("token") >= line)
+    sizes = often.groupBy("token").agg(F.count("*").alias("known")).where("known > 1")
+    salt = F.when(F.col("known") > GROUP, F.pmod(F.xxhash64("id"), F.ceil(F.col("known") / GROUP))).otherwise(0).cast("int")
+    rows = members.where(F.col("token") < line).withColumn("known", F.lit(None).cast("long")).withColumn("salt", F.lit(0)).unionByName(often.join(sizes, "token").withColumn("salt", salt))
+    size = F.coalesce("known", F.count("*").over(Window.partitionBy("token", "salt")))
+    return alive(rows.withColumn("size", size).where("size > 1").select("token", "salt", "id", "n", "cap", "size"), percent)
+
+
+class Components:
+    """Components that a task has joined."""
+
+    def __init__(self):
+        self.up: dict[int, int] = {}
+
+    def of(self, x: int) -> int:
+        up = self.up
+        while (y := up.get(x, x)) != x:
+            up[x] = x = up.get(y, y)
+        return x
+
+    def join(self, x: int, y: int) -> bool:
+        x, y = self.of(x), self.of(y)
+        if x != y:
+            self.up[max(x, y)] = min(x, y)
+        return x != y
 
 
 class Trie:
-    """Prefix tree over globally ordered sets (or prefixes of them) that all hold one shingle, `token`; a path grows only as far as two share it.
+    """Prefix tree of globally ordered sets that all hold the shingle `token`; a path grows only as far as two share it.
 
     A node: children by shingle, then of its subtree the least and greatest set size and the component (None if mixed), and
-    the sets that end here. A child may be a leaf instead: (rest of the prefix, n, comp, ident). A pair belongs to the tree
+    the sets that end here. A child may be a leaf instead: (set, place of its rest, n, comp, ident). A pair belongs to the tree
     of its first common shingle, so one that meets before `token` is left to another tree.
     """
 
-    def __init__(self, token: int, percent: int):
-        self.token, self.percent = token, percent
+    def __init__(self, token: int, percent: int, comps: Components):
+        self.token, self.percent, self.of = token, percent, comps.of
         self.root = self._node()
-        self.comps: dict[int, int] = {}
 
     @staticmethod
     def _node() -> list:
         return [{}, 1 << 60, 0, (), []]
 
-    @staticmethod
-    def _note(node: list, n: int, comp: int) -> None:
+    def _note(self, node: list, n: int, comp: int) -> None:
         node[1], node[2] = min(node[1], n), max(node[2], n)
-        node[3] = comp if node[3] == () or node[3] == comp else None
-
-    def add(self, prefix: list[int], n: int, comp: int, ident: int) -> None:
-        node, rest = self.root, prefix
-        while True:
+        if node[3] == ():
+            node[3] = comp
+        elif node[3] is not None and self.of(node[3]) != self.of(comp):
+            node[3] = None
+
+    def add(self, toks: list[int], n: int, comp: int, ident: int) -> None:
+        node = self.root
+        for at, head in enumerate(toks, 1):
             self._note(node, n, comp)
-            if not rest:
-                node[4].append((n, comp, ident))
-                return
-            head, rest = rest[0], rest[1:]
             child = node[0].get(head)
             if child is None:
-                node[0][head] = (rest, n, comp, ident)
+                node[0][head] = (toks, at, n, comp, ident)
                 return
             if isinstance(child, tuple):
                 inner = node[0][head] = self._node()
-                self._note(inner, child[1], child[2])
-                if child[0]:
-                    inner[0][child[0][0]] = (child[0][1:], *child[1:])
+                other, place, m, c, i = child
+                self._note(inner, m, c)
+                if place < len(other):
+                    inner[0][other[place]] = (other, place + 1, m, c, i)
                 else:
-                    inner[4].append(child[1:])
+                    inner[4].append((m, c, i))
                 child = inner
             node = child
-
-    def _room(self, o: int, left: int, m: int, n: int) -> bool:
-        return enough(o + left, m, n, self.percent)
-
-    def search(self, prefix: list[int], n: int, comp: int) -> Iterator[int]:
-        """Idents of other components that may link with the set of size n and first meet it at `token`."""
-        size, least, percent, mine = len(prefix), -(-n * self.percent // 100), self.percent, set(prefix)
-        stack = [(self.root, 0, 0, 0)]  # node, its depth, overlap, shingles of the prefix passed
+        self._note(node, n, comp)
+        node[4].append((n, comp, ident))
+
+    def search(self, toks: list[int], n: int, comp: int) -> Iterator[tuple[int, int]]:
+        """(ident, component) of sets of other components that link with the set and first meet it at `token`. Components may be joined meanwhile."""
+        of, percent, token, size = self.of, self.percent, self.token, len(toks)
+        least, mine, own = -(-n * percent // 100), set(toks), of(comp)
+        stack = [(self.root, 0, 0, 0)]  # node, its depth, overlap, shingles of the set passed
         while stack:
             node, depth, o, j = stack.pop()
-            if node[3] == comp or node[1] * percent > 100 * n or node[2] < least:
+            if node[3] is not None and (node[3] == () or of(node[3]) == own):
                 continue
-            if not self._room(o, min(node[2] - depth, n - j), max(node[1], least), n):
+            if node[1] * percent > 100 * n or node[2] < least or not enough(o + min(node[2] - depth, n - j), max(node[1], least), n, percent):
                 continue
+            comps = set()
             for m, c, ident in node[4]:
-                if o and c != comp and self._room(o, min(m - depth, n - j), m, n):
-                    yield ident
+                if of(c) != own and enough(o, m, n, percent):
+                    yield ident, c
+                    own = of(comp)
+                comps.add(of(c))
+            hits = []
             for t, child in node[0].items():
-                k = bisect.bisect_left(prefix, t, j)
-                hit = k < size and prefix[k] == t
-                if hit and t < self.token:
+                leaf = isinstance(child, tuple)
+                c = child[3]
+                if c is not None:
+                    c = of(c)
+                comps.add(c)
+                if c is not None and c == own:
                     continue
-                if isinstance(child, list):
-                    if k < size:
-                        stack.append((child, depth + 1, o + hit, k + hit))
-                    elif o:  # the prefix is over; what follows is not known, so nothing below is ruled out by it
-                        yield from self._below(child, depth, o, size, n, comp)
+                k = bisect.bisect_left(toks, t, j)
+                hit = k < size and toks[k] == t
+                if hit and t < token:
                     continue
-                rest, m, c, ident = child
-                if c == comp or m * percent > 100 * n or m < least:
+                if not leaf:
+                    (hits if hit else stack).append((child, depth + 1, o + hit, k + hit))
                     continue
-                same = mine.intersection(rest)
-                if same and min(same) < self.token:
+                other, place, m, _, ident = child
+                if m * percent > 100 * n or m < least or not enough(o + hit + min(m - place, n - k - hit), m, n, percent):
                     continue
-                got = o + hit + len(same)
-                last = min(prefix[-1], rest[-1] if rest else t)  # up to here both prefixes say all
-                i = depth + 1 + bisect.bisect_right(rest, last) if t <= last else depth
-                if got and self._room(got, min(m - i, n - bisect.bisect_right(prefix, last)), m, n):
-                    yield ident
-
-    def _below(self, node: list, depth: int, o: int, j: int, n: int, comp: int) -> Iterator[int]:
-        stack, least = [node], -(-n * self.percent // 100)
-        while stack:
-            x = stack.pop()
-            if isinstance(x, tuple):
-                if x[2] != comp and self._room(o, min(x[1] - depth, n - j), x[1], n):
-                    yield x[3]
-                continue
-            if x[3] == comp or not self._room(o, min(x[2] - depth, n - j), max(x[1], least), n):
-                continue
-            yield from (ident for m, c, ident in x[4] if c != comp and self._room(o, min(m - depth, n - j), m, n))
-            stack.extend(x[0].values())
+                same = mine.intersection(other[place:])
+                if enough(o + hit + len(same), m, n, percent) and not (same and min(same) < token):
+                    yield ident, c
+                    own = of(comp)
+            stack += hits  # the most alike come first
+            if node[3] is None and len(comps) == 1 and None not in comps:
+                node[3] = comps.pop()
 
 
 def across(groups: DataFrame, percent: int) -> DataFrame:
-    """groups (token, block, probe, id, n, comp, toks): links (a, b) that join the components. Rows of a group come together, those to store first."""
+    """groups (token, i, j, role, id, n, comp, toks): links (a, b) that join the components. Role 0: stored only; 1: searched, then stored; 2: searched only."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, trie = None, None
-        up: dict[int, int] = {}  # components that this task has joined
-
-        def root(x: int) -> int:
-            while (y := up.get(x, x)) != x:
-                up[x] = x = up.get(y, y)
-            return x
-
+        key, trie, comps = None, None, Components()
         for batch in batches:
             a, b = [], []
-            prefixes = batch.column("toks")
-            ends, flat = prefixes.offsets.to_numpy(), prefixes.values.to_numpy()
-            for r, (token, block, probe, ident, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("token", "block", "probe", "id", "n", "comp")), strict=True)):
-                if (token, block) != key:
-                    key, trie = (token, block), Trie(token, percent)
-                prefix = flat[ends[r] : ends[r + 1]].tolist()
-                if not probe:
-                    trie.add(prefix, n, comp, ident)
-                    trie.comps[ident] = comp
-                    continue
-                for other in trie.search(prefix, n, comp):
-                    x, y = root(comp), root(trie.comps[other])
-                    if x != y:
-                        up[max(x, y)] = min(x, y)
+            sets = batch.column("toks")
+            ends, flat = sets.offsets.to_numpy(), sets.values.to_numpy()
+            for r, (token, i, j, role, ident, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("token", "i", "j", "role", "id", "n", "comp")), strict=True)):
+                if (token, i, j) != key:
+                    key, trie = (token, i, j), Trie(token, percent, comps)
+                toks = flat[ends[r] : ends[r + 1]].tolist()
+                for other, c in trie.search(toks, n, comp) if role else ():
+                    if comps.join(comp, c):
                         a.append(max(ident, other))
                         b.append(min(ident, other))
+                if role < 2:
+                    trie.add(toks, n, comp, ident)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    return groups.repartition("token", "block").sortWithinPartitions("token", "block", "probe").mapInArrow(run, "a long, b long")
+    return groups.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j", "role").mapInArrow(run, "a long, b long")
 
 
-def _held(live: DataFrame, comps: DataFrame | None) -> DataFrame:
-    if comps is None:
-        return live.withColumn("comp", F.col("id"))
-    return live.join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+def dealt(held: DataFrame) -> DataFrame:
+    """held (token, id, n, comp) of groups that hold several components, with i, j and role.
 
+    Members outside the largest component are stored, in blocks; every block meets itself, the later blocks and the largest component, in slices.
+    """
+    sums = held.groupBy("token", "comp").agg(F.count("*").alias("k"))
+    mixed = sums.groupBy("token").agg(F.count("*").alias("comps"), F.max(F.struct("k", "comp")).alias("top"), F.sum("k").alias("k")).where("comps > 1")
+    small = F.col("k") <= BLOCK
+    mixed = mixed.select("token", F.col("top.comp").alias("top"), F.when(small, 1).otherwise(F.greatest(F.lit(1), F.ceil((F.col("k") - F.col("top.k")) / BLOCK))).cast("int").alias("p"), F.when(small, 0).otherwise(F.ceil(F.col("top.k") / BLOCK)).cast("int").alias("q"))
 
-def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id, class_id (least doc_id with the same set) of every row."""
-    from pyspark.sql import Window
+    def place(i, j, role: Column) -> Column:
+        return F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"), role.cast("int").alias("role"))
 
-    spark = docs.sparkSession
-    s = Scratch(spark)
-    docs = docs.select("doc_id", "text")
-    classes = spark.sparkContext.broadcast(counters(docs, width))
-    rows = s.cut(nodes(docs, classes, width, percent), "nodes")
-    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "n", "prefix")).alias("x"))
-    reps = s.cut(first.select("fp", F.col("x.doc_id").alias("id"), "x.n", "x.prefix"), "reps")
-    rows = s.cut(rows.select("doc_id", "n", "fp"), "rows")
-    s.drop("nodes")
-    s.sweep()
+    b = F.pmod(F.xxhash64("id"), F.col("p")).cast("int")
+    stored = F.transform(F.sequence(F.lit(0), F.col("p") + F.col("q") - 1), lambda x: place(F.least(x, b), F.greatest(x, b), F.when(x < b, 2).when(x == b, 1).otherwise(0)))
+    after = F.when(F.col("q") > 0, F.col("p") + F.pmod(F.xxhash64("id", F.lit(1)), F.greatest("q", F.lit(1)))).otherwise(0)
+    asking = F.transform(F.sequence(F.lit(0), F.col("p") - 1), lambda i: place(i, after, F.lit(2)))
+    rows = held.join(mixed, "token").select("token", "id", "n", "comp", F.explode(F.when(F.col("comp") != F.col("top"), stored).otherwise(asking)).alias("x"))
+    return rows.select("token", "x.*", "id", "n", "comp")
+
+
+def _held(groups: DataFrame, comps: DataFrame | None) -> DataFrame:
+    if comps is None:
+        return groups.withColumn("comp", F.col("id"))
+    return groups.join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
 
-    members = reps.where(F.col("id").isNotNull()).select(F.posexplode("prefix").alias("pos", "token"), "id", "n")
-    shared = members.withColumn("size", F.count("*").over(Window.partitionBy("token"))).where("size > 1")
-    live = s.cut(alive(shared.select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap"), "size"), percent), "live")
-    s.sweep()
-    sets = s.cut(sets_of(docs, live.select("id").distinct(), classes, width), "sets")
-    s.sweep()
 
-    links, comps = None, None
-    for r in range(ROUNDS):
-        held = _held(live, comps)
+def thinned(groups: DataFrame, heads: DataFrame, sets: DataFrame, s: Scratch, percent: int) -> DataFrame | None:
+    """node, comp after the rounds of pivots; None if no group needs them."""
+    large, comps = groups.where(F.col("k") > SMALL), None
+    for r in range(ROUNDS if large.limit(1).count() else 0):
+        held = _held(large, comps)
         # a pivot of the round for each group that holds several components
         pivots = held.groupBy("token").agg(F.min(F.struct(F.xxhash64("id", F.lit(r)).alias("h"), "id", "n", "cap", "comp")).alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "p")
         stars = held.join(pivots, "token").where((F.col("comp") != F.col("p.comp")) & reachable(F.col("cap"), F.col("n"), F.col("p.cap"), F.col("p.n"), percent))
         stars = stars.select(F.greatest("id", "p.id").alias("a"), F.least("id", "p.id").alias("b")).distinct()
-        found = s.cut(verified(bounded(stars, reps, percent), sets, percent), f"links{r}")
+        found = s.cut(verified(bounded(stars, heads, percent), sets, percent), f"links{r}")
         links = found if comps is None else comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(found)
         comps = s.cut(connected(links, s, f"star{r}_"), f"comps{r}")
         s.sweep()
+    return comps
+
+
+def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """doc_id, key, n_shingles, component_id, class_id (least doc_id with the same set) and first_key of every row. key is the hash of id and text; first_key that of
+    the component's first row by (doc_id, nulls last, key)."""
+    spark = docs.sparkSession
+    s = Scratch(spark)
+    docs = keyed(docs)
+    table, hot = counters(docs, width)
+    classes = spark.sparkContext.broadcast(table)
+    rows = s.cut(nodes(docs, classes, width, percent), "nodes")
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")
+    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(order.alias("o"), "n", "prefix")).alias("x"))
+    # numbers that differ between classes; they hold once written
+    reps = s.cut(first.select("fp", F.monotonically_increasing_id().alias("id"), "x.o.doc_id", "x.o.key", "x.n", "x.prefix"), "reps")
+    rows = s.cut(rows.select("doc_id", "key", "n", "fp"), "rows")
+    s.drop("nodes")
+    s.sweep()
 
-    held = _held(live, comps)
-    sums = held.groupBy("token", "comp").agg(F.count("*").alias("k"), F.expr("bit_xor(xxhash64(id))").alias("x"), F.expr("bit_xor(xxhash64(id, 1))").alias("y"))
-    mixed = sums.groupBy("token").agg(F.count("*").alias("comps"), F.max(F.struct("k", "comp")).alias("top"), F.sum("k").alias("k"), F.expr("bit_xor(x)").alias("x"), F.expr("bit_xor(y)").alias("y")).where("comps > 1")
-    # groups of the same members are joined once
-    once = mixed.groupBy("k", "x", "y").agg(F.min(F.struct("token", "top")).alias("z")).select("z.token", F.col("z.top.comp").alias("top"), F.greatest(F.lit(1), F.ceil((F.col("k") - F.col("z.top.k")) / BLOCK)).cast("int").alias("blocks"))
-    rest = held.join(once, "token").withColumn("stored", F.col("comp") != F.col("top"))
-    place = F.struct(F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int").alias("block"), F.lit(False).alias("probe"))
-    asks = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda i: F.struct(i.alias("block"), F.lit(True).alias("probe")))
-    dealt = F.explode(F.when(F.col("stored"), F.concat(F.array(place), asks)).otherwise(asks)).alias("x")
-    rest = rest.join(sets, "id").select("token", dealt, "id", "n", "comp", "toks")
-    late = s.cut(across(rest.select("token", "x.block", "x.probe", "id", "n", "comp", "toks"), percent), "late")
+    members = reps.select(F.posexplode("prefix").alias("pos", "token"), "id", "n").select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap"))
+    live = s.cut(met(members, hot, percent), "live")
+    s.sweep()
+    # groups of the same members are joined once, under their first shingle
+    alike = live.groupBy("token").agg(F.count("*").alias("k"), F.expr("bit_xor(xxhash64(id))").alias("x"), F.expr("bit_xor(xxhash64(id, 1))").alias("y"))
+    once = alike.where("k > 1").groupBy("k", "x", "y").agg(F.min("token").alias("token")).select("token", "k")
+    groups = s.cut(live.join(once, "token"), "groups")
+    heads = s.cut(reps.join(groups.select("id").distinct(), "id", "left_semi"), "heads")
+    sets = s.cut(sets_of(docs, heads, classes, width), "sets")
+    s.sweep()
+    comps = thinned(groups, heads, sets, s, percent)
+    late = s.cut(across(dealt(_held(groups, comps)).join(sets, "id"), percent), "late")
     s.sweep()
-    closed = s.cut(connected(comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(late), s, "all"), "closed")
-    s.drop("live", "sets", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
+    links = late if comps is None else late.unionByName(comps.select(F.col("node").alias("a"), F.col("comp").alias("b")))
+    closed = connected(links, s, "all").withColumnRenamed("node", "id")
+    least = closed.join(heads.select("id", "doc_id", "key"), "id").groupBy("comp").agg(F.min(order).alias("o"))
+    closed = s.cut(closed.join(least, "comp").select("id", F.col("o.doc_id").alias("__doc"), F.col("o.key").alias("__key")), "closed")
+    s.drop("live", "groups", "heads", "sets", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
     s.sweep()
 
-    named = reps.select("fp", F.col("id").alias("class_id")).join(closed.withColumnRenamed("node", "class_id"), "class_id", "left")
-    done = rows.select("doc_id", "n", "fp").join(named, "fp", "left")
-    return done.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("comp", "class_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"))
+    named = reps.select("fp", "id", F.col("doc_id").alias("class_id"), F.col("key").alias("class_key")).join(closed, "id", "left")
+    named = named.select("fp", "class_id", F.when(F.col("__key").isNull(), F.col("class_id")).otherwise(F.col("__doc")).alias("component_id"), F.coalesce("__key", "class_key").alias("first_key"))
+    done = rows.where("n > 0").join(named, "fp").select("doc_id", "key", F.col("n").alias("n_shingles"), "component_id", "class_id", "first_key")
+    empty = rows.where("n = 0").select("doc_id", "key", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), F.col("doc_id").alias("class_id"), F.col("key").alias("first_key"))
+    return done.unionByName(empty)
 
 
 def op3_prefix_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:

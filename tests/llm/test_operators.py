@@ -136,15 +136,15 @@ def test_alive_keeps_all_of_large_groups(spark):
     rows = []
     for token, size in enumerate((5000, 9000, 40, 4097, 300, 12000, 4096, 7000)):
         for k in range(size):  # the only partners of a group's ends stand at its other end
-            rows.append((token, len(rows), 1000 + (k > 0) + (k == size - 1), 1000 if k in (0, size - 1) else 1, size))
-    df = spark.createDataFrame(rows, "token long, id long, n long, cap long, size long")
+            rows.append((token, k % 3 if size > 4096 else 0, len(rows), 1000 + (k > 0) + (k == size - 1), 1000 if k in (0, size - 1) else 1, size))
+    df = spark.createDataFrame(rows, "token long, salt int, id long, n long, cap long, size long")
     for batch in ("1000", "10000"):
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
         try:
             got = {r["id"] for r in ngram_join.alive(df, 85).collect()}
         finally:
             spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
-        assert got == {i for t, i, n, cap, size in rows if size > 4096 or cap == 1000}
+        assert got == {i for _, _, i, _, cap, size in rows if size > 4096 or cap == 1000}
 
 
 def test_trie_finds_every_link_once():
@@ -160,13 +160,56 @@ def test_trie_finds_every_link_once():
         found = Counter()
         for token in {t for p in prefixes for t in p}:
             inside = [i for i, p in enumerate(prefixes) if token in p]
-            trie = ngram_join.Trie(token, 85)
+            trie = ngram_join.Trie(token, 85, ngram_join.Components())
             for i in inside:
-                trie.add(prefixes[i], len(made[i]), i, i)
-            found.update((min(i, o), max(i, o)) for i in inside for o in trie.search(prefixes[i], len(made[i]), i))
-        assert all(n == 2 for n in found.values())
+                found.update((o, i) for o, _ in trie.search(made[i], len(made[i]), i))
+                trie.add(made[i], len(made[i]), i, i)
+        assert all(n == 1 for n in found.values())
         links = {(i, j) for j in range(len(made)) for i in range(j) if 100 * len(set(made[i]) & set(made[j])) >= 85 * len(set(made[i]) | set(made[j]))}
-        assert links <= set(found)
+        assert links == set(found)
+
+
+def test_trie_joins_components():
+    """With components joined on the way, the links that are left span the same components."""
+    rng = np.random.default_rng(4)
+    for _ in range(40):
+        base = np.sort(rng.choice(2000, 80, replace=False))
+        made = [sorted({*base[rng.random(80) > rng.random() * 0.25].tolist(), -1}) for _ in range(40)]
+        comps = ngram_join.Components()
+        trie = ngram_join.Trie(-1, 85, comps)
+        for i, m in enumerate(made):
+            for _, c in trie.search(m, len(m), i):
+                comps.join(i, c)
+            trie.add(m, len(m), i, i)
+        links = [(i, j) for j in range(40) for i in range(j) if 100 * len(set(made[i]) & set(made[j])) >= 85 * len(set(made[i]) | set(made[j]))]
+        assert {i: comps.of(i) for i in range(40)} == components(links, range(40))
+
+
+@pytest.mark.parametrize("small, block, group", [(4, 1000, 4096), (1, 7, 4096), (1000, 5, 10), (3, 9, 10)])
+def test_join_clusters(spark, monkeypatch, small, block, group):
+    """Clusters of near copies around 85 %, a passage in all texts, repeated rows, ids of two texts and rows without an id; also in tiny blocks and salted groups."""
+    for name, value in (("SMALL", small), ("BLOCK", block), ("GROUP", group), ("OFTEN", 0)):
+        monkeypatch.setattr(ngram_join, name, value)
+    rng = np.random.default_rng(5)
+    passage = [f"p{i}" for i in range(12)]
+    rows = []
+    for c, members in enumerate((2, 3, 5, 9, 30, 70)):
+        base = [f"c{c}w{i}" for i in range(120)]
+        for _ in range(members):
+            words = [w if rng.random() > rng.random() * 0.06 else f"r{rng.integers(1 << 40)}" for w in base]
+            cut = rng.integers(0, 14)
+            rows.append((len(rows), " ".join(passage + words[: 120 - cut]), "en", "a"))
+    rows += [(1000 + i, " ".join(passage + [f"x{i}y{k}" for k in range(i % 9)]), "en", "a") for i in range(60)]
+    rows += [rows[3], rows[3], (0, "quite another text of the same id", "en", "a"), (2000, "quite another text of the same id", "en", "a"), (None, rows[40][1], "en", "a"), (None, "alone with no id", "en", "a")]
+    got = Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.similar(docs(spark, rows)).collect())
+    own = [sets(t) for _, t, *_ in rows]
+    pairs = [(a, b) for a in range(len(own)) for b in range(a + 1, len(own)) if 100 * len(own[a] & own[b]) >= 85 * len(own[a] | own[b])]
+    comp = components(pairs, range(len(own)))
+    least = defaultdict(list)
+    for i, c in comp.items():
+        least[c].append(rows[i][0])
+    name = {c: min((x for x in ids if x is not None), default=None) for c, ids in least.items()}
+    assert got == Counter((rows[i][0], len(own[i]), name[comp[i]]) for i in range(len(own)))
 
 
 def test_components(spark):

@@ -18,8 +18,8 @@ def test_stages(spark):
     assert {r["doc_id"] for r in kept.collect()} == {i for i, s in score.items() if s >= 0.3} and kept.columns == cols
 
     text = {r["doc_id"]: r["text"] for r in kept.collect()}
-    own = {i: sets(t) for i, t in text.items()}
-    pairs = [(a, b) for a in own for b in own if a < b and own[a] and 100 * len(own[a] & own[b]) >= 85 * len(own[a] | own[b])]
+    own = {i: sets(t, 5) for i, t in text.items()}
+    pairs = [(a, b) for a in own for b in own if a < b and own[a] and 100 * len(own[a] & own[b]) >= 80 * len(own[a] | own[b])]
     comp = components(pairs, own)
     one = by["near_duplicates"](spark, kept, SF).cache()
     assert sorted(r["doc_id"] for r in one.collect()) == sorted({*comp.values()}) and one.columns == cols
@@ -52,6 +52,17 @@ def test_near_copies_from_80_percent(spark):
     assert sorted(r["doc_id"] for r in kept) == sorted({*components(pairs, own).values()})
 
 
+def test_rows_of_one_id(spark):
+    """Texts that share an id all stay, repeated rows leave one, copies without an id leave one, and long texts are compared whole."""
+    long = [f"l{i}" for i in range(30_000)]
+    rows = [(1, "a b c d e f", "en", "a"), (1, "g h i j k l", "en", "a"), (1, "a b c d e f", "fr", "a"), (None, "m n o p q r", "en", "a"), (None, "m n o p q r", "en", "a"), (None, "s t u v w x", "en", "a"),
+            (2, "s t u v w x", "en", "a"), (5, " ".join(long), "en", "a"), (4, " ".join(long[1000:]), "en", "a"), (6, None, "en", "a"), (7, "", "en", "a")]
+    for n in range(2):
+        df = docs(spark, rows[::-1] if n else rows).repartition(3)
+        got = sorted(((r["doc_id"] or 0, r["lang"], (r["text"] or "")[:1]) for r in P.drop_near_duplicates(spark, df, SF).collect()))
+        assert got == [(0, "en", "m"), (1, "en", "a"), (1, "en", "g"), (2, "en", "s"), (4, "en", "l"), (6, "en", ""), (7, "en", "")]
+
+
 @pytest.mark.parametrize("rows", [[], [(1, None, None, None), (None, "a b", "en", "s"), (2, "", "en", "s"), (2, "", "en", "s")]])
 def test_odd_inputs(spark, rows):
     df = docs(spark, rows)
