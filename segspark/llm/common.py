@@ -6,7 +6,7 @@ import gc
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: White space of the contracts, as a Java and RE2 class, and what is left of a word.
@@ -18,22 +18,47 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+#: Bytes up to which a side is broadcast, and the longest array or other nested column counted as so many.
+BROADCAST = 64 << 20
+NESTED = 256
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
+    """The folder that all executors share: spark.checkpoint.dir, or what setCheckpointDir named. Where neither is set, a temporary folder if one process
+    holds driver and executors (tests), else an error: executors would write to their own disks."""
     sc = spark.sparkContext
-    if found := sc.getConf().get("spark.checkpoint.dir", None):
-        return found
-    if not (found := sc.getCheckpointDir()):
+    found = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if not found and not (sc.master == "local" or sc.master.startswith("local[")):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    if not found:
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="segspark-"))
         found = sc.getCheckpointDir()
     return found
 
 
+def bytes_of(df: DataFrame) -> int:
+    """Bytes of the rows as they are, by one aggregate: 8 for a number, the length of a string."""
+    sizes = [F.coalesce(F.octet_length(F.col(f"`{n}`")), F.lit(0)) if t in ("string", "binary") else F.lit(NESTED if "<" in t else 8) for n, t in df.dtypes]
+    return df.agg(F.sum(sum(sizes[1:], sizes[0]).cast("long"))).first()[0] or 0
+
+
+def broadcastable(df: DataFrame, limit: int = BROADCAST) -> DataFrame:
+    """df with a broadcast hint if it is known to be small; else as it is, for a shuffled join."""
+    return F.broadcast(df) if bytes_of(df) <= limit else df
+
+
+def row_key(*cols: str) -> Column:
+    return F.xxhash64(*cols)
+
+
 class Scratch:
-    """Tables written to the shared folder. A written table cuts lineage: a lost executor costs one read, not a rerun."""
+    """Tables written to the shared folder. A written table cuts lineage: a lost executor costs one read, not a rerun. The
+    folder goes when the application ends; results that are still lazy read it until then."""
 
     def __init__(self, spark: SparkSession):
         self.spark, self.root = spark, f"{shared_dir(spark)}/segspark-{uuid.uuid4().hex}"
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.root)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
 
     def cut(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"

@@ -1,11 +1,14 @@
 """Op 2. Secret scans behind a trigram inverted index, in DataFrame functions only.
 
 Each rule's regular expression is parsed on the driver into a Boolean query over lower-case trigrams: what must appear
-in every text that the rule can match. The index posts each document to the trigrams of all queries; it is
-document-partitioned and bit-packed (one bit a trigram in a row's `postings`), so it costs one read and no shuffle, and
-intersecting or uniting postings is AND or OR on bits. Only candidates of a rule run its expression. A rule that has no
-mandatory trigram (the hexadecimal one) scans every text. `posting_lists` gives the same index the other way around, as
-rows, for keeping and for many searches; `search` intersects those lists.
+in every text that the rule can match. The index is rows of (trigram, text), written once: a file holds the posting lists of a
+block of documents in order of trigram, so a search for some trigrams skips the rest of the file. A text stands in it by its 64-bit hash; if two
+texts share one, there are more candidates, never fewer. `search` unites the postings of each text as bits and evaluates all
+queries: AND within an alternative and over clauses, OR over alternatives. Only candidates of a rule run its expression.
+A rule that has no mandatory trigram (the hexadecimal one) scans every text.
+
+What the index costs: one more read of the texts, and a shuffle of one pre-aggregated row a text that holds any trigram of
+the queries. Candidates are broadcast up to BROADCAST bytes, else texts and candidates are joined by a shuffle.
 
 Offsets are code points: `split` by the rule's expression gives the texts between the matches, and a running sum of
 lengths gives each match its start.
@@ -25,7 +28,7 @@ from re import _parser
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import Scratch, broadcastable, load, row_key
 
 TOO_MANY = 64
 
@@ -133,12 +136,6 @@ def vocabulary(rules=RULES) -> list[str]:
     return sorted({g for r in rules for clause in trigram_query(r.pattern) for alt in clause for g in alt})
 
 
-def postings(text: Column, words: list[str]) -> Column:
-    """Bits of the trigrams that the text holds, 32 to a number."""
-    low = F.lower(text)
-    return F.array(*[sum((F.when(F.contains(low, F.lit(g)), F.lit(1 << i)).otherwise(F.lit(0)) for i, g in enumerate(words[at : at + 32])), F.lit(0)).cast("long") for at in range(0, max(len(words), 1), 32)])
-
-
 def candidate(bits: Column, query: Query, words: list[str]) -> Column:
     def held(alt: frozenset[str]) -> Column:
         masks: dict[int, int] = {}
@@ -164,24 +161,25 @@ def candidate(bits: Column, query: Query, words: list[str]) -> Column:
 
 
 def posting_lists(docs: DataFrame, rules=RULES) -> DataFrame:
-    """The index as rows: trigram, doc_id."""
-    words = vocabulary(rules)
+    """The index: gram (number of the trigram in the vocabulary), key (hash of the text), by gram within a block of documents."""
     low = F.lower(F.coalesce(F.col("text"), F.lit("")))
-    return docs.select("doc_id", F.explode(F.filter(F.array(*[F.lit(g) for g in words]), lambda g: F.contains(low, g))).alias("trigram")).distinct()
+    held = F.array(*[F.when(F.contains(low, F.lit(g)), F.lit(i)) for i, g in enumerate(vocabulary(rules))])
+    return docs.select(F.explode(F.array_compact(held)).alias("gram"), row_key("text").alias("key")).sortWithinPartitions("gram")
 
 
-def search(lists: DataFrame, rule: Rule) -> DataFrame:
-    """doc_ids whose postings satisfy the rule's query; every posting list is read once, documents never meet in one task."""
-    query = trigram_query(rule.pattern)
-    grams = sorted({g for clause in query for alt in clause for g in alt})
-    has = lists.where(F.col("trigram").isin(grams)).groupBy("doc_id").agg(F.collect_set("trigram").alias("has"))  # at most the rule's trigrams
-    keep = F.lit(True)
-    for clause in query:
-        hit = F.lit(False)
-        for alt in clause:
-            hit = hit | (F.size(F.array_intersect("has", F.array(*[F.lit(g) for g in sorted(alt)]))) == len(alt))
-        keep = keep & hit
-    return has.where(keep).select("doc_id")
+def search(lists: DataFrame, rules=RULES) -> DataFrame:
+    """key, rules (bit i: the text's postings satisfy the query of rule i), of texts that satisfy any; rules without a query have no bit."""
+    words = vocabulary(rules)
+    queries = [trigram_query(r.pattern) for r in rules]
+    used = sorted({words.index(g) for q in queries for clause in q for alt in clause for g in alt})
+    cells = range(0, max(len(words), 1), 32)
+    bits = [F.bit_or(F.when((F.col("gram") >= at) & (F.col("gram") < at + 32), F.expr(f"shiftleft(1L, gram - {at})")).otherwise(F.lit(0).cast("long"))) for at in cells]
+    has = lists.where(F.col("gram").isin(used)).groupBy("key").agg(F.array(*bits).alias("bits"))
+    mask = F.lit(0)
+    for i, q in enumerate(queries):
+        if q:
+            mask = mask + F.when(candidate(F.col("bits"), q, words), F.lit(1 << i)).otherwise(F.lit(0))
+    return has.select("key", mask.alias("rules")).where("rules <> 0")
 
 
 def _spans(text: Column, rule: Rule, order: int) -> Column:
@@ -204,13 +202,17 @@ def _spans(text: Column, rule: Rule, order: int) -> Column:
 
 def scan(docs: DataFrame, rules=RULES, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, keep, and `found`: array of (start, k, stop), by start and then rule number k."""
-    words = vocabulary(rules)
-    rows = docs.select("doc_id", *keep, F.coalesce(F.col("text"), F.lit("")).alias("__text"))
-    rows = rows.withColumn("__bits", postings(F.col("__text"), words))
+    scratch = Scratch(docs.sparkSession)
+    lists = scratch.cut(posting_lists(docs, rules), "index")
+    hits = scratch.cut(search(lists, rules), "candidates").select(F.col("key").alias("__key"), F.col("rules").alias("__rules"))
+    scratch.drop("index")
+    rows = docs.select("doc_id", *keep, F.coalesce(F.col("text"), F.lit("")).alias("__text"), row_key("text").alias("__key"))
+    rows = rows.join(broadcastable(hits), "__key", "left")
     none = F.expr("cast(array() as array<struct<start:int,k:int,stop:int>>)")
     for i, rule in enumerate(rules):
-        query = trigram_query(rule.pattern)
-        ask = candidate(F.col("__bits"), query, words) & F.rlike("__text", F.lit(rule.pattern))
+        ask = F.rlike("__text", F.lit(rule.pattern))
+        if trigram_query(rule.pattern):
+            ask = F.coalesce(F.col("__rules").bitwiseAND(F.lit(1 << i)) != 0, F.lit(False)) & ask
         rows = rows.withColumn(f"__r{i}", F.when(ask, _spans(F.col("__text"), rule, i)).otherwise(none))
     return rows.withColumn("found", F.array_sort(F.concat(*[F.col(f"__r{i}") for i in range(len(rules))]))).select("doc_id", *keep, "found")
 

@@ -38,9 +38,9 @@ def texts(spark):
 def test_decontamination_edges(spark):
     passage = "one two three four five six seven eight nine ten"
     items = spark.createDataFrame([(1, passage, 0), (2, None, 0), (3, "", 0), (4, "Tiny item", 0)], "item_id long, text string, doc_id int")
-    rows = [*ODD, (10, "zz " * 5000 + passage.upper().replace(" ", ", ") + " yy" * 9, "en", "a"), (11, passage[:-4], "en", "a"), (12, "one two three four five six", "en", "a"), (13, "a tiny, item b", "en", "a")]
+    rows = [*ODD, (10, "zz " * 5000 + passage.upper().replace(" ", ", ") + " yy" * 9, "en", "a"), (11, passage[:-4], "en", "a"), (12, "one two three four five six", "en", "a"), (13, "a tiny, item b", "en", "a"), (None, "x " + passage, "en", "a"), (12, passage, "en", "b"), (12, passage, "en", "b")]
     got = {(r["doc_id"], r["item_id"]): r["n_shared"] for r in decontamination.leaks(docs(spark, rows), items).collect()}
-    assert got == {(10, 1): 6, (11, 1): 5, (13, 4): 1}
+    assert got == {(10, 1): 6, (11, 1): 5, (13, 4): 1, (None, 1): 6, (12, 1): 6}
     left = decontamination.clean(docs(spark, rows), items)
     assert left.columns == docs(spark, rows).columns
     assert Counter(r["doc_id"] for r in left.collect()) == Counter([1, 2, 3, 4, 4, None, 6, 12])
@@ -73,9 +73,11 @@ def test_secrets(spark, texts):
 
     want = Counter((i, tuple(brute(t))) for i, t, *_ in [*hard, *((i, t, 0, 0) for i, t in texts.items())])
     assert Counter((r["doc_id"], tuple((s["start"], s["k"], s["stop"]) for s in r["found"])) for r in got.collect()) == want
-    lists = secrets.posting_lists(all_rows.where("doc_id IS NOT NULL"))
-    found = {r["doc_id"] for r in secrets.search(lists, secrets.RULES[1]).collect()}
-    assert {i for i, t in [(i, t) for i, t, *_ in hard] + list(texts.items()) if i is not None and "AKIA" in (t or "")} <= found
+    hits = {r["key"]: r["rules"] for r in secrets.search(secrets.posting_lists(all_rows)).collect()}
+    known = all_rows.select("text", F.xxhash64("text").alias("key")).collect()
+    queries = [secrets.trigram_query(r.pattern) for r in secrets.RULES]
+    assert {r["key"]: m for r in known if (m := sum(1 << k for k, q in enumerate(queries) if q and all(any(all(g in (r["text"] or "").lower() for g in alt) for alt in clause) for clause in q)))} == hits
+    assert len(hits) < len({r["key"] for r in known})
     assert secrets.scan(docs(spark, [])).count() == 0
 
 
