@@ -3,11 +3,15 @@
 The pieces are those of a fixed public vocabulary (never trained here). Per language, piece probabilities come from
 the words of all labelled training documents, each cut by the vocabulary's own tokenizer, with additive smoothing. A text's
 probability is the product over its words of the sum over all segmentations of the word into pieces, by the forward
-recursion. As pieces never cross white space, a word's vector of log sums (one value a language) is worked out once for each Python
-worker (a cache of bounded size) and a document is a sum of vectors, so cost follows distinct words.
+recursion, rescaled on the way so that words of any length keep their sums. As pieces never cross white space, a word's vector of
+log sums (one value a language) is worked out once for each Python worker (a cache of bounded size) and a document is a sum of vectors, so
+cost follows distinct words. Substrings meet the vocabulary by 64-bit rolling hashes, all words of a length at once.
 
-Words: lower case, letters only. A letter outside the vocabulary costs the same in every language; words are cut
-after 64 letters. Prediction: the language with the largest posterior under even priors; score: that posterior.
+Words: lower case, letters only. A letter outside the vocabulary costs the same in every language. Prediction: the language with
+the largest posterior under even priors; score: that posterior.
+
+The vocabulary is read once on the driver (VOCABULARY, or the session's spark.segspark.vocabulary.pieces) and broadcast, so
+executors need no file.
 
 Null text, or one without a letter: `und`, score 0. Null lang: not learned from. No training rows: `und` for all.
 Repeated rows: each counts. Empty table: empty result. Extra columns are ignored. Counts that reach the driver are
@@ -28,17 +32,23 @@ from .common import load
 
 VOCABULARY = "/opt/tokenizers/piece_bpe_32k.model"
 SMOOTH = 0.1
-LONGEST = 64
 MARK = "▁"
 UNSEEN = 1e-7
 CACHED = 400_000
 CHUNK = 300_000
+#: Sums below TINY are scaled up by its inverse.
+TINY = 1e-100
+
+
+def vocabulary_of(spark: SparkSession) -> bytes:
+    with open(spark.conf.get("spark.segspark.vocabulary.pieces", VOCABULARY), "rb") as f:
+        return f.read()
 
 
-def processor(path: str):
+def processor(vocabulary: bytes):
     import sentencepiece
 
-    return sentencepiece.SentencePieceProcessor(model_file=path)
+    return sentencepiece.SentencePieceProcessor(model_proto=vocabulary)
 
 
 def letters(word: str) -> str:
@@ -58,11 +68,12 @@ def chunks(texts: list) -> Iterator[list[tuple[int, list[str]]]]:
     yield now
 
 
-def piece_counts(train: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
+def piece_counts(train: DataFrame, vocabulary: bytes) -> DataFrame:
     """lang, piece, n over all rows of train (lang, text)."""
+    shared = train.sparkSession.sparkContext.broadcast(vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sp = processor(vocabulary)
+        sp = processor(shared.value)
         counts: dict[str, Counter] = {}
 
         def pieces(words: Counter) -> Counter:
@@ -93,63 +104,108 @@ def piece_counts(train: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
 
 
 class Model:
-    """Languages, and a matrix of piece probabilities, pieces by languages; the last row is of pieces that aren't there."""
+    """Languages, and a matrix of piece probabilities, pieces by languages."""
 
-    def __init__(self, langs: list[str], p: np.ndarray, vocabulary: str):
+    def __init__(self, langs: list[str], p: np.ndarray, vocabulary: bytes):
         self.langs, self.p, self.vocabulary = langs, p, vocabulary
 
 
-def estimate(counts: list[tuple[str, int, int]], vocabulary: str) -> Model:
+def estimate(counts: list[tuple[str, int, int]], vocabulary: bytes) -> Model:
     langs = sorted({c[0] for c in counts})
     at = {lang: i for i, lang in enumerate(langs)}
     table = np.full((processor(vocabulary).get_piece_size(), len(langs)), SMOOTH)
     for lang, piece, c in counts:
         table[piece, at[lang]] += c
-    return Model(langs, np.vstack([table / table.sum(axis=0), np.zeros((1, len(langs)))]), vocabulary)
+    return Model(langs, table / table.sum(axis=0), vocabulary)
+
+
+def rolled(h: np.ndarray, letter: np.ndarray) -> np.ndarray:
+    """The hash of a string from that of all but its last letter."""
+    h = (h ^ letter) * np.uint64(0x9E3779B97F4A7C15)
+    return h ^ (h >> np.uint64(32))
+
+
+class Pieces:
+    """The vocabulary's pieces by hash; a table of bits turns nearly all other strings away."""
+
+    def __init__(self, ids: dict[str, int]):
+        self.longest = max(map(len, ids))
+        with np.errstate(over="ignore"):
+            keys = np.array([self._hash(p) for p in ids], np.uint64)
+        order = np.argsort(keys)
+        self.keys, self.ids = keys[order], np.fromiter(ids.values(), np.int64, len(ids))[order]
+        self.maybe = np.zeros(1 << 20, bool)
+        self.maybe[(keys >> np.uint64(44)).astype(np.int64)] = True
+
+    @staticmethod
+    def _hash(piece: str) -> np.uint64:
+        h = np.ones(1, np.uint64)
+        for c in piece:
+            h = rolled(h, np.uint64(ord(c)))
+        return h[0]
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of h that are pieces, and their ids."""
+        at = np.flatnonzero(self.maybe[(h >> np.uint64(44)).astype(np.int64)])
+        if not len(at):
+            return at, at
+        k = np.minimum(np.searchsorted(self.keys, h[at]), len(self.keys) - 1)
+        hit = self.keys[k] == h[at]
+        return at[hit], self.ids[k[hit]]
 
 
-def piece_ids(vocabulary: str) -> tuple[dict[str, int], int]:
+def pieces_of(vocabulary: bytes) -> Pieces:
     sp = processor(vocabulary)
-    ids = {sp.id_to_piece(i): i for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i))}
-    return ids, max(map(len, ids))
+    return Pieces({sp.id_to_piece(i): i for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i))})
 
 
-def forward(words: list[str], model: Model, pieces: tuple[dict[str, int], int]) -> np.ndarray:
-    """Log of the sum over all segmentations, words by languages."""
-    ids, longest = pieces
-    none = len(model.p) - 1
-    out = np.zeros((len(words), len(model.langs)))
-    parts: dict[int, list[tuple[int, str]]] = {}
+def forward(words: list[str], p: np.ndarray, pieces: Pieces) -> np.ndarray:
+    """Log of the sum over all segmentations, words by languages; p: pieces by languages."""
+    out = np.zeros((len(words), p.shape[1]))
+    lengths: dict[int, list[int]] = {}
     for row, word in enumerate(words):
-        for at in range(0, len(word), LONGEST):
-            piece = (MARK if at == 0 else "") + word[at : at + LONGEST]
-            parts.setdefault(len(piece), []).append((row, piece))
-    for n, group in parts.items():
-        texts = [t for _, t in group]
-        alpha = np.zeros((n + 1, len(texts), len(model.langs)))
-        alpha[0] = 1.0
-        for i in range(1, n + 1):
-            for j in range(max(0, i - longest), i):
-                got = np.array([ids.get(t[j:i], none) for t in texts])
-                if (got != none).any():
-                    alpha[i] += alpha[j] * model.p[got]
-            single = np.array([ids.get(t[i - 1], none) for t in texts]) == none
-            alpha[i] += alpha[i - 1] * (UNSEEN * single)[:, None]
-        np.add.at(out, [r for r, _ in group], np.log(np.maximum(alpha[n], 1e-300)))
+        if word:
+            lengths.setdefault(len(word) + 1, []).append(row)
+    with np.errstate(over="ignore"):
+        for n, rows in lengths.items():
+            letter = np.array([MARK + words[r] for r in rows], dtype=f"U{n}").view(np.uint32).reshape(len(rows), n).astype(np.uint64)
+            alpha = {0: np.ones((len(rows), p.shape[1]))}  # sums of the prefixes ahead, up to the longest piece
+            scale = np.zeros_like(alpha[0])
+            for j in range(n):
+                now = alpha.pop(j)
+                low = now < TINY
+                if low.any():
+                    up = np.where(low, 1 / TINY, 1.0)
+                    scale += np.log(up)
+                    now = now * up
+                    alpha = {i: a * up for i, a in alpha.items()}
+                h = np.ones(len(rows), np.uint64)
+                for i in range(j + 1, min(n, j + pieces.longest) + 1):
+                    h = rolled(h, letter[:, i - 1])
+                    at, ids = pieces.find(h)
+                    if i == j + 1:
+                        none = np.ones(len(rows), bool)
+                        none[at] = False
+                        more = alpha.setdefault(i, np.zeros_like(now))
+                        more[none] += now[none] * UNSEEN
+                    if len(at):
+                        alpha.setdefault(i, np.zeros_like(now))[at] += now[at] * p[ids]
+            out[rows] = np.log(alpha[n]) - scale
     return out
 
 
 def predict(docs: DataFrame, model: Model, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, keep, lang_pred, score for every row."""
-    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.p, model.vocabulary))  # vocabulary times languages
+    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.p, model.vocabulary))  # vocabulary times languages, and the vocabulary
     kept = docs.select("doc_id", *keep)
     names = kept.columns
     schema = f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in kept.schema)}, lang_pred string, score double"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = Model(*shared.value)
-        pieces = piece_ids(model.vocabulary)
-        cache: dict[str, int] = {}
+        pieces = pieces_of(model.vocabulary) if model.langs else None
+        cache: dict[str, int] = {}  # rows of the table by word as it stands, and by its letters
+        known_rows: dict[str, int] = {}
         table = np.zeros((1024, len(model.langs) + 1))
         for batch in batches:
             texts = batch.column("text").to_pylist()
@@ -157,14 +213,17 @@ def predict(docs: DataFrame, model: Model, keep: tuple[str, ...] = ()) -> DataFr
             for part in chunks(texts) if model.langs else ():
                 if len(cache) > CACHED:
                     cache.clear()
+                    known_rows.clear()
                 new = list(set().union(*(w for _, w in part)) - cache.keys())
                 plain = [letters(w) for w in new]
-                base = len(cache)
-                if base + len(new) > len(table):
-                    table = np.vstack([table, np.zeros((max(len(table), len(new)), table.shape[1]))])
-                table[base : base + len(new), :-1] = forward(plain, model, pieces)
-                table[base : base + len(new), -1] = [bool(p) for p in plain]
-                cache.update(zip(new, range(base, base + len(new)), strict=True))
+                todo = list(set(plain) - known_rows.keys())
+                base = len(known_rows)
+                if base + len(todo) > len(table):
+                    table = np.vstack([table, np.zeros((max(len(table), len(todo)), table.shape[1]))])
+                table[base : base + len(todo), :-1] = forward(todo, model.p, pieces)
+                table[base : base + len(todo), -1] = [bool(w) for w in todo]
+                known_rows.update(zip(todo, range(base, base + len(todo)), strict=True))
+                cache.update(zip(new, map(known_rows.__getitem__, plain), strict=True))
                 for i, words in part:
                     if words:
                         sums[i] = table[np.fromiter(map(cache.__getitem__, words), np.int64, len(words))].sum(axis=0)
@@ -181,8 +240,9 @@ def predict(docs: DataFrame, model: Model, keep: tuple[str, ...] = ()) -> DataFr
     return docs.select(*kept.columns, "text").mapInArrow(run, schema)
 
 
-def fit(train: DataFrame, vocabulary: str = VOCABULARY) -> Model:
+def fit(train: DataFrame, vocabulary: bytes | None = None) -> Model:
     """From all rows of train; what is collected has at most languages times vocabulary rows."""
+    vocabulary = vocabulary or vocabulary_of(train.sparkSession)
     got = piece_counts(train, vocabulary).toArrow().to_pydict()
     return estimate(list(zip(got["lang"], got["piece"], got["n"], strict=True)), vocabulary)
 

@@ -8,6 +8,9 @@ any quantile. The histogram has one row for each distinct length; its running su
 
 Null or empty text: length 0. Special-token strings are ordinary text. Repeated rows count each. Empty table: empty
 histogram. Extra columns are ignored.
+
+The vocabulary is read once on the driver (VOCABULARY, or the session's spark.segspark.vocabulary.bytes) and broadcast, so
+executors need no file.
 """
 
 from __future__ import annotations
@@ -24,20 +27,25 @@ from .common import load
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 
 
-def encoder(path: str):
+def vocabulary_of(spark: SparkSession) -> bytes:
+    with open(spark.conf.get("spark.segspark.vocabulary.bytes", VOCABULARY), "rb") as f:
+        return f.read()
+
+
+def encoder(vocabulary: bytes):
     from segspark import _tokenizer_assets
     import tiktoken
 
-    with open(path, "rb") as lines:
-        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, vocabulary.splitlines())}
     return tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-def lengths(docs: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
+def lengths(docs: DataFrame, vocabulary: bytes | None = None) -> DataFrame:
     """doc_id, n_tokens of every row."""
+    shared = docs.sparkSession.sparkContext.broadcast(vocabulary or vocabulary_of(docs.sparkSession))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(vocabulary).encode_ordinary  # once a task
+        encode = encoder(shared.value).encode_ordinary  # once a task
         for batch in batches:
             n = [len(encode(t)) if t else 0 for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64())], names=["doc_id", "n_tokens"])

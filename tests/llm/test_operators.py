@@ -337,7 +337,7 @@ def test_automaton_words():
 
 def test_token_counts(spark, texts):
     rows = docs(spark, [*((i, t, "x", "y") for i, t in list(texts.items())[:60]), *ODD, (30, "<|endoftext|>", "x", "y")])
-    enc = token_counts.encoder(token_counts.VOCABULARY)
+    enc = token_counts.encoder(token_counts.vocabulary_of(spark))
     lens = sorted(len(enc.encode_ordinary(r["text"])) if r["text"] else 0 for r in rows.collect())
     table = token_counts.answers(token_counts.histogram(token_counts.lengths(rows))).cache()
     got = {r["n_tokens"]: r for r in table.collect()}
@@ -353,14 +353,60 @@ def test_token_counts(spark, texts):
 
 
 def test_forward_sums_all_segmentations():
-    model = language_id.Model(["a", "b"], np.array([[0.5, 0.1], [0.2, 0.3], [0.1, 0.4], [0, 0]]), "none")
-    ids = {language_id.MARK: 0, "x": 1, "xx": 2}
-    got = np.exp(language_id.forward(["xx", "x", "xxx"], model, (ids, 2)))
+    p = np.array([[0.5, 0.1], [0.2, 0.3], [0.1, 0.4]])
+    pieces = language_id.Pieces({language_id.MARK: 0, "x": 1, "xx": 2})
+    got = np.exp(language_id.forward(["xx", "x", "xxx", ""], p, pieces))
     for lang in (0, 1):
-        m, x, xx = model.p[:3, lang]
-        assert got[:, lang] == pytest.approx([m * (x * x + xx), m * x, m * (x**3 + 2 * x * xx)])
-    unseen = np.exp(language_id.forward(["q"], model, (ids, 2)))
-    assert unseen[0] == pytest.approx(model.p[0] * language_id.UNSEEN)
+        m, x, xx = p[:, lang]
+        assert got[:, lang] == pytest.approx([m * (x * x + xx), m * x, m * (x**3 + 2 * x * xx), 1])
+    unseen = np.exp(language_id.forward(["q"], p, pieces))
+    assert unseen[0] == pytest.approx(p[0] * language_id.UNSEEN)
+    for tail in (10, 60, 500, 3000):  # unseen letters cost the same in every language, however many
+        logs = language_id.forward(["xx" + "q" * tail], p, pieces)[0]
+        assert logs[0] - logs[1] == pytest.approx(np.log(got[0, 0] / got[0, 1])) and logs[0] == pytest.approx(np.log(got[0, 0]) + tail * np.log(language_id.UNSEEN))
+
+
+def test_language_against_brute_force(spark):
+    """Counts, forward sums in plain numbers and posteriors of a part of the table, words of any length."""
+    table = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang").where("doc_id < 60")
+    table = table.unionByName(spark.createDataFrame([(9001, "x" * 900 + " und " + "dieser" * 40, None), (9002, None, "en")], table.schema))
+    rows = language_id.fold(table)
+    train = [r for r in rows.collect() if r["held_out"] is False and r["text"] and r["lang"]]
+    vocabulary = language_id.vocabulary_of(spark)
+    sp = language_id.processor(vocabulary)
+    ids = {sp.id_to_piece(i): i for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i))}
+    longest = max(map(len, ids))
+    counts: dict = defaultdict(Counter)
+    for r in train:
+        for w in r["text"].lower().split():
+            if w := language_id.letters(w):
+                counts[r["lang"]].update(sp.encode(w))
+    langs = sorted(counts)
+    total = {k: sum(c.values()) + language_id.SMOOTH * sp.get_piece_size() for k, c in counts.items()}
+    from functools import cache as memo
+
+    @memo
+    def logs(word):
+        text, out = language_id.MARK + word, []
+        for k in langs:
+            la = [0.0]
+            for i in range(1, len(text) + 1):
+                parts = [la[j] + np.log((counts[k][ids[text[j:i]]] + language_id.SMOOTH) / total[k]) for j in range(max(0, i - longest), i) if text[j:i] in ids]
+                if text[i - 1] not in ids:
+                    parts.append(la[i - 1] + np.log(language_id.UNSEEN))
+                la.append(np.logaddexp.reduce(parts))
+            out.append(la[-1])
+        return np.array(out)
+
+    got = {r["doc_id"]: r for r in language_id.predict(rows, language_id.fit(rows.where("NOT held_out"))).collect()}
+    for r in rows.collect():
+        words = [w for w in map(language_id.letters, (r["text"] or "").lower().split()) if w]
+        if not words:
+            assert (got[r["doc_id"]]["lang_pred"], got[r["doc_id"]]["score"]) == ("und", 0.0)
+            continue
+        sums = sum(map(logs, words))
+        assert got[r["doc_id"]]["lang_pred"] == langs[int(sums.argmax())]
+        assert got[r["doc_id"]]["score"] == pytest.approx(1 / np.exp(sums - sums.max()).sum(), rel=1e-6)
 
 
 def test_language(spark):
