@@ -24,5 +24,6 @@ ORACLES = {
     "op2_trigram_secrets": secrets.OP2_SQL,
     "op6_multi_index_dedup": embedding_dedup.OP6_SQL,
     "op5_curriculum_mix": mixing.OP5_SQL,
+    "op7_feistel_shards": sharding.OP7_SQL,
     "op8_url_automaton": url_filter.OP8_SQL,
 }

@@ -300,6 +300,8 @@ def test_sharding(spark):
     perm = spark.range(n).select("id", sharding.permuted(F.col("id"), n, 5).alias("p"))
     both = perm.select("id", "p", sharding.permuted(F.col("p"), n, 5, inverse=True).alias("back")).collect()
     assert sorted(r["p"] for r in both) == list(range(n)) and all(r["back"] == r["id"] for r in both)
+    clash = rows.withColumn("shard", F.lit("x")).withColumn("Slot", F.lit(-1))
+    assert sharding.shard_docs(clash).columns == [*rows.columns, "row_no", "shard", "slot"]
     whole = sharding.shard_docs(rows)
     assert whole.columns == [*rows.columns, "row_no", "shard", "slot"] and whole.count() == rows.count()
     assert sharding.shard_docs(docs(spark, [])).count() == 0
