@@ -5,10 +5,11 @@ the product grid. The index holds every vector in the cell of its nearest codes.
 far it lies beyond the plane that separates the code from its nearest one: a partner in that cell must lie beyond it too.
 The multi-sequence traversal visits cells in order of the two margins' squared sum and stops at the radius that reaches the
 target recall. The radius is measured: a bounded set of query vectors is compared by brute force, in blocks, with all
-vectors, and the radius covers the share RECALL of the partners found, with a reserve. Every visited vector is verified by its cosine in double
-precision.
+vectors, and the radius covers the share RECALL of the partners found, with a reserve. As many other queries measure the recall that it gives
+(`measured`); if that is below LEAST, the radius grows until it covers them too. Every visited vector is verified by its cosine in double
+precision. No partner lies beyond the squared radius 2 (1 - cosine), as it would have to cross both planes.
 
-Equal vectors of a label are one class, pre-aggregated; a class counts with its size. Cells are split into blocks of bounded size, on both
+Vectors of floats or doubles. Equal vectors of a label are one class, pre-aggregated; a class counts with its size. Cells are split into blocks of bounded size, on both
 sides. A block gives link counts for its queries and a spanning forest of its links, never the links of a group of copies.
 
 Null label; null, empty or zero vector; null, NaN or infinite components: no links, own component. Vectors of several lengths
@@ -29,16 +30,22 @@ from .components import connected
 
 COSINE = 0.98
 RECALL = 0.9995
-#: Bounds of the samples: for codebooks, and for measuring the radius.
+LEAST = 0.99
+#: Bounds of the samples: for codebooks, and for measuring the radius and, with other queries, its recall.
 SAMPLE = 16_384
 ASKED = 384
+#: Most codes of a half: the grid has their square.
+CODES = 2048
 BLOCK = 2048
 
 
-def normed(vectors: list, dim: int) -> np.ndarray:
+def normed(vectors: pa.Array | pa.ChunkedArray, dim: int) -> np.ndarray:
+    """Lists of at most dim numbers as rows of length 1."""
+    if isinstance(vectors, pa.ChunkedArray):
+        vectors = pa.concat_arrays(vectors.chunks) if vectors.num_chunks else pa.array([], vectors.type)
+    flat, sizes = vectors.flatten().to_numpy(zero_copy_only=False).astype(np.float64), vectors.value_lengths().to_numpy(zero_copy_only=False)
     out = np.zeros((len(vectors), dim))
-    for i, v in enumerate(vectors):
-        out[i, : min(len(v), dim)] = v[:dim]
+    out[np.arange(dim)[None] < sizes[:, None]] = flat
     return out / np.maximum(np.linalg.norm(out, axis=1, keepdims=True), 1e-300)
 
 
@@ -56,7 +63,8 @@ def margins(x: np.ndarray, codes: np.ndarray) -> np.ndarray:
     """How far each row lies from being nearest to each code: squared distance to the separating plane; 0 for the nearest."""
     d = (x**2).sum(axis=1, keepdims=True) - 2 * x @ codes.T + (codes**2).sum(axis=1)
     best = d.argmin(axis=1)
-    gap = np.sqrt(np.maximum(((codes[:, None] - codes[None]) ** 2).sum(axis=2), 1e-30))
+    norms = (codes**2).sum(axis=1)
+    gap = np.sqrt(np.maximum(norms[:, None] + norms[None] - 2 * codes @ codes.T, 1e-30))
     return (np.maximum(d - d.min(axis=1, keepdims=True), 0) / (2 * gap[best])) ** 2
 
 
@@ -74,41 +82,66 @@ def visits(m1: np.ndarray, m2: np.ndarray, radius2: float) -> list[np.ndarray]:
     return out
 
 
+def whole() -> F.Column:
+    v = F.col("embedding")
+    finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf")))) & F.exists(v, lambda x: x != 0)
+    return F.coalesce(F.col("label").isNotNull() & finite, F.lit(False))
+
+
 def sound(rows: DataFrame) -> DataFrame:
-    """Rows that can link: v (array of doubles), key (label and length)."""
-    v = F.col("embedding").cast("array<double>")
-    whole = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf")))) & F.exists(v, lambda x: x != 0)
-    return rows.where(F.col("label").isNotNull() & F.coalesce(whole, F.lit(False))).select("vec_id", F.concat_ws(":", F.col("label").cast("string"), F.size(v).cast("string")).alias("key"), v.alias("v"))
+    """Rows that can link: v (as it is stored: floats move half the bytes of doubles and lose nothing), key (label and length)."""
+    v = F.col("embedding")
+    return rows.where(whole()).select("vec_id", F.concat_ws(":", F.col("label").cast("string"), F.size(v).cast("string")).alias("key"), v.alias("v"))
 
 
 def fit(classes: DataFrame, dim: int, n: int, cosine: float) -> dict:
-    """Codebooks, and the squared radius measured on ASKED queries against all classes."""
-    order = F.xxhash64("rep")
-    sample = classes.select("rep", "key", "v").orderBy(order, "rep").limit(SAMPLE).toArrow().to_pydict()
-    x, half = normed(sample["v"], dim), (dim + 1) // 2
-    k = int(np.clip(np.sqrt(n / 256), 4, 512))
+    """Codebooks, and the squared radius measured on ASKED queries against all classes, with the recall that as many others find for it."""
+    k = int(np.clip(np.sqrt(n / 256), 4, CODES))
+    sample = classes.select("rep", "key", "v").orderBy(F.xxhash64("rep"), "rep").limit(max(SAMPLE, 16 * k)).toArrow()
+    x, half = normed(sample.column("v"), dim), (dim + 1) // 2
     c1, c2 = kmeans(x[:, :half], k), kmeans(x[:, half:], k) if dim > half else np.zeros((1, 0))
-    ask, keys, reps = x[:ASKED], np.array(sample["key"][:ASKED]), np.array(sample["rep"][:ASKED])
+    ask, keys, reps = x[: 2 * ASKED], np.array(sample.column("key").to_pylist()[: 2 * ASKED]), sample.column("rep").to_numpy()[: 2 * ASKED]
 
     def partners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m1, m2 = margins(ask[:, :half], c1), margins(ask[:, half:], c2)
         for batch in batches:
-            y = normed(batch.column("v").to_pylist(), dim)
+            y = normed(batch.column("v"), dim)
             own = np.array(batch.column("key").to_pylist())
             hit = (ask @ y.T >= cosine) & (keys[:, None] == own[None]) & (reps[:, None] != batch.column("rep").to_numpy()[None])
             q, i = np.nonzero(hit)
             at1, at2 = margins(y[:, :half], c1).argmin(axis=1), margins(y[:, half:], c2).argmin(axis=1)
             bins = np.ceil((m1[q, at1[i]] + m2[q, at2[i]]) * 1e5).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(bins)], names=["bin"])
+            yield pa.RecordBatch.from_arrays([pa.array(q >= ASKED), pa.array(bins)], names=["other", "bin"])
+
+    got = classes.select("rep", "key", "v").mapInArrow(partners, "other boolean, bin long").groupBy("other", "bin").count().orderBy("bin").collect()  # at most 4e5 bins
+
+    def covering(share: float, other: bool, least: float) -> float:
+        total, sofar = sum(r["count"] for r in got if r["other"] == other), 0
+        for r in got:
+            if r["other"] == other and total:
+                sofar += r["count"]
+                if sofar >= share * total:
+                    return max(least, r["bin"] / 1e5 * 1.5)
+        return least
+
+    radius2 = covering(RECALL, False, (1 - cosine) * 2 / dim * 12)
+    others = [(r["bin"] / 1e5, r["count"]) for r in got if r["other"]]
+    total = sum(c for _, c in others)
+    found = sum(c for b, c in others if b <= radius2)
+    if found < LEAST * total:
+        radius2 = covering(RECALL, True, radius2)
+    return {"c1": c1, "c2": c2, "half": half, "radius2": min(radius2, 2 * (1 - cosine)), "measured": {"partners": total, "found": found}}
 
-    got = classes.select("rep", "key", "v").mapInArrow(partners, "bin long").groupBy("bin").count().orderBy("bin").collect()  # at most 2e5 bins
-    total, sofar, radius2 = sum(r["count"] for r in got), 0, (1 - cosine) * 2 / dim * 12
-    for r in got:
-        sofar += r["count"]
-        if sofar >= RECALL * total:
-            radius2 = max(radius2, r["bin"] / 1e5 * 1.5)
-            break
-    return {"c1": c1, "c2": c2, "half": half, "radius2": radius2}
+
+def _classes(rows: DataFrame) -> DataFrame:
+    return sound(rows).groupBy("key", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")).where(F.col("rep").isNotNull())
+
+
+def measured(rows: DataFrame, cosine: float = COSINE) -> dict:
+    """Partners that the disjoint queries have by brute force, and how many of them the radius found before it grew for them."""
+    classes = Scratch(rows.sparkSession).cut(_classes(rows), "classes")
+    facts = classes.agg(F.count("*").alias("n"), F.max(F.size("v")).alias("dim")).first()
+    return fit(classes, facts["dim"], facts["n"], cosine)["measured"] if facts["n"] else {"partners": 0, "found": 0}
 
 
 def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
@@ -117,7 +150,8 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     s = Scratch(spark)
     rows = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", "label")
     good = sound(rows)
-    classes = s.cut(good.groupBy("key", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")).where(F.col("rep").isNotNull()), "classes")
+    classes = s.cut(_classes(rows), "classes")
+    kind = dict(classes.dtypes)["v"]
     facts = classes.agg(F.count("*").alias("n"), F.max(F.size("v")).alias("dim")).first()
     if not facts["n"]:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
@@ -130,12 +164,12 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
         for batch in batches:
             for at in range(0, len(batch), 1024):
                 part = batch.slice(at, 1024)
-                x = normed(part.column("v").to_pylist(), dim)
+                x = normed(part.column("v"), dim)
                 m1, m2 = margins(x[:, : b["half"]], b["c1"]), margins(x[:, b["half"] :], b["c2"])
                 own = m1.argmin(axis=1) * m2.shape[1] + m2.argmin(axis=1)
                 yield pa.RecordBatch.from_arrays([part.column("key"), part.column("rep"), part.column("n"), part.column("v"), pa.array(own.astype(np.int32)), pa.array([c.astype(np.int32) for c in visits(m1, m2, b["radius2"])], pa.list_(pa.int32()))], names=["key", "rep", "n", "v", "own", "cells"])
 
-    placed = s.cut(classes.mapInArrow(place, "key string, rep long, n long, v array<double>, own int, cells array<int>"), "placed")
+    placed = s.cut(classes.mapInArrow(place, f"key string, rep long, n long, v {kind}, own int, cells array<int>"), "placed")
     stored = placed.groupBy("key", F.col("own").alias("cell")).agg(F.count("*").alias("stored"))
     asked = placed.select("key", "rep", F.explode("cells").alias("cell"))
     split = asked.groupBy("key", "cell").agg(F.count("*").alias("asked")).join(stored, ["key", "cell"])
@@ -147,7 +181,7 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
 
     def verify(_key: tuple, table: pa.Table) -> pa.Table:
         is_ask = table.column("ask").to_numpy()
-        x, rep, n = normed(table.column("v").to_pylist(), dim), table.column("rep").to_numpy(), table.column("n").to_numpy()
+        x, rep, n = normed(table.column("v"), dim), table.column("rep").to_numpy(), table.column("n").to_numpy()
         put_rows, ask_rows = np.flatnonzero(~is_ask), np.flatnonzero(is_ask)
         hit = (x[ask_rows] @ x[put_rows].T >= cosine) & (rep[ask_rows][:, None] != rep[put_rows][None])
         counts = hit @ n[put_rows]
@@ -173,9 +207,7 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     sums = found.where("c > 0").groupBy(F.col("a").alias("rep")).agg(F.sum("c").alias("c"))
     named = classes.join(sums, "rep", "left").join(comps, "rep", "left").select("key", "v", (F.coalesce("c", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("comp", "rep").alias("component_id"))
     linked = good.join(named, ["key", "v"]).select("vec_id", "n_links", "component_id")
-    v = F.col("embedding").cast("array<double>")
-    whole = F.coalesce(F.col("label").isNotNull() & F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf")))) & F.exists(v, lambda x: x != 0), F.lit(False))
-    alone = rows.where(~whole | F.col("vec_id").isNull()).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
+    alone = rows.where(~whole() | F.col("vec_id").isNull()).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return linked.where(F.col("vec_id").isNotNull()).unionByName(alone).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
 
 

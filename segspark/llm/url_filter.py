@@ -5,8 +5,8 @@ packed into multiword Shift-And masks: one bit for each state, a byte's mask say
 mask which states a wildcard keeps. One shift, two ANDs and an OR move every pattern over one byte of every URL of
 an Arrow batch at once. `*` matches any bytes, `+` any but "/" (so it cannot cross from host into path).
 
-The longest rule that fits gives the verdict; where none fits, the method's own globs over the host (MANNERS) block
-and all else is allowed. Null url or one without "://": host and path empty, no rule, allowed. A path that is empty
+The longest rule that fits gives the verdict; where none fits, the method's own globs (`manners`: words anywhere in the host, words that
+fill a part of a label, top-level domains, path beginnings and file endings) block and all else is allowed. Null url or one without "://": host and path empty, no rule, allowed. A path that is empty
 does not start with "/", so a rule with a path does not fit it. Empty table: empty result. Extra columns are ignored.
 """
 
@@ -28,8 +28,20 @@ RULES = (
     ("allow", "com", "/fr/"),
     ("block", "com", "/de/"),
 )
-#: The method's own globs, where no rule fits.
-MANNERS = ("+spam+", "+pills+", "+casino+", "+.click")
+#: The method's own lists, where no rule fits.
+HOST_WORDS = ("casino", "jackpot", "poker", "viagra", "porn", "xxx", "warez", "torrent", "spam", "phish", "malware", "adserver", "doubleclick")
+LABEL_WORDS = ("adult", "ads", "bets", "betting", "escort", "pills", "slots", "track", "tracker")
+DOMAINS = ("adult", "bet", "casino", "click", "loan", "porn", "xxx")
+PATHS = ("/cgi-bin/", "/wp-admin/", "/wp-login.php")
+FILES = (".apk", ".dmg", ".exe", ".iso", ".msi", ".zip")
+
+
+def manners() -> list[str]:
+    """Globs over the canonical URL."""
+    hosts = [f"+{w}+" for w in HOST_WORDS] + [f"+{a}{w}{b}+" for w in LABEL_WORDS for a in ".-" for b in ".-"] + [f"+.{d}" for d in DOMAINS]
+    return [*hosts, *(f"{g}/*" for g in hosts), *(f"+{p}*" for p in PATHS), *(f"+/*{f}" for f in FILES)]
+
+
 OUT = "page_id long, host string, path string, rule string, verdict string"
 
 
@@ -90,19 +102,20 @@ def split_url(url: str | None) -> tuple[str, str]:
     return host.encode().lower().decode(), path
 
 
-def judge(pages: DataFrame, rules=RULES, manners=MANNERS) -> DataFrame:
+def judge(pages: DataFrame, rules=RULES, own: list[str] | None = None) -> DataFrame:
+    """page_id, host, path, rule, verdict; own: globs that block where no rule fits (by default `manners`)."""
     ranked = sorted(rules, key=lambda r: (-len(r[1]) - len(r[2]), r[1], r[2]))
-    globs = [f"+.{host}{path}*".encode() for _, host, path in ranked] + [f"{g}/*".encode() for g in manners] + [g.encode() for g in manners]
+    globs = [f"+.{host}{path}*".encode() for _, host, path in ranked] + [g.encode() for g in (manners() if own is None else own)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = Automaton(globs)
         for batch in batches:
             parts = [split_url(u) for u in batch.column("url").to_pylist()]
             hit = machine.run([f".{h}{p}".encode() for h, p in parts])
-            fits, own = hit[:, : len(ranked)], hit[:, len(ranked) :].any(axis=1)
+            fits, bad = hit[:, : len(ranked)], hit[:, len(ranked) :].any(axis=1)
             best = np.where(fits.any(axis=1), fits.argmax(axis=1), -1)
             rule = [ranked[b][1] + ranked[b][2] if b >= 0 else None for b in best]
-            verdict = [ranked[b][0] if b >= 0 else "block" if o else "allow" for b, o in zip(best, own, strict=True)]
+            verdict = [ranked[b][0] if b >= 0 else "block" if o else "allow" for b, o in zip(best, bad, strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("page_id").cast(pa.int64()), pa.array([h for h, _ in parts], pa.string()), pa.array([p for _, p in parts], pa.string()), pa.array(rule, pa.string()), pa.array(verdict, pa.string())],
                 names=["page_id", "host", "path", "rule", "verdict"],
@@ -115,7 +128,13 @@ def op8_url_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(load(spark, sf_dir, "pages"))
 
 
-OP8_SQL = r"""
+_BAD = " OR ".join(
+    [f"strpos('.' || host, '{w}') > 0" for w in [*HOST_WORDS, *(f"{a}{w}{b}" for w in LABEL_WORDS for a in ".-" for b in ".-")]]
+    + [f"ends_with('.' || host, '.{d}')" for d in DOMAINS]
+    + [f"starts_with(path, '{p}')" for p in PATHS]
+    + [f"path LIKE '/%{f}'" for f in FILES]
+)
+OP8_SQL = rf"""
 WITH u AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),
 c AS (SELECT page_id, regexp_extract(rest, '^[^?#]*') AS rest FROM u),
 p AS (SELECT page_id, translate(regexp_extract(rest, '^[^/]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
@@ -125,6 +144,6 @@ m AS (SELECT page_id, host, path, arg_max(h || t, length(h || t)) AS rule, arg_m
       FROM (SELECT row_number() OVER () AS n, * FROM p) LEFT JOIN r ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, t)
       GROUP BY n, page_id, host, path)
 SELECT page_id, host, path, rule,
-       coalesce(verdict, CASE WHEN host LIKE '%spam%' OR host LIKE '%pills%' OR host LIKE '%casino%' OR host LIKE '%.click' OR host = 'click' THEN 'block' ELSE 'allow' END) AS verdict
+       coalesce(verdict, CASE WHEN {_BAD} THEN 'block' ELSE 'allow' END) AS verdict
 FROM m
 """

@@ -239,6 +239,47 @@ def test_quality(spark):
     assert [r["__score"] for r in quality.scored(docs(spark, ODD[:2]), nothing, ["doc_id"]).collect()] == [0.5, 0.5]
 
 
+def test_quality_against_brute_force(spark, texts):
+    """Scores of whole texts (empty, repeated and very long ones too) against cosines and votes in plain numbers, one document at a time."""
+    rows = [*((i, t, "en", "a") for i, t in texts.items()), (5000, None, "en", "a"), (5001, "", "en", "a"), (5002, "very long " * 60_000, "en", "a"), (0, texts[0], "en", "a")]
+    df = docs(spark, rows)
+    space = quality.fit(df, spark.read.parquet(f"{SF}/labels.parquet"), 64)
+    assert len(space.labels) == 64
+    lut = quality.byte_classes()
+
+    def vector(text):
+        counts = np.zeros(quality.TERMS)
+        codes = [int(lut[b]) for b in text.encode()]
+        for a, b in zip(codes, codes[1:]):
+            counts[a * quality.CODES + b] += 1
+        words = text.split()
+        for k in range(quality.REPEATS):
+            counts[quality.CODES**2 + k] = quality.PAIRS_A_WORD * sum(a == b for a, b in zip(words, words[k + 1 :]))
+        w = np.sqrt(counts / counts.sum()) * space.idf
+        v = (w / np.sqrt((w * w).sum())) @ space.basis.astype(float)
+        return v / np.sqrt((v * v).sum())
+
+    def vote(text):
+        if not text:
+            return space.share
+        v = vector(text)
+        cos = sorted(((float(v @ u.astype(float)), int(y)) for u, y in zip(space.vectors, space.labels)), reverse=True)[: quality.NEAREST]
+        w = [np.exp(quality.SHARP * (c - cos[0][0])) * max(c, 1e-6) * (space.share / space.labels.mean() if y else (1 - space.share) / (1 - space.labels.mean())) for c, y in cos]
+        return sum(a for a, (_, y) in zip(w, cos) if y) / sum(w)
+
+    got = quality.scored(df, space, ["doc_id"]).collect()
+    assert len(got) == len(rows)
+    want = {i: vote(t) for i, t, *_ in rows}
+    off = [abs(r["__score"] - want[r["doc_id"]]) for r in got]
+    # the last of the nearest may differ where two cosines agree to single precision
+    assert np.mean(np.array(off) < 1e-3) > 0.97 and max(off) < 0.1
+    marks = spark.read.parquet(f"{SF}/labels.parquet")
+    held = {r["doc_id"]: r["quality"] for r in marks.where(quality.held_out()).collect()}
+    full = quality.fit(df, marks)
+    right = [(r["__score"] >= quality.THRESHOLD) == (held[r["doc_id"]] == 1) for r in quality.scored(df, full, ["doc_id"]).collect() if r["doc_id"] in held]
+    assert len(right) > 10 and np.mean(right) >= 0.9
+
+
 def test_mixing(spark):
     rows = [(i, " ".join(["w"] * (i % 7)), "en", None if i % 11 == 0 else f"s{i % 4}") for i in range(300)] + ODD[:4]
     got = mixing.mix(docs(spark, rows)).collect()
@@ -281,7 +322,26 @@ def test_embeddings(spark):
     n = Counter(i for p in pairs for i in p)
     comp = components(pairs, [r[0] for r in rows])
     assert got == {i: (n[i], comp[i], comp[i] == i) for i in comp}
-    assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
+    assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0 and embedding_dedup.measured(df.limit(0)) == {"partners": 0, "found": 0}
+    twice = df.unionByName(df.where("vec_id < 3")).unionByName(df.where("vec_id = 4").withColumn("vec_id", F.lit(None).cast("long"))).withColumn("embedding", F.col("embedding").cast("array<double>"))
+    again = embedding_dedup.near_duplicates(twice).collect()
+    assert len(again) == df.count() + 4 and {r["vec_id"]: r["n_links"] for r in again if r["vec_id"] in (0, 1, 2, 4, 5)} == {i: n[i] + (1 if i in (0, 1, 2, 4) else 0) + (1 if comp[i] in (0, 1, 2, 4) and comp[i] != i else 0) for i in (0, 1, 2, 4, 5)}
+
+
+def test_embedding_recall(spark, monkeypatch):
+    """Recall against brute force, for the measured radius on queries it was not fitted on, and for the radius of a sample that found nobody."""
+    rng = np.random.default_rng(8)
+    x = rng.standard_normal((3000, 32)).astype(np.float32)
+    x[2500:] = x[:500] + 0.1 * rng.standard_normal((500, 32)).astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    y = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    want = int((np.triu(y @ y.T, 1) >= 0.98).sum())
+    told = embedding_dedup.measured(df)
+    assert want > 300 and told["partners"] > 50 and told["found"] >= 0.99 * told["partners"]
+    for asked in (384, 0):
+        monkeypatch.setattr(embedding_dedup, "ASKED", asked)
+        found = sum(r["n_links"] for r in embedding_dedup.near_duplicates(df).collect()) / 2
+        assert 0.99 * want <= found <= want
 
 
 def test_sharding(spark):
@@ -308,7 +368,7 @@ def test_sharding(spark):
 
 
 def test_urls(spark):
-    urls = ["http://A.Example.ORG/es/x?q", "https://example.org/en/17", "http://org", "http://org/", "http://x.com/fr/", "http://com/de/#a", "http://badexample.org/es/", "ftp://spam-site.net/a", "nothing", None, "", "http://q.net/.example.org/es/", "http://é.com/de/ü", "x://y?u://z/", "http://x.click", "http://x.com/fr/" + "a" * 5000]
+    urls = ["http://A.Example.ORG/es/x?q", "https://example.org/en/17", "http://org", "http://org/", "http://x.com/fr/", "http://com/de/#a", "http://badexample.org/es/", "ftp://spam-site.net/a", "nothing", None, "", "http://q.net/.example.org/es/", "http://é.com/de/ü", "x://y?u://z/", "http://x.click", "http://free-bets.net/a", "http://alphabets.net/a", "http://adult-x.net", "http://a.ads.net/x/", "http://loads.net/x", "http://q.net/cgi-bin/a", "http://q.net/a/setup.exe", "http://q.exe", "http://q.net/x", "http://q.net/x", "http://x.com/fr/" + "a" * 5000]
     df = spark.createDataFrame([(i, u, "<p>", "x") for i, u in enumerate(urls)], "page_id long, url string, html string, host string")
     got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filter.judge(df).collect()}
 
@@ -317,7 +377,9 @@ def test_urls(spark):
         fits = [(len(h + p), h + p, v) for v, h, p in url_filter.RULES if (host == h or host.endswith("." + h)) and path.startswith(p)]
         if fits:
             return host, path, max(fits)[1], max(fits)[2]
-        own = any(x in host for x in ("spam", "pills", "casino")) or host.endswith(".click") or host == "click"
+        parts = re.split(r"[.-]", host)
+        own = any(w in host for w in url_filter.HOST_WORDS) or any(re.search(rf"(^|[.-]){w}[.-]", host) for w in url_filter.LABEL_WORDS) or parts[-1] in url_filter.DOMAINS and f".{host}".endswith("." + parts[-1])
+        own = own or path.startswith(url_filter.PATHS) or path.endswith(url_filter.FILES)
         return host, path, None, "block" if own else "allow"
 
     assert got == {i: brute(u) for i, u in enumerate(urls)}
