@@ -308,6 +308,24 @@ def test_water_level(spark):
     assert got["=a"] == 20 and got["=b"] == pytest.approx(2995 * 2 / 3) and got["=c"] == pytest.approx(2995 / 3)
 
 
+def test_water_level_against_resharing(spark):
+    """Targets against the rule in so many words: share by weight, cut what is above its cap, reshare the excess until none is."""
+    rng = np.random.default_rng(11)
+    for _ in range(6):
+        n = int(rng.integers(1, 14))
+        size = {f"s{i:02d}": int(x) for i, x in enumerate(rng.integers(0, 2000, n) ** rng.integers(1, 3, n))}
+        weight = {s: mixing.WEIGHTS[i % 3] for i, s in enumerate(sorted(size))}
+        got = {r["src"][1:]: r["target"] for r in mixing.targets(spark.createDataFrame([("=" + s, s, x) for s, x in size.items()], "src string, source string, size long")).collect()}
+        left, open_, want = 1.5 * sum(size.values()), set(size), {}
+        while open_:
+            part = {s: left * weight[s] / sum(weight[o] for o in open_) for s in open_}
+            over = {s for s in open_ if part[s] > 2 * size[s]}
+            want |= {s: 2.0 * size[s] for s in over} if over else part
+            left -= sum(2 * size[s] for s in over)
+            open_ = open_ - over if over else set()
+        assert got == {s: pytest.approx(x, abs=1e-6) for s, x in want.items()}
+
+
 def test_embeddings(spark):
     rng = np.random.default_rng(4)
     x = rng.standard_normal((120, 16))
