@@ -8,12 +8,16 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 
+EDGES = 20_000
+
+
 def connected(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     """edges (a, b) of longs -> node, comp (least node of its component) for every node of an edge.
 
     Each round hangs every larger neighbour of a node, then every node's smaller neighbours, on the least one seen. A node's
     least neighbour is pre-aggregated before the shuffle, and its neighbours meet it in a join that Spark can split, so a
-    node with a third of all edges does not end in one task. Rounds grow with the logarithm of the longest path.
+    node with a third of all edges does not end in one task. Rounds grow with the logarithm of the longest path. Few edges
+    are written by few tasks (EDGES each).
     """
     now = scratch.cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), f"{name}0")
     seen, step = None, 0
@@ -28,5 +32,5 @@ def connected(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
         step += 1
-        now = scratch.cut(small.distinct(), f"{name}{step}")
+        now = scratch.cut(small.distinct().coalesce(-(-state["n"] // EDGES)), f"{name}{step}")
         scratch.drop(f"{name}{step - 1}")

@@ -10,14 +10,15 @@
    the shingle is lost to the overlap: what is left from there on is a member's cap in the group. A member that no other member
    can reach under the caps leaves the group. No cap says anything of shingles outside the prefixes, so no link is lost. Groups of
    the same members are one group. Shingles that the counters show to be far above the average are counted first, and the rows of
-   large groups are salted.
+   large groups are salted. A sketch of each set, the parity of its shingles in BITS cells, differs from another's in no more cells
+   than the sets have shingles apart, so members that share a passage and little else leave the group too.
 4. Every group is joined by prefix trees: its whole sets are stored, and each traverses what is stored, sharing the overlap of common
    prefixes and leaving a subtree when overlap plus remaining lengths cannot reach the threshold or all of it is in the
    set's own component. What a traversal reaches is a link; a task gives one link for each two components it joins, never the pairs of
    a group. A group of more than BLOCK rows is dealt out as pairs of blocks of at most BLOCK rows.
 5. Before that, groups of more than SMALL members are thinned: in rounds, all members meet one pivot only, so a group of m near
-   copies costs m comparisons and not m copies of sets for each shingle. A bound on the two prefixes drops pairs that cannot link; the others are
-   verified on whole sets. Links give components; the trees skip members of a group's largest component among themselves.
+   copies costs m comparisons and not m copies of sets for each shingle. Caps and sketches drop pairs that cannot link; the others are
+   verified on whole sets. Links give components; members that can reach no other component then leave their groups.
 
 Sets are read from the texts again where they are needed (a Bloom filter of fixed size picks the rows), as that costs
 less than to shuffle them all.
@@ -60,6 +61,8 @@ ROUNDS = 2
 SMALL = 4
 #: Rows of a group up to which caps are compared; a larger group keeps all its rows.
 GROUP = 4096
+#: Cells of a sketch.
+BITS = 1024
 #: A counter of so many times the average may hide a large group.
 OFTEN = 16
 
@@ -134,6 +137,11 @@ def fingerprint(toks: np.ndarray) -> bytes | None:
     return hashlib.md5(toks.tobytes(), usedforsecurity=False).digest() if len(toks) else None
 
 
+def sketch(toks: np.ndarray) -> np.ndarray:
+    """Parities of the shingles that fall in each cell, 64 to a number."""
+    return np.packbits(np.bincount(toks & (BITS - 1), minlength=BITS).astype(np.uint8) & 1).view(np.int64)
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """doc_id (as long), text, key: the hash of both."""
     doc_id = F.col("doc_id").cast("long")
@@ -141,20 +149,21 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 
 def nodes(docs: DataFrame, classes, width: int, percent: int) -> DataFrame:
-    """doc_id, key, n, fp, prefix of every row."""
+    """doc_id, key, n, fp, prefix, sketch of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.frombuffer(classes.value, np.uint8)
         for batch in batches:
-            n, fp, prefix = [], [], []
+            n, fp, prefix, sketches = [], [], [], []
             for t in batch.column("text"):
                 x = tokens(t.as_py(), width, table)
                 n.append(len(x))
                 fp.append(fingerprint(x))
                 prefix.append(x[: prefix_size(len(x), percent)] if len(x) else None)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.binary()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "key", "n", "fp", "prefix"])
+                sketches.append(sketch(x) if len(x) else None)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.binary()), pa.array(prefix, pa.list_(pa.int64())), pa.array(sketches, pa.list_(pa.int64()))], names=["doc_id", "key", "n", "fp", "prefix", "sketch"])
 
-    return docs.mapInArrow(run, "doc_id long, key long, n long, fp binary, prefix array<long>")
+    return docs.mapInArrow(run, "doc_id long, key long, n long, fp binary, prefix array<long>, sketch array<long>")
 
 
 def bloom(keys: DataFrame) -> bytes:
@@ -202,41 +211,39 @@ def enough(o: int, n: int, m: int, percent: int) -> bool:
     return (100 + percent) * o >= percent * (n + m)
 
 
-def bounded(pairs: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
-    """pairs (a, b) whose prefixes leave room for enough overlap."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for pa_, pb, n, m in zip(batch.column("pa"), batch.column("pb"), batch.column("na").to_pylist(), batch.column("nb").to_pylist(), strict=True):
-                x, y = pa_.values.to_numpy(), pb.values.to_numpy()
-                last = min(x[-1], y[-1])  # up to here both prefixes say all
-                i, j = int(np.searchsorted(x, last, "right")), int(np.searchsorted(y, last, "right"))
-                o = len(np.intersect1d(x[:i], y[:j], assume_unique=True))
-                keep.append(enough(o + min(n - i, m - j), n, m, percent))
-            mask = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
-
-    left = heads.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("prefix").alias("pa"))
-    right = heads.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("prefix").alias("pb"))
-    return pairs.join(right, "b").join(left, "a").mapInArrow(run, "a long, b long")
-
-
 def reachable(cap: Column, n: Column, other_cap: Column, other_n: Column, percent: int) -> Column:
     return (F.least(cap, other_cap) * (100 + percent) >= (n + other_n) * percent) & fits(n, other_n, percent)
 
 
+def alike(sketch: Column, n: Column, other: Column, other_n: Column, percent: int) -> Column:
+    apart = F.aggregate(F.zip_with(sketch, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda a, b: a + b)
+    return apart * (100 + percent) <= (n + other_n) * (100 - percent)
+
+
 def alive(rows: DataFrame, percent: int) -> DataFrame:
-    """rows (token, salt, id, n, cap, size) that another row of the token can reach under the caps; of a token with more than GROUP rows (size) all."""
+    """rows (token, salt, id, n, cap, size) that another row of the token can reach under the caps, and k, how many those are; of a token with more than GROUP rows (size) all.
+
+    Where there is a sketch it must be near enough, where there is a comp it must differ.
+    """
+    more = [c for c in ("sketch", "comp") if c in rows.columns]
+    names = ["token", "id", "n", "cap", *more]
 
-    def mark(token: np.ndarray, n: np.ndarray, cap: np.ndarray) -> np.ndarray:
+    def mark(table: pa.Table) -> np.ndarray:
+        token, n, cap = (table.column(c).to_numpy() for c in ("token", "n", "cap"))
+        sketches = table.column("sketch").combine_chunks().flatten().to_numpy().reshape(len(token), -1) if "sketch" in more else None
+        comp = table.column("comp").to_numpy() if "comp" in more else None
         out, at, d = np.zeros(len(token), bool), np.arange(len(token)), 1
         while len(at := at[at + d < len(token)]):  # rows with one d places on in their group
             at = at[token[at] == token[at + d]]
-            to = at + d
-            ok = (np.minimum(cap[at], cap[to]) * (100 + percent) >= (n[at] + n[to]) * percent) & (n[at] * 100 >= n[to] * percent)
-            out[at[ok]] = out[to[ok]] = True
-            at = at[n[at] * 100 >= n[to] * percent]  # larger ones further on are out of reach
+            at = at[n[at] * 100 >= n[at + d] * percent]  # larger ones further on are out of reach
+            ok = at[~(out[at] & out[at + d])]
+            ok = ok[np.minimum(cap[ok], cap[ok + d]) * (100 + percent) >= (n[ok] + n[ok + d]) * percent]
+            if comp is not None:
+                ok = ok[comp[ok] != comp[ok + d]]
+            if sketches is not None and len(ok):
+                apart = np.bitwise_count(sketches[ok].view(np.uint64) ^ sketches[ok + d].view(np.uint64)).sum(axis=1, dtype=np.int64)
+                ok = ok[apart * (100 + percent) <= (n[ok] + n[ok + d]) * (100 - percent)]
+            out[ok] = out[ok + d] = True
             d += 1
         return out
 
@@ -244,7 +251,8 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
         held: pa.Table | None = None
         for batch in batches:
             large = pa.array(batch.column("size").to_numpy() > GROUP)
-            yield kept(batch.filter(large))
+            whole = batch.filter(large)
+            yield from kept(pa.Table.from_batches([whole]), whole.column("size"))
             table = pa.Table.from_batches([batch.filter(pc.invert(large))])
             if held is not None:
                 table = pa.concat_tables([held, table]).combine_chunks()
@@ -259,13 +267,26 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
 
     def emit(table: pa.Table) -> Iterator[pa.RecordBatch]:
         if table.num_rows:
-            keep = mark(*(table.column(c).to_numpy() for c in ("token", "n", "cap")))
-            yield from map(kept, table.filter(pa.array(keep)).combine_chunks().to_batches())
+            table = table.filter(pa.array(mark(table)))
+            token = table.column("token").to_numpy()  # sorted
+            yield from kept(table, pa.array(np.searchsorted(token, token, "right") - np.searchsorted(token, token, "left"), pa.int64()))
+
+    def kept(table: pa.Table, k: pa.Array) -> Iterator[pa.RecordBatch]:
+        yield from table.select(names).append_column("k", k).combine_chunks().to_batches()
 
-    def kept(batch: pa.RecordBatch) -> pa.RecordBatch:
-        return batch.select(["token", "id", "n", "cap"])
+    shape = ", ".join(f"{n} {t}" for n, t in {"token": "long", "id": "long", "n": "long", "cap": "long", "sketch": "array<long>", "comp": "long"}.items() if n in names)
+    return rows.repartition("token", "salt").sortWithinPartitions("token", "salt", "n").mapInArrow(run, f"{shape}, k long")
 
-    return rows.repartition("token", "salt").sortWithinPartitions("token", "salt", "n").mapInArrow(run, "token long, id long, n long, cap long")
+
+def salted(k: str) -> Column:
+    """Deals rows of large groups out; they are not compared with their neighbours."""
+    return F.when(F.col(k) > GROUP, F.pmod(F.xxhash64("id"), F.ceil(F.col(k) / GROUP))).otherwise(0).cast("int")
+
+
+def once(rows: DataFrame) -> DataFrame:
+    """Groups of the same members once, under their first shingle: token, id, n, cap and what is there besides, k (members)."""
+    sums = rows.groupBy("token").agg(F.count("*").alias("k"), F.expr("bit_xor(xxhash64(id))").alias("x"), F.expr("bit_xor(xxhash64(id, 1))").alias("y")).where("k > 1")
+    return rows.drop("k").join(sums.groupBy("k", "x", "y").agg(F.min("token").alias("token")).select("token", "k"), "token")
 
 
 def met(members: DataFrame, hot: int, percent: int) -> DataFrame:
@@ -273,8 +294,7 @@ def met(members: DataFrame, hot: int, percent: int) -> DataFrame:
     line = F.lit(min(hot << 56, (1 << 63) - 1))
     often = members.where(F.col("token") >= line)
     sizes = often.groupBy("token").agg(F.count("*").alias("known")).where("known > 1")
-    salt = F.when(F.col("known") > GROUP, F.pmod(F.xxhash64("id"), F.ceil(F.col("known") / GROUP))).otherwise(0).cast("int")
-    rows = members.where(F.col("token") < line).withColumn("known", F.lit(None).cast("long")).withColumn("salt", F.lit(0)).unionByName(often.join(sizes, "token").withColumn("salt", salt))
+    rows = members.where(F.col("token") < line).withColumn("known", F.lit(None).cast("long")).withColumn("salt", F.lit(0)).unionByName(often.join(sizes, "token").withColumn("salt", salted("known")))
     size = F.coalesce("known", F.count("*").over(Window.partitionBy("token", "salt")))
     return alive(rows.withColumn("size", size).where("size > 1").select("token", "salt", "id", "n", "cap", "size"), percent)
 
@@ -438,16 +458,17 @@ def _held(groups: DataFrame, comps: DataFrame | None) -> DataFrame:
     return groups.join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
 
 
-def thinned(groups: DataFrame, heads: DataFrame, sets: DataFrame, s: Scratch, percent: int) -> DataFrame | None:
+def thinned(groups: DataFrame, sets: DataFrame, s: Scratch, percent: int) -> DataFrame | None:
     """node, comp after the rounds of pivots; None if no group needs them."""
     large, comps = groups.where(F.col("k") > SMALL), None
     for r in range(ROUNDS if large.limit(1).count() else 0):
         held = _held(large, comps)
         # a pivot of the round for each group that holds several components
-        pivots = held.groupBy("token").agg(F.min(F.struct(F.xxhash64("id", F.lit(r)).alias("h"), "id", "n", "cap", "comp")).alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "p")
-        stars = held.join(pivots, "token").where((F.col("comp") != F.col("p.comp")) & reachable(F.col("cap"), F.col("n"), F.col("p.cap"), F.col("p.n"), percent))
+        pivots = held.groupBy("token").agg(F.min(F.struct(F.xxhash64("id", F.lit(r)).alias("h"), "id", "n", "cap", "sketch", "comp")).alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "p")
+        near = reachable(F.col("cap"), F.col("n"), F.col("p.cap"), F.col("p.n"), percent) & alike(F.col("sketch"), F.col("n"), F.col("p.sketch"), F.col("p.n"), percent)
+        stars = held.join(pivots, "token").where((F.col("comp") != F.col("p.comp")) & near)
         stars = stars.select(F.greatest("id", "p.id").alias("a"), F.least("id", "p.id").alias("b")).distinct()
-        found = s.cut(verified(bounded(stars, heads, percent), sets, percent), f"links{r}")
+        found = s.cut(verified(stars, sets, percent), f"links{r}")
         links = found if comps is None else comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(found)
         comps = s.cut(connected(links, s, f"star{r}_"), f"comps{r}")
         s.sweep()
@@ -464,9 +485,9 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
     classes = spark.sparkContext.broadcast(table)
     rows = s.cut(nodes(docs, classes, width, percent), "nodes")
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")
-    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(order.alias("o"), "n", "prefix")).alias("x"))
+    first = rows.where("n > 0").groupBy("fp").agg(F.min(F.struct(order.alias("o"), "n", "prefix", "sketch")).alias("x"))
     # numbers that differ between classes; they hold once written
-    reps = s.cut(first.select("fp", F.monotonically_increasing_id().alias("id"), "x.o.doc_id", "x.o.key", "x.n", "x.prefix"), "reps")
+    reps = s.cut(first.select("fp", F.monotonically_increasing_id().alias("id"), "x.o.doc_id", "x.o.key", "x.n", "x.prefix", "x.sketch"), "reps")
     rows = s.cut(rows.select("doc_id", "key", "n", "fp"), "rows")
     s.drop("nodes")
     s.sweep()
@@ -474,21 +495,22 @@ def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
     members = reps.select(F.posexplode("prefix").alias("pos", "token"), "id", "n").select("token", "id", "n", (F.col("n") - F.col("pos")).alias("cap"))
     live = s.cut(met(members, hot, percent), "live")
     s.sweep()
-    # groups of the same members are joined once, under their first shingle
-    alike = live.groupBy("token").agg(F.count("*").alias("k"), F.expr("bit_xor(xxhash64(id))").alias("x"), F.expr("bit_xor(xxhash64(id, 1))").alias("y"))
-    once = alike.where("k > 1").groupBy("k", "x", "y").agg(F.min("token").alias("token")).select("token", "k")
-    groups = s.cut(live.join(once, "token"), "groups")
-    heads = s.cut(reps.join(groups.select("id").distinct(), "id", "left_semi"), "heads")
+    drawn = once(live).join(reps.select("id", "sketch"), "id")
+    groups = s.cut(once(alive(drawn.withColumn("salt", salted("k")).withColumnRenamed("k", "size"), percent)), "groups")
+    s.drop("live")
+    s.sweep()
+    heads = s.cut(reps.select("id", "doc_id", "key", "fp").join(groups.select("id").distinct(), "id", "left_semi"), "heads")
     sets = s.cut(sets_of(docs, heads, classes, width), "sets")
     s.sweep()
-    comps = thinned(groups, heads, sets, s, percent)
-    late = s.cut(across(dealt(_held(groups, comps)).join(sets, "id"), percent), "late")
+    comps = thinned(groups, sets, s, percent)
+    rest = alive(_held(groups, comps).withColumn("salt", salted("k")).withColumnRenamed("k", "size"), percent).drop("k", "sketch", "cap")
+    late = s.cut(across(dealt(s.cut(rest, "rest")).join(sets, "id"), percent), "late")
     s.sweep()
     links = late if comps is None else late.unionByName(comps.select(F.col("node").alias("a"), F.col("comp").alias("b")))
     closed = connected(links, s, "all").withColumnRenamed("node", "id")
     least = closed.join(heads.select("id", "doc_id", "key"), "id").groupBy("comp").agg(F.min(order).alias("o"))
     closed = s.cut(closed.join(least, "comp").select("id", F.col("o.doc_id").alias("__doc"), F.col("o.key").alias("__key")), "closed")
-    s.drop("live", "groups", "heads", "sets", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
+    s.drop("groups", "heads", "sets", "rest", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
     s.sweep()
 
     named = reps.select("fp", "id", F.col("doc_id").alias("class_id"), F.col("key").alias("class_key")).join(closed, "id", "left")

@@ -162,9 +162,10 @@ def candidate(bits: Column, query: Query, words: list[str]) -> Column:
 
 def posting_lists(docs: DataFrame, rules=RULES) -> DataFrame:
     """The index: gram (number of the trigram in the vocabulary), key (hash of the text), by gram within a block of documents."""
-    low = F.lower(F.coalesce(F.col("text"), F.lit("")))
-    held = F.array(*[F.when(F.contains(low, F.lit(g)), F.lit(i)) for i, g in enumerate(vocabulary(rules))])
-    return docs.select(F.explode(F.array_compact(held)).alias("gram"), row_key("text").alias("key")).sortWithinPartitions("gram")
+    held = F.array(*[F.when(F.contains("low", F.lit(g)), F.lit(i)) for i, g in enumerate(vocabulary(rules))])
+    rows = docs.select(F.lower(F.coalesce(F.col("text"), F.lit(""))).alias("low"), row_key("text").alias("key"))
+    # a projection of its own, which the generator then reads: every text is lowered and hashed once
+    return rows.select("key", held.alias("held")).select("key", F.explode(F.array_compact("held")).alias("gram")).sortWithinPartitions("gram")
 
 
 def search(lists: DataFrame, rules=RULES) -> DataFrame:

@@ -149,6 +149,23 @@ def test_alive_keeps_all_of_large_groups(spark):
         assert got == {i for _, _, i, _, cap, size in rows if size > 4096 or cap == 1000}
 
 
+def test_alive_by_sketch_and_component(spark):
+    """No pair that links loses its rows, in no order of groups; pairs of one component and pairs of unlike texts do. k counts what is left."""
+    rng = np.random.default_rng(9)
+    own, rows = [], []
+    for token in range(12):
+        base = rng.choice(1 << 40, 300, replace=False)
+        for m in range(int(rng.integers(2, 30))):
+            toks = np.unique(np.concatenate([base[rng.random(300) > rng.random() * 0.2], rng.choice(1 << 40, int(rng.integers(0, 40)))] if m % 3 else [base[:20], rng.choice(1 << 40, 280)]))
+            own.append(set(toks.tolist()))
+            rows.append((token, 0, len(rows), len(toks), len(toks), 30, ngram_join.sketch(toks.astype(np.int64)).tolist(), len(rows) if m % 4 else 10_000 + token))
+    df = spark.createDataFrame(rows, "token long, salt int, id long, n long, cap long, size long, sketch array<long>, comp long")
+    got = {r["id"]: r["k"] for r in ngram_join.alive(df, 85).collect()}
+    linked = {i for a in rows for b in rows if a[0] == b[0] and a[7] != b[7] and 100 * len(own[a[2]] & own[b[2]]) >= 85 * len(own[a[2]] | own[b[2]]) for i in (a[2], b[2])}
+    assert linked <= set(got) and len(got) < 0.75 * len(rows) and linked
+    assert got == {i: sum(rows[j][0] == rows[i][0] for j in got) for i in got}
+
+
 def test_trie_finds_every_link_once():
     rng = np.random.default_rng(1)
     for _ in range(60):
