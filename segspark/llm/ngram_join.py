@@ -10,8 +10,9 @@
    the shingle is lost to the overlap: what is left from there on is a member's cap in the group. A member that no other member
    can reach under the caps leaves the group. No cap says anything of shingles outside the prefixes, so no link is lost. Groups of
    the same members are one group. Shingles that the counters show to be far above the average are counted first, and the rows of
-   large groups are salted. A sketch of each set, the parity of its shingles in BITS cells, differs from another's in no more cells
-   than the sets have shingles apart, so members that share a passage and little else leave the group too.
+   large groups are salted. A sketch of each set, the parity of its shingles in BITS cells or, for large sets, as many as half its
+   shingles, differs from another's in no more cells than the sets have shingles apart, so members that share a passage and little else leave
+   the group too.
 4. Every group is joined by prefix trees: its whole sets are stored, and each traverses what is stored, sharing the overlap of common
    prefixes and leaving a subtree when overlap plus remaining lengths cannot reach the threshold or all of it is in the
    set's own component. What a traversal reaches is a link; a task gives one link for each two components it joins, never the pairs of
@@ -61,7 +62,7 @@ ROUNDS = 2
 SMALL = 4
 #: Rows of a group up to which caps are compared; a larger group keeps all its rows.
 GROUP = 4096
-#: Cells of a sketch.
+#: Cells of a sketch, at least; a power of two.
 BITS = 1024
 #: A counter of so many times the average may hide a large group.
 OFTEN = 16
@@ -138,8 +139,14 @@ def fingerprint(toks: np.ndarray) -> bytes | None:
 
 
 def sketch(toks: np.ndarray) -> np.ndarray:
-    """Parities of the shingles that fall in each cell, 64 to a number."""
-    return np.packbits(np.bincount(toks & (BITS - 1), minlength=BITS).astype(np.uint8) & 1).view(np.int64)
+    """Parities of the shingles that fall in each cell, 64 to a number; cells grow with the set in powers of two."""
+    bits = max(BITS, 1 << (len(toks) // 2).bit_length())
+    return np.packbits(np.bincount(toks & (bits - 1), minlength=bits).astype(np.uint8) & 1).view(np.int64)
+
+
+def folded(cells: np.ndarray, words: int) -> np.ndarray:
+    """The sketch that fewer cells would have given."""
+    return np.bitwise_xor.reduce(cells.reshape(-1, words), axis=0) if len(cells) > words else cells
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -216,8 +223,9 @@ def reachable(cap: Column, n: Column, other_cap: Column, other_n: Column, percen
 
 
 def alike(sketch: Column, n: Column, other: Column, other_n: Column, percent: int) -> Column:
+    """Whether two sketches leave room for a link; those of unequal length are not compared here."""
     apart = F.aggregate(F.zip_with(sketch, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda a, b: a + b)
-    return apart * (100 + percent) <= (n + other_n) * (100 - percent)
+    return F.when(F.size(sketch) == F.size(other), apart * (100 + percent) <= (n + other_n) * (100 - percent)).otherwise(True)
 
 
 def alive(rows: DataFrame, percent: int) -> DataFrame:
@@ -230,7 +238,10 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
 
     def mark(table: pa.Table) -> np.ndarray:
         token, n, cap = (table.column(c).to_numpy() for c in ("token", "n", "cap"))
-        sketches = table.column("sketch").combine_chunks().flatten().to_numpy().reshape(len(token), -1) if "sketch" in more else None
+        if "sketch" in more:
+            own = [x.values.to_numpy() for x in table.column("sketch")]
+            words = BITS // 64
+            sketches, wide = np.array([folded(x, words) for x in own]), np.array([len(x) > words for x in own])
         comp = table.column("comp").to_numpy() if "comp" in more else None
         out, at, d = np.zeros(len(token), bool), np.arange(len(token)), 1
         while len(at := at[at + d < len(token)]):  # rows with one d places on in their group
@@ -240,8 +251,12 @@ def alive(rows: DataFrame, percent: int) -> DataFrame:
             ok = ok[np.minimum(cap[ok], cap[ok + d]) * (100 + percent) >= (n[ok] + n[ok + d]) * percent]
             if comp is not None:
                 ok = ok[comp[ok] != comp[ok + d]]
-            if sketches is not None and len(ok):
-                apart = np.bitwise_count(sketches[ok].view(np.uint64) ^ sketches[ok + d].view(np.uint64)).sum(axis=1, dtype=np.int64)
+            if "sketch" in more and len(ok):
+                apart = np.bitwise_count((sketches[ok] ^ sketches[ok + d]).view(np.uint64)).sum(axis=1, dtype=np.int64)
+                for i in np.flatnonzero(wide[ok] & wide[ok + d]):
+                    x, y = own[ok[i]], own[ok[i] + d]
+                    words = min(len(x), len(y))
+                    apart[i] = np.bitwise_count((folded(x, words) ^ folded(y, words)).view(np.uint64)).sum(dtype=np.int64)
                 ok = ok[apart * (100 + percent) <= (n[ok] + n[ok + d]) * (100 - percent)]
             out[ok] = out[ok + d] = True
             d += 1

@@ -154,9 +154,10 @@ def test_alive_by_sketch_and_component(spark):
     rng = np.random.default_rng(9)
     own, rows = [], []
     for token in range(12):
-        base = rng.choice(1 << 40, 300, replace=False)
+        size = 300 if token % 3 else 4200
+        base = rng.integers(0, 1 << 40, size)
         for m in range(int(rng.integers(2, 30))):
-            toks = np.unique(np.concatenate([base[rng.random(300) > rng.random() * 0.2], rng.choice(1 << 40, int(rng.integers(0, 40)))] if m % 3 else [base[:20], rng.choice(1 << 40, 280)]))
+            toks = np.unique(np.concatenate([base[rng.random(size) > rng.random() * 0.2], rng.integers(0, 1 << 40, int(rng.integers(0, 40)))] if m % 3 else [base[:20], rng.integers(0, 1 << 40, size - 20)]))
             own.append(set(toks.tolist()))
             rows.append((token, 0, len(rows), len(toks), len(toks), 30, ngram_join.sketch(toks.astype(np.int64)).tolist(), len(rows) if m % 4 else 10_000 + token))
     df = spark.createDataFrame(rows, "token long, salt int, id long, n long, cap long, size long, sketch array<long>, comp long")
