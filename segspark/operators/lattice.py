@@ -60,14 +60,15 @@ def collect_edges(sents: DataFrame, edges: DataFrame, ids: tuple[str, ...] = ("l
 
 
 def ambiguity(lat: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:
-    """ids, n_edges, n_paths, fewest (words), n_fewest (paths tied there): one fold over positions."""
+    """ids, n_edges, n_paths, fewest (words), n_fewest (paths tied there): one fold over positions. Numbers of paths are exact up to 38 digits, null beyond."""
     m = F.size("syl")
-    zero = F.array(F.struct(F.lit(1.0).alias("paths"), F.lit(0).alias("best"), F.lit(1.0).alias("ties")))
+    one, none = F.lit(1).cast("decimal(38,0)"), F.lit(0).cast("decimal(38,0)")
+    zero = F.array(F.struct(one.alias("paths"), F.lit(0).alias("best"), one.alias("ties")))
 
     def step(cells: Column, e: Column) -> Column:
         into = F.filter("edges", lambda x: x["e"] == e)
         best = F.array_min(F.transform(into, lambda x: F.get(cells, x["s"])["best"])) + 1
-        add = lambda f, g: F.aggregate(F.filter(into, f), F.lit(0.0), lambda acc, x: acc + F.get(cells, x["s"])[g])
+        add = lambda f, g: F.aggregate(F.filter(into, f), none, lambda acc, x: (acc + F.get(cells, x["s"])[g]).cast("decimal(38,0)"))
         new = F.struct(add(lambda x: F.lit(True), "paths").alias("paths"), best.alias("best"), add(lambda x: F.get(cells, x["s"])["best"] + 1 == best, "ties").alias("ties"))
         return F.concat(cells, F.array(new))
 

@@ -191,31 +191,47 @@ _CHAIN = T.StructType([T.StructField("n_words", _INT), T.StructField("neg_weight
 OUT = T.StructType([T.StructField("cands", T.ArrayType(_CHAIN)), T.StructField("n_edges", T.LongType()), T.StructField("n_made", T.LongType()), T.StructField("skipped", T.BooleanType())])
 
 
-def beam_arrow(sents: DataFrame, lex: DataFrame, n: int | None = 20, prune_by: str = "weight", oov: str = "syllable", phrase_cut: bool = True, expand: str = "word", max_syl: int | None = None, by: str = "lang", limit: int = 10_000_000) -> DataFrame:
-    """sents with cands, n_edges, n_made, skipped. The lexicon, of at most `limit` entries (checked), is collected once and broadcast.
+#: Bytes of lexicon keys that each Python worker may hold; a set of strings takes about ten times as much.
+LIMIT = 64 << 20
+
+
+def lexicon_bytes(lex: DataFrame) -> int:
+    return lex.agg(F.sum(F.octet_length("key").cast("long"))).first()[0] or 0
+
+
+def search(sents: DataFrame, lex: DataFrame, n: int | None = 20, prune_by: str = "weight", oov: str = "syllable", phrase_cut: bool = True, by: str = "lang", ids: tuple[str, ...] = ("lang", "doc_id", "sent_no"), limit: int = LIMIT) -> DataFrame:
+    """sents with cands: the Arrow execution while the lexicon can be broadcast, else the lattice by a shuffled join and the fold."""
+    if lexicon_bytes(lex) <= limit:
+        return beam_arrow(sents, lex, n, prune_by, oov, phrase_cut, "word", None, by, limit).drop("n_edges", "n_made", "skipped")
+    edges = lattice.lattice_edges(sents, lex, None, oov, phrase_cut, ids, (by,), 0)
+    return beam_fold(lattice.collect_edges(sents, edges, ids), n, prune_by).drop("edges")
+
+
+def beam_arrow(sents: DataFrame, lex: DataFrame, n: int | None = 20, prune_by: str = "weight", oov: str = "syllable", phrase_cut: bool = True, expand: str = "word", max_syl: int | None = None, by: str = "lang", limit: int = LIMIT) -> DataFrame:
+    """sents with cands, n_edges, n_made, skipped. The lexicon, of at most `limit` bytes (weighed), is collected once and broadcast; `search` goes another way beyond it.
 
     Sentences of more than max_syl syllables are skipped (empty cands, skipped true); None: none is.
     """
     check(n, prune_by, "weight", oov, expand)
-    if (size := lex.count()) > limit:
-        raise ValueError(f"{size} entries are too many to broadcast; use lattice_edges, which shuffles, with strategy='fold'")
+    if (size := lexicon_bytes(lex)) > limit:
+        raise ValueError(f"a lexicon of {size} bytes is too large to broadcast; use search()")
     table = lex.select(by, "key").distinct().toArrow().to_pydict()
     entries: dict[str, set[str]] = {}
     for g, k in zip(table[by], table["key"], strict=True):
         entries.setdefault(g, set()).add(k)
-    top = {g: max(k.count(script.TSHEG) + 1 for k in ks) for g, ks in entries.items()}
-    shared = sents.sparkSession.sparkContext.broadcast((entries, top))
+    longest = max((k.count(script.TSHEG) + 1 for ks in entries.values() for k in ks), default=1)  # of all groups, as in the lattice
+    shared = sents.sparkSession.sparkContext.broadcast((entries, longest))
     names, schema = sents.columns, T.StructType([*sents.schema.fields, *OUT.fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        entries, top = shared.value
+        entries, longest = shared.value
         for batch in batches:
             cands, edges, made, skipped = [], [], [], []
             for g, syl, gaps in zip(batch.column(by).to_pylist(), batch.column("syl").to_pylist(), batch.column("gaps").to_pylist(), strict=True):
                 skip = max_syl is not None and len(syl) > max_syl
                 found, into, k = [], [], 0
                 if not skip:
-                    own, longest = entries.get(g, set()), top.get(g, 1)
+                    own = entries.get(g, set())
                     into = edges_of(syl, gaps, own, longest, oov, phrase_cut)
                     found, k = beam(into, n, prune_by) if expand == "word" else beam_by_syllable(syl, gaps, own, longest, n, prune_by, phrase_cut)
                 cands.append([{"n_words": a, "neg_weight": b, "cuts": list(c)} for a, b, c in found])

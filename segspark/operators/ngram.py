@@ -139,35 +139,49 @@ class Model:
     by: tuple[str, ...] = BY
 
 
-def katz_model(sents: DataFrame, k: int = 5, discount: str = "katz", unk: str = "floor", on_bad: str = "one", by=BY) -> Model:
-    bigrams = count_bigrams(sents, by)
-    seen = katz_seen(bigrams, discount_table(count_of_counts(bigrams, by), k, discount, on_bad, by), by)
-    uni = unigram_model(count_unigrams(sents, by), unk, by)
-    return Model(seen, backoff_weights(seen, uni, by), uni, "katz", tuple(by))
+def katz_model(sents: DataFrame, k: int = 5, discount: str = "katz", unk: str = "floor", on_bad: str = "one", by=BY, keep=lambda df, name: df) -> Model:
+    return katz_from_counts(keep(count_bigrams(sents, by), "bigrams"), keep(count_unigrams(sents, by), "unigrams"), k, discount, unk, on_bad, by, keep)
 
 
-def mle_model(sents: DataFrame, by=BY) -> Model:
-    bigrams = count_bigrams(sents, by)
+def katz_from_counts(bigrams: DataFrame, unigrams: DataFrame, k: int = 5, discount: str = "katz", unk: str = "floor", on_bad: str = "one", by=BY, keep=lambda df, name: df) -> Model:
+    """A model of counts made before. keep(df, name) may write what several steps read: the counts feed n_r, histories and seen pairs, these the weights."""
+    seen = keep(katz_seen(bigrams, discount_table(count_of_counts(bigrams, by), k, discount, on_bad, by), by), "bigram")
+    uni = keep(unigram_model(unigrams, unk, by), "unigram")
+    return Model(seen, keep(backoff_weights(seen, uni, by), "history"), uni, "katz", tuple(by))
+
+
+def mle_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:
     seen = mle_bigram(bigrams, by).withColumnRenamed("c", "r")
     hist = history_counts(bigrams, by).withColumn("backoff", F.lit(0.0))
-    return Model(seen, hist, unigram_model(count_unigrams(sents, by), "zero", by), "mle", tuple(by))
+    return Model(seen, hist, unigram_model(unigrams, "zero", by), "mle", tuple(by))
 
 
-def add_one_model(sents: DataFrame, by=BY) -> Model:
+def mle_model(sents: DataFrame, by=BY) -> Model:
+    return mle_from_counts(count_bigrams(sents, by), count_unigrams(sents, by), by)
+
+
+def add_one_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:
     """An unseen pair has 1 / (c(h) + types), an unseen history 1 / types: a constant for each history."""
-    bigrams = count_bigrams(sents, by)
     types = bigrams.groupBy(*by).agg(F.count_distinct("w").alias("types"))
     hist = history_counts(bigrams, by).join(F.broadcast(types), list(by)).select(*by, "h", "c", (1 / (F.col("c") + F.col("types"))).alias("backoff"))
-    uni = count_unigrams(sents, by).join(F.broadcast(types), list(by)).select(*by, "w", "c", F.lit(1.0).alias("p"), F.lit(1.0).alias("p_unk"), (1 / F.col("types")).alias("p_new"))
+    uni = unigrams.join(F.broadcast(types), list(by)).select(*by, "w", "c", F.lit(1.0).alias("p"), F.lit(1.0).alias("p_unk"), (1 / F.col("types")).alias("p_new"))
     return Model(add_one_bigram(bigrams, by).withColumn("r", F.lit(1).cast("long")), hist, uni, "add_one", tuple(by))
 
 
-def unigram_only(sents: DataFrame, unk: str = "floor", by=BY) -> Model:
-    uni = unigram_model(count_unigrams(sents, by), unk, by)
+def add_one_model(sents: DataFrame, by=BY) -> Model:
+    return add_one_from_counts(count_bigrams(sents, by), count_unigrams(sents, by), by)
+
+
+def unigram_from_counts(unigrams: DataFrame, unk: str = "floor", by=BY) -> Model:
+    uni = unigram_model(unigrams, unk, by)
     none = uni.limit(0)
     return Model(none.select(*by, F.col("w").alias("h"), "w", F.col("c").alias("r"), "p"), none.select(*by, F.col("w").alias("h"), "c", F.col("p").alias("backoff")), uni, "unigram", tuple(by))
 
 
+def unigram_only(sents: DataFrame, unk: str = "floor", by=BY) -> Model:
+    return unigram_from_counts(count_unigrams(sents, by), unk, by)
+
+
 def katz_prob(pairs: DataFrame, model: Model) -> DataFrame:
     """pairs (by, h, w, ...) with p. Three equi-joins; the planner broadcasts what it knows to be small and shuffles the rest."""
     by = list(model.by)
@@ -203,6 +217,22 @@ def sentence_logprob(sents: DataFrame, model: Model, ids: tuple[str, ...] = ("la
     return score(rows, model, list(ids))
 
 
+def pair_report(sents: DataFrame, model: Model, token_col: str = "words") -> DataFrame:
+    """by, h, w, k (times), p, seen: every pair of the padded sentences once; what needs no sentence is a sum over these."""
+    by = list(model.by)
+    pairs = grams(sents, 2, by, token_col).groupBy(*by, "h", "w").agg(F.count("*").alias("k"))
+    known = model.bigram.select(*by, "h", "w", F.lit(True).alias("seen"))
+    return katz_prob(pairs, model).join(known, [*by, "h", "w"], "left").withColumn("seen", F.coalesce("seen", F.lit(False)))
+
+
+def check_identity(coc: DataFrame, disc: DataFrame, by=BY) -> DataFrame:
+    """by, mass (sum of r n_r (1 - d_r), the pairs' worth taken from seen ones), n1, whole (no discount is guarded): whole means that mass is n1."""
+    rows = disc.join(coc, [*by, "r"], "left")
+    once = coc.where("r = 1").select(*by, F.col("n").alias("n1"))
+    taken = rows.groupBy(*by).agg(F.sum(F.col("r") * F.coalesce("n", F.lit(0)) * (1 - F.col("d"))).alias("mass"), (~F.bool_or("guarded")).alias("whole"))
+    return taken.join(once, list(by), "left").select(*by, "mass", F.coalesce("n1", F.lit(0)).alias("n1"), "whole")
+
+
 def check_model(model: Model) -> DataFrame:
     """by, h, mass: probability of all words after each history; 1 unless discounting is off or the policy adds mass."""
     by = list(model.by)

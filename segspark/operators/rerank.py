@@ -6,7 +6,7 @@ import math
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -18,9 +18,12 @@ POOLS = ("beam", "min_count", "all")
 
 
 def pooled(cands: DataFrame, pool: str = "beam") -> DataFrame:
-    """cands cut to the pool: all survivors, or those tied at the fewest words. "all" needs cands from a search without a limit."""
+    """cands cut to the pool: all survivors, or those tied at the fewest words. "all": cands must come from a search without a limit; where the search tells
+    how many chains it pruned (n_pruned), a row that lost one is an error."""
     if pool not in POOLS:
         raise ValueError(f"pool must be of {POOLS}")
+    if pool == "all" and "n_pruned" in cands.columns:
+        return cands.withColumn("cands", F.when(F.col("n_pruned") > 0, F.raise_error(F.lit("pool 'all' needs a search with n=None")).cast(cands.schema["cands"].dataType)).otherwise(F.col("cands")))
     if pool != "min_count":
         return cands
     fewest = F.array_min(F.transform("cands", lambda c: c["n_words"]))
@@ -40,8 +43,22 @@ def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = (
         return rows.where("rank = 0").select(*ids, "cuts", "n_words", F.lit(0).cast("long").alias("n_zero"), F.lit(None).cast("double").alias("logp"))
     words = script.words_of(F.col("syl"), F.col("cuts"), "")
     pairs = rows.select(*ids, "rank", F.explode(ngram.pairs_of(words, end_token)).alias("x")).select(*ids, "rank", "x.h", "x.w")
-    scored = ngram.score(pairs, model, [*ids, "rank"])
-    best = rows.drop("syl").join(scored, [*ids, "rank"]).groupBy(*ids).agg(F.max(F.struct((-F.col("n_zero")).alias("z"), F.round("logp", 9).alias("l"), (-F.col("rank")).alias("k"), "cuts", "n_words", "n_zero", "logp")).alias("x"))
+    # the chains of a sentence share most pairs: each is shuffled once, with the ranks that hold it
+    held = pairs.groupBy(*ids, "h", "w").agg(F.collect_list("rank").alias("ranks"))
+    probs = ngram.katz_prob(held.select(*model.by, "h", "w").distinct(), model)
+    each = held.join(probs, [*model.by, "h", "w"]).select(*ids, "ranks", F.when(F.col("p") > 0, F.ln("p")).otherwise(0.0).alias("l"), (F.col("p") <= 0).cast("long").alias("z"))
+    each = each.groupBy(*ids).agg(F.array_sort(F.collect_list(F.struct("l", "z", "ranks"))).alias("pairs"))
+
+    def scored(c: Column, rank: Column) -> Column:
+        def add(acc: Column, x: Column) -> Column:
+            k = F.size(F.filter(x["ranks"], lambda r: r == rank))
+            return F.struct((acc["z"] + k * x["z"]).alias("z"), (acc["l"] + k * x["l"]).alias("l"))
+
+        total = F.aggregate("pairs", F.struct(F.lit(0).cast("long").alias("z"), F.lit(0.0).alias("l")), add)
+        return script.let(total, lambda t: F.struct((-t["z"]).alias("z"), F.round(t["l"], 9).alias("l"), (-rank).alias("k"), c["cuts"].alias("cuts"), F.size(c["cuts"]).alias("n_words"), t["z"].alias("n_zero"), t["l"].alias("logp")))
+
+    pool = pooled(cands, pool).where(F.size("cands") > 0).select(*ids, ranked.alias("ranked"))
+    best = pool.join(each, list(ids)).select(*ids, F.array_max(F.transform("ranked", scored)).alias("x"))
     return best.select(*ids, "x.cuts", "x.n_words", "x.n_zero", "x.logp")
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import lattice, lexicon, matching, ngram
@@ -10,8 +10,8 @@ from ..sources import corpus
 from ..sources.staging import stage
 
 IDS = ("lang", "doc_id", "sent_no")
-#: Settings of the experiments: chains kept, longest sentence searched exactly, discount cutoff.
-N, SHORT, K = 20, 12, 5
+#: Settings of the experiments: chains kept, discount cutoff.
+N, K = 20, 5
 
 
 def gold(spark: SparkSession, sf: str) -> DataFrame:
@@ -30,18 +30,14 @@ def lex(spark: SparkSession, sf: str) -> DataFrame:
     return stage(spark, sf, "lexicon", lambda: lexicon.build_lexicon(train(spark, sf)))
 
 
-def short(spark: SparkSession, sf: str, most: int = SHORT) -> DataFrame:
-    return test(spark, sf).where(F.size("syl") <= most)
-
-
 def edges(spark: SparkSession, sf: str) -> DataFrame:
-    return stage(spark, sf, "edges", lambda: lattice.lattice_edges(short(spark, sf), lex(spark, sf)))
+    return stage(spark, sf, "edges", lambda: lattice.lattice_edges(test(spark, sf), lex(spark, sf)))
 
 
 def exact(spark: SparkSession, sf: str) -> DataFrame:
-    """Short test sentences with the exact fewest-word chain `best`."""
-    lat = lattice.collect_edges(short(spark, sf), edges(spark, sf))
-    return stage(spark, sf, "exact", lambda: matching.beam_fold(lat, 1, "count").withColumn("best", matching.select_best(F.col("cands"))))
+    """Test sentences with the exact fewest-word chain `best`: pruned by count, one chain a position is enough."""
+    found = matching.beam_arrow(test(spark, sf), lex(spark, sf), 1, "count")
+    return stage(spark, sf, "exact", lambda: found.withColumn("best", matching.select_best(F.col("cands"))))
 
 
 def cands(spark: SparkSession, sf: str) -> DataFrame:
@@ -49,8 +45,41 @@ def cands(spark: SparkSession, sf: str) -> DataFrame:
     return stage(spark, sf, "cands", lambda: matching.beam_arrow(test(spark, sf), lex(spark, sf), N))
 
 
+def counts(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+    """Bigrams and unigrams of the training sentences."""
+    rows = train(spark, sf)
+    return stage(spark, sf, "bigrams", lambda: ngram.count_bigrams(rows)), stage(spark, sf, "unigrams", lambda: ngram.count_unigrams(rows))
+
+
+def level(percents: tuple[int, ...]) -> Column:
+    """The least of the percents whose part of the documents holds the row: parts are nested, and each has about its share of every source and side of the split."""
+    at = F.expr("(doc_id div 20 * 37 + doc_id * 11) % 100")
+    out = F.lit(None).cast("int")
+    for p in sorted(percents, reverse=True):
+        out = F.when(at < p, F.lit(p)).otherwise(out)
+    return out
+
+
+def counts_by_part(spark: SparkSession, sf: str, percents: tuple[int, ...]) -> tuple[DataFrame, DataFrame]:
+    """Counts by the part that a document enters first: those of a part are sums over the levels up to it."""
+    rows = train(spark, sf).withColumn("level", level(percents))
+    name = "-".join(map(str, percents))
+    return stage(spark, sf, f"bigrams-{name}", lambda: ngram.count_bigrams(rows, ("lang", "level"))), stage(spark, sf, f"unigrams-{name}", lambda: ngram.count_unigrams(rows, ("lang", "level")))
+
+
+def up_to(rows: DataFrame, percent: int) -> DataFrame:
+    keys = [c for c in rows.columns if c not in ("level", "c")]
+    return rows.where(F.col("level") <= percent).groupBy(*keys).agg(F.sum("c").alias("c"))
+
+
 def staged_model(spark: SparkSession, sf: str, kind: str = "katz", k: int = K) -> ngram.Model:
-    make = {"katz": lambda: ngram.katz_model(train(spark, sf), k), "mle": lambda: ngram.mle_model(train(spark, sf)), "add_one": lambda: ngram.add_one_model(train(spark, sf)), "unigram": lambda: ngram.unigram_only(train(spark, sf))}[kind]
-    made = make()
-    part = lambda what: stage(spark, sf, f"{kind}{k}-{what}", lambda: getattr(made, what))
-    return ngram.Model(part("bigram"), part("history"), part("unigram"), kind)
+    """Every table is written once and read by the next."""
+    bi, uni = counts(spark, sf)
+
+    def keep(df: DataFrame, name: str) -> DataFrame:
+        return stage(spark, sf, f"{kind}-{name}" if name == "unigram" else f"{kind}{k}-{name}", lambda: df)
+
+    if kind == "katz":
+        return ngram.katz_from_counts(bi, uni, k, keep=keep)
+    made = {"mle": lambda: ngram.mle_from_counts(bi, uni), "add_one": lambda: ngram.add_one_from_counts(bi, uni), "unigram": lambda: ngram.unigram_from_counts(uni)}[kind]()
+    return ngram.Model(keep(made.bigram, "bigram"), keep(made.history, "history"), keep(made.unigram, "unigram"), kind)

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import script
-from ..operators import lattice, matching, rerank
+from ..operators import matching, rerank
 from ..operators.ngram import Model
 from ..sources.staging import cut
 
@@ -47,11 +47,12 @@ def segment(df: DataFrame, lexicon: DataFrame, model: Model | None = None, optio
     """ids, sent_no, cuts_stage1, cuts, words, n_words, weight, rendered. The first of ids groups lexicon and model; model None: stage 1 alone."""
     keys = (*ids, "sent_no")
     sents = sentences(df, text_col, ids, options.profile)
-    if options.strategy == "arrow":
+    if options.strategy == "arrow" and (options.expand == "syllable" or options.max_syl):
         found = matching.beam_arrow(sents, lexicon, options.n, options.prune_by, options.oov, options.phrase_cut, options.expand, options.max_syl, ids[0])
+    elif options.strategy == "arrow":
+        found = matching.search(sents, lexicon, options.n, options.prune_by, options.oov, options.phrase_cut, ids[0], keys)
     else:
-        edges = lattice.lattice_edges(sents, lexicon, None, options.oov, options.phrase_cut, keys, (ids[0],))
-        found = matching.beam_fold(lattice.collect_edges(sents, edges, keys), options.n, options.prune_by)
+        found = matching.search(sents, lexicon, options.n, options.prune_by, options.oov, options.phrase_cut, ids[0], keys, -1)
     found = found.withColumn("best", matching.select_best(F.col("cands"), options.select_by))
     if model is None:
         done = found.withColumn("cuts", F.col("best.cuts"))

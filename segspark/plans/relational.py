@@ -80,14 +80,14 @@ def op_join_anti_unknown(spark, sf):
 _SPAN = "SELECT lang, doc_id, sent_no, CASE WHEN i = 1 THEN 0 ELSE {c}[i - 1] END AS s, {c}[i] AS e FROM (SELECT *, unnest(range(1, len({c}) + 1)) AS i FROM {t})"
 
 
-@query(O.sql("SELECT lang, count(*) FILTER (a.e IS NOT NULL AND b.e IS NOT NULL) AS in_both, count(*) FILTER (b.e IS NULL) AS only_gold, count(*) FILTER (a.e IS NULL) AS only_other FROM a FULL JOIN b USING (lang, doc_id, sent_no, s, e) GROUP BY lang", "short", a=_SPAN.format(c="cuts", t="short") + "", b="SELECT lang, doc_id, sent_no, i - 1 AS s, i AS e FROM (SELECT *, unnest(range(1, len(syl) + 1)) AS i FROM short)").replace("a.e IS NOT NULL", "ag IS NOT NULL").replace("b.e IS NOT NULL", "bg IS NOT NULL").replace("b.e IS NULL", "bg IS NULL").replace("a.e IS NULL", "ag IS NULL").replace("FROM a FULL JOIN b", "FROM (SELECT *, 1 AS ag FROM a) FULL JOIN (SELECT *, 1 AS bg FROM b)"))
+@query(O.sql("SELECT lang, count(*) FILTER (a.e IS NOT NULL AND b.e IS NOT NULL) AS in_both, count(*) FILTER (b.e IS NULL) AS only_gold, count(*) FILTER (a.e IS NULL) AS only_other FROM a FULL JOIN b USING (lang, doc_id, sent_no, s, e) GROUP BY lang", "test", a=_SPAN.format(c="cuts", t="test") + "", b="SELECT lang, doc_id, sent_no, i - 1 AS s, i AS e FROM (SELECT *, unnest(range(1, len(syl) + 1)) AS i FROM test)").replace("a.e IS NOT NULL", "ag IS NOT NULL").replace("b.e IS NOT NULL", "bg IS NOT NULL").replace("b.e IS NULL", "bg IS NULL").replace("a.e IS NULL", "ag IS NULL").replace("FROM a FULL JOIN b", "FROM (SELECT *, 1 AS ag FROM a) FULL JOIN (SELECT *, 1 AS bg FROM b)"))
 def op_join_full_diff(spark, sf):
     """Spans of two segmentations, gold and one word a syllable."""
     def spans(cuts):
         starts = F.concat(F.array(F.lit(0)), F.slice(cuts, 1, F.greatest(F.size(cuts) - 1, F.lit(0))))
         return F.explode(F.zip_with(starts, cuts, lambda a, b: F.struct(a.alias("s"), b.alias("e"))))
 
-    rows = C.short(spark, sf)
+    rows = C.test(spark, sf)
     a = rows.select(*IDS, spans(F.col("cuts")).alias("x")).select(*IDS, "x.*", F.lit(1).alias("ag"))
     b = rows.select(*IDS, spans(F.sequence(F.lit(1), F.size("syl"))).alias("x")).select(*IDS, "x.*", F.lit(1).alias("bg"))
     both = a.join(b, [*IDS, "s", "e"], "full_outer")
@@ -100,10 +100,10 @@ def op_join_cross_total(spark, sf):
     return counts.crossJoin(F.broadcast(counts.agg(F.sum("c").alias("n")))).select("w", "c", F.round(F.col("c") / F.col("n"), 6).alias("share"))
 
 
-@query(O.sql("SELECT lang, count(*) AS n FROM (SELECT lang, gaps, s, unnest(range(s + 1, least(s + 3, len(syl)) + 1)) AS e FROM (SELECT *, unnest(range(0, len(syl))) AS s FROM short)) x, unnest(x.gaps) AS g(g) WHERE g > s AND g < e GROUP BY lang", "short"))
+@query(O.sql("SELECT lang, count(*) AS n FROM (SELECT lang, gaps, s, unnest(range(s + 1, least(s + 3, len(syl)) + 1)) AS e FROM (SELECT *, unnest(range(0, len(syl))) AS s FROM test)) x, unnest(x.gaps) AS g(g) WHERE g > s AND g < e GROUP BY lang", "test"))
 def op_join_range_gap(spark, sf):
     """Spans of up to three syllables against the gaps that they cross: a range condition inside the sentence's key."""
-    rows = C.short(spark, sf)
+    rows = C.test(spark, sf)
     spans = rows.select(*IDS, F.explode(lattice.candidate_spans(F.col("syl"), F.col("gaps"), 3, phrase_cut=False)).alias("x")).select(*IDS, "x.s", "x.e")
     gaps = rows.select(*IDS, F.explode("gaps").alias("g"))
     on = [spans[c] == gaps[c] for c in IDS]
@@ -173,10 +173,10 @@ def op_win_lag_pairs(spark, sf):
     return rows.select("lang", F.lag("w").over(Window.partitionBy(*IDS).orderBy("i")).alias("h"), "w").where("h IS NOT NULL").groupBy("lang", "h", "w").agg(F.count("*").alias("c"))
 
 
-@query(O.sql("SELECT lang, doc_id, sent_no, CAST(i - 1 AS INTEGER) AS i, CAST(c AS BIGINT) AS stop FROM (SELECT *, unnest(cuts) AS c, generate_subscripts(cuts, 1) AS i FROM short)", "short"))
+@query(O.sql("SELECT lang, doc_id, sent_no, CAST(i - 1 AS INTEGER) AS i, CAST(c AS BIGINT) AS stop FROM (SELECT *, unnest(cuts) AS c, generate_subscripts(cuts, 1) AS i FROM test)", "test"))
 def op_win_running_cuts(spark, sf):
     """Word ends as a running sum over a window, equal to the stored cuts."""
-    rows = C.short(spark, sf).select(*IDS, F.posexplode("words").alias("i", "w")).withColumn("n", F.size(script.syllabify(F.col("w"))))
+    rows = C.test(spark, sf).select(*IDS, F.posexplode("words").alias("i", "w")).withColumn("n", F.size(script.syllabify(F.col("w"))))
     return rows.select(*IDS, "i", F.sum("n").over(Window.partitionBy(*IDS).orderBy("i").rowsBetween(Window.unboundedPreceding, 0)).alias("stop"))
 
 
@@ -225,11 +225,11 @@ def op_dedup_sentences(spark, sf):
     return rows.groupBy("lang").agg(F.count("*").alias("n")).join(kept, "lang")
 
 
-@query(O.sql("SELECT lang, doc_id, sent_no, count(*) AS n_paths, CAST(min(n_words) AS INTEGER) AS fewest FROM full_paths JOIN (SELECT doc_id AS d, sent_no AS n FROM short WHERE len(syl) <= 8) ON d = doc_id AND n = sent_no GROUP BY ALL", "full_paths"))
+@query(O.sql("SELECT lang, doc_id, sent_no, count(*) AS n_paths, CAST(min(n_words) AS INTEGER) AS fewest FROM full_paths GROUP BY ALL", "full_paths"))
 def op_recursive_paths(spark, sf):
-    """Every path by a recursive common table expression; sentences of at most 8 syllables."""
+    """Every path by a recursive common table expression. Paths grow exponentially, so listing them all is for sentences of at most 8 syllables."""
     edges = C.edges(spark, sf)
-    sents = C.short(spark, sf, 8).select(*IDS, F.size("syl").alias("m"))
+    sents = C.test(spark, sf).where(F.size("syl") <= 8).select(*IDS, F.size("syl").alias("m"))
     return spark.sql(
         """WITH RECURSIVE walk AS (
              SELECT lang, doc_id, sent_no, m, 0 AS at, 0 AS n_words FROM {sents}
@@ -276,33 +276,36 @@ def op_window_session(spark, sf):
     return corpus.load(spark, sf, "events").groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("stop"), "n")
 
 
-@query()
+_RENDER = f"array_to_string(list_transform(range(1, len(p.cuts) + 1), lambda i: array_to_string(syl[(CASE WHEN i = 1 THEN 0 ELSE p.cuts[i - 1] END) + 1:p.cuts[i]], '{script.TSHEG}')), ' ')"
+
+
+@query(O.sql(f"SELECT doc_id, sent_no, CAST(nth - 1 AS INTEGER) AS rank, {_RENDER} AS words, n_words, -neg_weight AS weight FROM (SELECT *, row_number() OVER (PARTITION BY lang, doc_id, sent_no ORDER BY n_words, neg_weight, cuts) AS nth FROM three) p JOIN english t USING (lang, doc_id, sent_no)", "lex", "test", heavy=True, english="SELECT * FROM test WHERE lang = 'en'", free=O.edges("english", phrase_cut=False), **O.beam("three", "english", "free", 3, "count")))
 def op_udtf_segmentations(spark, sf):
-    """The three best chains of each short English sentence by a table function in a lateral join."""
+    """The three best chains of each English sentence by a table function in a lateral join."""
     registered.register_segmentations(spark, C.lex(spark, sf).where("lang = 'en'"))
-    rows = C.short(spark, sf).where("lang = 'en'").select("doc_id", "sent_no", "syl")
+    rows = C.test(spark, sf).where("lang = 'en'").select("doc_id", "sent_no", "syl")
     return spark.sql("SELECT t.doc_id, t.sent_no, s.* FROM {rows} t, LATERAL segmentations(t.syl, 3) s", rows=rows)
 
 
-@query()
+@query(O.sql(f"SELECT doc_id, sent_no, array_to_string(list_transform(range(1, len(p.cuts) + 1), lambda i: array_to_string(syl[(CASE WHEN i = 1 THEN 0 ELSE p.cuts[i - 1] END) + 1:p.cuts[i]], '{script.TSHEG}')), ' ') AS words FROM ({O.picked('cands')}) p JOIN test t USING (lang, doc_id, sent_no) WHERE lang = 'en'", "cands"))
 def op_udf_segment(spark, sf):
     segment = registered.segment_udf(C.lex(spark, sf).where("lang = 'en'"))
-    rows = C.short(spark, sf).where("lang = 'en'")
+    rows = C.test(spark, sf).where("lang = 'en'")
     return rows.select("doc_id", "sent_no", segment(script.encode(F.col("syl"), F.col("gaps"))).alias("words"))
 
 
-@query(O.sql(f"SELECT doc_id, sent_no, array_to_string(list_transform(range(1, len(cuts) + 1), lambda i: array_to_string(syl[(CASE WHEN i = 1 THEN 0 ELSE cuts[i - 1] END) + 1:cuts[i]], '{script.TSHEG}')), ' ') AS words, len(cuts) AS hits FROM short", "short"))
+@query(O.sql(f"SELECT doc_id, sent_no, array_to_string(list_transform(range(1, len(cuts) + 1), lambda i: array_to_string(syl[(CASE WHEN i = 1 THEN 0 ELSE cuts[i - 1] END) + 1:cuts[i]], '{script.TSHEG}')), ' ') AS words, len(cuts) AS hits FROM test", "test"))
 def op_sql_functions(spark, sf):
     registered.register_sql(spark)
-    return spark.sql("SELECT doc_id, sent_no, render_words(syl, cuts) AS words, span_hits(cuts, cuts) AS hits FROM {rows}", rows=C.short(spark, sf))
+    return spark.sql("SELECT doc_id, sent_no, render_words(syl, cuts) AS words, span_hits(cuts, cuts) AS hits FROM {rows}", rows=C.test(spark, sf))
 
 
-@query()
+@query(O.sql("SELECT lang, round(exp(-sum(CASE WHEN p > 0 THEN ln(p) ELSE 0.0 END) / count(*)), 4) AS perplexity FROM testpair JOIN probs USING (lang, h, w) GROUP BY lang", "testpair", "seen", "back", "unip", heavy=True, probs=O.probs("katz", "testpair")))
 def op_udaf_perplexity(spark, sf):
-    return registered.perplexity_udaf(ngram.sentence_logprob(C.test(spark, sf), C.staged_model(spark, sf)))
+    return registered.perplexity_udaf(ngram.sentence_logprob(C.test(spark, sf), C.staged_model(spark, sf))).withColumn("perplexity", F.round("perplexity", 4))
 
 
-@query()
+@query(O.sql("SELECT 'bigram' AS part, lang, count(*) AS n FROM bi GROUP BY lang UNION ALL SELECT 'history', lang, count(DISTINCT h) FROM bi GROUP BY lang UNION ALL SELECT 'unigram', lang, count(*) FROM uni GROUP BY lang", "bi", "uni"))
 def op_save_load_model(spark, sf):
     """Saved and loaded again: rows of each table."""
     import uuid

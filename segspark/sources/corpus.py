@@ -34,9 +34,10 @@ def gold_sentences(docs: DataFrame, id_cols: tuple[str, ...] = ("doc_id", "lang"
 
         return script.let(words(sent), lambda ph: script.let(parts(ph), lambda sy: made(ph, sy)))
 
-    # all of a document's sentences in one expression, and a generator as barrier: filters above it don't repeat the work
-    every = F.transform(F.split(F.lower(text_col), script.SENTENCE_END), lambda s, i: row(s, i))
-    return docs.select(*id_cols, F.explode(F.filter(every, lambda r: F.size(r["words"]) > 0)).alias("x")).select(*id_cols, "x.*")
+    # one row a sentence before the nested work, and a generator as barrier after it: filters above don't repeat it
+    sents = docs.select(*id_cols, F.posexplode(F.split(F.lower(text_col), script.SENTENCE_END)).alias("at", "sent"))
+    made = F.filter(F.array(row(F.col("sent"), F.col("at"))), lambda r: F.size(r["words"]) > 0)
+    return sents.select(*id_cols, F.explode(made).alias("x")).select(*id_cols, "x.*")
 
 
 def is_test(doc_id: Column) -> Column:
@@ -44,9 +45,11 @@ def is_test(doc_id: Column) -> Column:
 
 
 def _first(rows: DataFrame) -> DataFrame:
-    """One row for each (lang, words): that of the least document and sentence. Only keys are compared and shuffled by hash of the words."""
-    order = Window.partitionBy("lang", "words").orderBy("doc_id", "sent_no")
-    return rows.withColumn("__n", F.row_number().over(order)).where("__n = 1").drop("__n")
+    """One row for each (lang, words): that of the least document and sentence. A partial aggregate leaves one row for each sentence and task, so a sentence that a
+    third of all documents hold costs no more than any other."""
+    rest = [c for c in rows.columns if c not in ("lang", "words", "doc_id", "sent_no")]
+    x = F.struct("doc_id", "sent_no", *rest)
+    return rows.groupBy("lang", "words").agg(F.min_by(x, F.struct("doc_id", "sent_no")).alias("x")).select("lang", "words", "x.*").select(*rows.columns)
 
 
 def split(gold: DataFrame, dedup: bool = True) -> tuple[DataFrame, DataFrame]:
@@ -58,12 +61,30 @@ def split(gold: DataFrame, dedup: bool = True) -> tuple[DataFrame, DataFrame]:
     return train, test.select(*gold.columns)
 
 
-def mix_corpus(docs: DataFrame, shares: dict[str, float], by: str = "source", seed: int = 0) -> DataFrame:
-    """Keeps of each domain that share of its documents, by a hash of the id: the same rows in every run."""
-    level = F.lit(0.0)
+def mix_corpus(docs: DataFrame, shares: dict[str, float], by: str = "source", size: Column | None = None) -> DataFrame:
+    """docs cut so that the domains' sizes stand to each other as the shares, as many as there are: domains not named are left out.
+
+    The mix is as large as the scarcest domain allows. A domain keeps documents in order of the md5 of their id, those that begin before its target, so the cut errs by one
+    document at most. The running sum is over 256 buckets of each domain and then inside the bucket at the target only: no domain is sorted in one task. size: what is
+    measured (by default the number of characters).
+    """
+    level = F.lit(None).cast("double")
     for name, share in shares.items():
         level = F.when(F.col(by) == name, F.lit(float(share))).otherwise(level)
-    return docs.where(F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1_000_000)) < level * 1_000_000)
+    key = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
+    size = F.coalesce(F.length("text") if size is None else size, F.lit(0)).cast("long")
+    rows = docs.withColumn("__share", level).where("__share > 0").withColumn("__key", key).withColumn("__bucket", F.substring("__key", 1, 2)).withColumn("__size", size)
+    sums = rows.groupBy(by, "__share", "__bucket").agg(F.sum("__size").alias("__n"))  # at most 256 rows a domain
+    domains = sums.groupBy(by, "__share").agg(F.sum("__n").alias("__whole"))
+    scale = domains.agg(F.min(F.col("__whole") / F.col("__share")).alias("__scale"))
+    before = Window.partitionBy(by).orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
+    plan = sums.withColumn("__before", F.coalesce(F.sum("__n").over(before), F.lit(0))).crossJoin(F.broadcast(scale))
+    plan = plan.select(by, "__bucket", "__before", "__n", F.floor(F.col("__scale") * F.col("__share") + 1e-6).alias("__target")).where("__before < __target")
+    rows = rows.join(plan, [by, "__bucket"])
+    whole = rows.where("__before + __n <= __target")
+    inside = Window.partitionBy(by, "__bucket").orderBy("__key", "doc_id", "__size").rowsBetween(Window.unboundedPreceding, -1)
+    cut = rows.where("__before + __n > __target").withColumn("__inside", F.coalesce(F.sum("__size").over(inside), F.lit(0))).where("__before + __inside < __target")
+    return whole.select(*docs.columns).unionByName(cut.select(*docs.columns))
 
 
 def event_sequences(events: DataFrame) -> DataFrame:
