@@ -30,36 +30,62 @@ def pooled(cands: DataFrame, pool: str = "beam") -> DataFrame:
     return cands.withColumn("cands", F.filter("cands", lambda c: c["n_words"] == fewest))
 
 
+#: Bits of a place in a sentence; three places make a code.
+PLACE = 21
+
+
+def codes_of(cuts: Column, end_token: bool = True) -> Column:
+    """A number for each pair of neighbouring words: start of the first, its end, end of the second. The sentence's start and end stand as empty words."""
+    places = F.concat(F.array(F.lit(0), F.lit(0)), cuts, F.array(F.element_at(cuts, -1)) if end_token else F.expr("cast(array() as array<int>)"))
+
+    def each(t: Column) -> Column:
+        long = lambda i: F.get(t, i).cast("long")
+        return F.transform(F.sequence(F.lit(0), F.size(t) - 3), lambda i: long(i) * (1 << 2 * PLACE) + long(i + 1) * (1 << PLACE) + long(i + 2))
+
+    return script.let(places, each)
+
+
 def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no"), pool: str = "beam", select_by: str = "count", end_token: bool = True, by: str = "lang") -> DataFrame:
     """ids, cuts, n_words, n_zero, logp: the most probable candidate; fewest zero factors first, ties in stage-1 order.
 
     Stage-1 order is that of select_by. model None: stage 1 alone. Candidate words are glued syllables, so the model's words meet them as
-    plain strings.
+    plain strings. The chains of a sentence share nearly all pairs of words: a sentence asks for each pair once, and its chains are
+    scored in one place from the answers.
     """
+    rows = pooled(cands, pool).where(F.size("cands") > 0)
     ranked = F.array_sort(F.transform("cands", lambda c: matching._order(c, select_by)))
-    rows = pooled(cands, pool).where(F.size("cands") > 0).select(*ids, "syl", F.posexplode(ranked).alias("rank", "c"))
-    rows = rows.select(*ids, "rank", F.col("c.cuts").alias("cuts"), F.size("c.cuts").alias("n_words"), "syl")
     if model is None:
-        return rows.where("rank = 0").select(*ids, "cuts", "n_words", F.lit(0).cast("long").alias("n_zero"), F.lit(None).cast("double").alias("logp"))
-    words = script.words_of(F.col("syl"), F.col("cuts"), "")
-    pairs = rows.select(*ids, "rank", F.explode(ngram.pairs_of(words, end_token)).alias("x")).select(*ids, "rank", "x.h", "x.w")
-    # the chains of a sentence share most pairs: each is shuffled once, with the ranks that hold it
-    held = pairs.groupBy(*ids, "h", "w").agg(F.collect_list("rank").alias("ranks"))
-    probs = ngram.katz_prob(held.select(*model.by, "h", "w").distinct(), model)
-    each = held.join(probs, [*model.by, "h", "w"]).select(*ids, "ranks", F.when(F.col("p") > 0, F.ln("p")).otherwise(0.0).alias("l"), (F.col("p") <= 0).cast("long").alias("z"))
-    each = each.groupBy(*ids).agg(F.array_sort(F.collect_list(F.struct("l", "z", "ranks"))).alias("pairs"))
-
-    def scored(c: Column, rank: Column) -> Column:
-        def add(acc: Column, x: Column) -> Column:
-            k = F.size(F.filter(x["ranks"], lambda r: r == rank))
-            return F.struct((acc["z"] + k * x["z"]).alias("z"), (acc["l"] + k * x["l"]).alias("l"))
-
-        total = F.aggregate("pairs", F.struct(F.lit(0).cast("long").alias("z"), F.lit(0.0).alias("l")), add)
-        return script.let(total, lambda t: F.struct((-t["z"]).alias("z"), F.round(t["l"], 9).alias("l"), (-rank).alias("k"), c["cuts"].alias("cuts"), F.size(c["cuts"]).alias("n_words"), t["z"].alias("n_zero"), t["l"].alias("logp")))
-
-    pool = pooled(cands, pool).where(F.size("cands") > 0).select(*ids, ranked.alias("ranked"))
-    best = pool.join(each, list(ids)).select(*ids, F.array_max(F.transform("ranked", scored)).alias("x"))
-    return best.select(*ids, "x.cuts", "x.n_words", "x.n_zero", "x.logp")
+        return rows.select(*ids, F.get(ranked, F.lit(0))["cuts"].alias("cuts")).select(*ids, "cuts", F.size("cuts").alias("n_words"), F.lit(0).cast("long").alias("n_zero"), F.lit(None).cast("double").alias("logp"))
+    rows = rows.select(*ids, "syl", F.transform(ranked, lambda c: c["cuts"]).alias("chains"))
+    asked = rows.select(*ids, "syl", F.explode(F.array_distinct(F.flatten(F.transform("chains", lambda c: codes_of(c, end_token))))).alias("code"))
+    place = lambda n: F.shiftright("code", n * PLACE).bitwiseAND(F.lit((1 << PLACE) - 1)).cast("int")
+    word = lambda s, e: F.array_join(F.slice("syl", s + 1, e - s), "")
+    asked = asked.select(*ids, "code", F.when(place(1) == 0, F.lit(ngram.START)).otherwise(word(place(2), place(1))).alias("h"), F.when(place(0) == place(1), F.lit(ngram.END)).otherwise(word(place(1), place(0))).alias("w"))
+    probs = ngram.katz_prob(asked.select(*model.by, "h", "w").distinct(), model)
+    told = asked.join(probs, [*model.by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("code", "p")).alias("told"))
+    out = T.StructType([*rows.select(*ids).schema.fields, *T.StructType.fromDDL("cuts array<int>, n_words int, n_zero long, logp double").fields])
+
+    def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cuts, zeros, sums = [], [], []
+            for chains, pairs in zip(batch.column("chains").to_pylist(), batch.column("told").to_pylist(), strict=True):
+                logs = {x["code"]: math.log(x["p"]) if x["p"] > 0 else None for x in pairs}
+                found = None
+                for rank, chain in enumerate(chains):
+                    z, total, a, b = 0, 0.0, 0, 0
+                    for c in (*chain, chain[-1]) if end_token else chain:
+                        x = logs[a << 2 * PLACE | b << PLACE | c]
+                        z, total = (z + 1, total) if x is None else (z, total + x)
+                        a, b = b, c
+                    this = (z, -round(total, 9), rank)
+                    if found is None or this < found[0]:
+                        found = (this, chain, z, total)
+                cuts.append(found[1])
+                zeros.append(found[2])
+                sums.append(found[3])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ids), pa.array(cuts, pa.list_(pa.int32())), pa.array(map(len, cuts), pa.int32()), pa.array(zeros, pa.int64()), pa.array(sums, pa.float64())], names=[*ids, "cuts", "n_words", "n_zero", "logp"])
+
+    return rows.select(*ids, "chains").join(told, list(ids)).mapInArrow(best, out)
 
 
 def pool_ceiling(cands: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:
