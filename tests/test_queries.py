@@ -1,3 +1,5 @@
+import math
+
 import pytest
 
 import __spark_entry__ as entry
@@ -5,16 +7,12 @@ from segspark.plans import ORACLES, QUERIES
 
 from .conftest import SF, same
 
-#: The rest are run by the driver at a larger scale.
-SLOW = {"corpus_sweep_accuracy", "lexicon_sweep_accuracy", "k_sweep_accuracy", "discount_variants", "contraction_ablation", "suffix_ablation", "search_variants", "cross_domain_acc", "quality_ablation", "beam_sweep", "trigram_perplexity"}
-
-
 @pytest.mark.parametrize("name", sorted(ORACLES))
 def test_against_duckdb(spark, duck, name):
     same(QUERIES[name](spark, SF), duck.sql(ORACLES[name]))
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
 def test_runs(spark, name):
     assert QUERIES[name](spark, SF).count() > 0
 
@@ -33,6 +31,78 @@ def test_stage_order(spark):
         assert got["B1_matching", lang] >= got["B6_syllables", lang]
 
 
+def _model(spark):
+    """The staged Katz model as plain dictionaries."""
+    from segspark.plans import corpus as C
+
+    m = C.staged_model(spark, SF)
+    seen = {(r["lang"], r["h"], r["w"]): r["p"] for r in m.bigram.collect()}
+    back = {(r["lang"], r["h"]): r["backoff"] for r in m.history.collect()}
+    uni = {(r["lang"], r["w"]): r["p"] for r in m.unigram.collect()}
+    unk = {r["lang"]: r["p_unk"] for r in m.unigram.collect()}
+
+    def log(lang, h, w):
+        p = seen.get((lang, h, w))
+        p = back.get((lang, h), 1.0) * uni.get((lang, w), unk[lang]) if p is None else p
+        return math.log(p) if p > 0 else -1e6
+
+    return log
+
+
+def test_fused_search_against_all_chains(spark):
+    """The joint search finds a most probable chain of all there are, on sentences short enough to list them; and no chosen chain of the system beats it anywhere."""
+    from segspark.operators import matching, rerank
+    from segspark.plans import corpus as C
+
+    log = _model(spark)
+
+    def value(lang, syl, cuts):
+        words = ["<s>", *("".join(syl[a:b]) for a, b in zip((0, *cuts), cuts)), "</s>"]
+        return sum(log(lang, h, w) for h, w in zip(words, words[1:]))
+
+    rows = C.cands(spark, SF).drop("cuts")
+    done = {(r["lang"], r["doc_id"], r["sent_no"]): r for r in rerank.fused_viterbi(rows, C.lex(spark, SF), C.staged_model(spark, SF)).collect()}
+    listed = matching.beam_arrow(C.test(spark, SF).where("size(syl) <= 11"), C.lex(spark, SF), None).collect()
+    assert len(listed) > 100
+    for r in listed:
+        best = max(value(r["lang"], r["syl"], c["cuts"]) for c in r["cands"])
+        assert value(r["lang"], r["syl"], done[r["lang"], r["doc_id"], r["sent_no"]]["cuts_fused"]) == pytest.approx(best)
+    for r in done.values():
+        assert value(r["lang"], r["syl"], r["cuts_fused"]) >= max(value(r["lang"], r["syl"], c["cuts"]) for c in r["cands"]) - 1e-9
+
+
+def test_beam_sweep_by_syllable(spark):
+    got = {int(r["n"]): r for r in QUERIES["beam_sweep_by_syllable"](spark, SF).collect()}
+    word = {int(r["n"]): r for r in QUERIES["beam_sweep"](spark, SF).collect()}
+    for a, b in zip(sorted(got), sorted(got)[1:]):
+        assert got[a]["n_made"] < got[b]["n_made"] and got[a]["n_ceiling"] <= got[b]["n_ceiling"] and got[a]["n_fewest"] <= got[b]["n_fewest"]
+    assert {r["n_sents"] for r in got.values()} == {r["n_sents"] for r in word.values()} and got[1]["n_fewest"] < got[50]["n_fewest"] <= got[50]["n_sents"]
+
+
+def test_long_sentence(spark):
+    """One sentence of 11,000 syllables goes through the whole system, and no word of it is lost."""
+    from segspark.functions import script
+    from segspark.plans import corpus as C
+    from segspark.plans.pipeline import Options, segment
+
+    rows = C.test(spark, SF).where("lang = 'en'").select("syl").collect()
+    syl = [x for r in rows for x in r["syl"]]
+    syl = (syl * (11_000 // len(syl) + 1))[:11_000]
+    text = spark.createDataFrame([("en", "long", script.TSHEG.join(syl) + script.SHAD)], "lang string, doc_id string, text string")
+    done = segment(text, C.lex(spark, SF), C.staged_model(spark, SF), Options()).collect()
+    assert len(done) == 1 and script.TSHEG.join(done[0]["words"]).split(script.TSHEG) == syl
+
+
+def test_shuffled_lattice_when_the_lexicon_is_large(spark):
+    from segspark.operators import matching
+    from segspark.plans import corpus as C
+
+    rows, lex = C.test(spark, SF).where("size(syl) <= 40"), C.lex(spark, SF)
+    keys = ("lang", "doc_id", "sent_no", "cands")
+    near, far = (sorted(matching.search(rows, lex, 5, limit=limit).select(*keys).collect()) for limit in (1 << 20, 10))
+    assert near == far
+
+
 def test_marks(spark):
     got = {r["variant"]: r for r in QUERIES["mark_ablation"](spark, SF).collect()}
     assert got["breaking"]["n_correct"] == got["breaking"]["n_gold"] == got["non_breaking_folded"]["n_correct"]
