@@ -35,7 +35,8 @@ from __future__ import annotations
 import bisect
 import hashlib
 import zlib
-from collections.abc import Iterator
+from array import array
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pandas as pd
@@ -45,7 +46,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, load
+from .common import Scratch, load, small_batches
 from .components import connected
 
 WIDTH = 4
@@ -55,6 +56,8 @@ PART = 1 << 14
 BLOOM_WORDS = 1 << 20
 BLOOM_PROBES = 3
 BATCH_WORDS = 2_000_000
+#: Rows of an Arrow batch: a set of a long text takes a hundred times the room of most.
+ROWS = 2000
 #: Rows up to which a group, or a block of one, is stored in one tree.
 BLOCK = 1000
 #: Rounds of pivots, and members above which a group has them.
@@ -356,7 +359,7 @@ class Trie:
         elif node[3] is not None and self.of(node[3]) != self.of(comp):
             node[3] = None
 
-    def add(self, toks: list[int], n: int, comp: int, ident: int) -> None:
+    def add(self, toks: Sequence[int], n: int, comp: int, ident: int) -> None:
         node = self.root
         for at, head in enumerate(toks, 1):
             self._note(node, n, comp)
@@ -377,7 +380,7 @@ class Trie:
         self._note(node, n, comp)
         node[4].append((n, comp, ident))
 
-    def search(self, toks: list[int], n: int, comp: int) -> Iterator[tuple[int, int]]:
+    def search(self, toks: Sequence[int], n: int, comp: int) -> Iterator[tuple[int, int]]:
         """(ident, component) of sets of other components that link with the set and first meet it at `token`. Components may be joined meanwhile."""
         of, percent, token, size = self.of, self.percent, self.token, len(toks)
         least, mine, own = -(-n * percent // 100), set(toks), of(comp)
@@ -434,7 +437,7 @@ def across(groups: DataFrame, percent: int) -> DataFrame:
             for r, (token, i, j, role, ident, n, comp) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("token", "i", "j", "role", "id", "n", "comp")), strict=True)):
                 if (token, i, j) != key:
                     key, trie = (token, i, j), Trie(token, percent, comps)
-                toks = flat[ends[r] : ends[r + 1]].tolist()
+                toks = array("q", flat[ends[r] : ends[r + 1]].tobytes())
                 for other, c in trie.search(toks, n, comp) if role else ():
                     if comps.join(comp, c):
                         a.append(max(ident, other))
@@ -493,6 +496,11 @@ def thinned(groups: DataFrame, sets: DataFrame, s: Scratch, percent: int) -> Dat
 def similar(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """doc_id, key, n_shingles, component_id, class_id (least doc_id with the same set) and first_key of every row. key is the hash of id and text; first_key that of
     the component's first row by (doc_id, nulls last, key)."""
+    with small_batches(docs.sparkSession, ROWS):
+        return _similar(docs, width, percent)
+
+
+def _similar(docs: DataFrame, width: int, percent: int) -> DataFrame:
     spark = docs.sparkSession
     s = Scratch(spark)
     docs = keyed(docs)
