@@ -29,19 +29,20 @@ def shared_dir(spark: SparkSession) -> str:
     return found
 
 
-def _own(spark: SparkSession, path: str) -> str:
-    """path, which goes when the application ends."""
+def _own(spark: SparkSession, path: str) -> None:
+    """The folder, which must exist, goes when the application ends."""
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return path
 
 
 def stage(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], DataFrame]) -> DataFrame:
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _done:
         df = make()
-        path = _own(spark, f"{shared_dir(spark)}/stages-{uuid.uuid4().hex}") + f"/{hashlib.md5(sf_dir.encode(), usedforsecurity=False).hexdigest()[:8]}-{name}"
+        root = f"{shared_dir(spark)}/stages-{uuid.uuid4().hex}"
+        path = f"{root}/{hashlib.md5(sf_dir.encode(), usedforsecurity=False).hexdigest()[:8]}-{name}"
         df.write.parquet(path)
+        _own(spark, root)
         _done[key] = (path, df.schema)
     path, schema = _done[key]
     return spark.read.schema(schema).parquet(path)
@@ -49,6 +50,7 @@ def stage(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], DataFr
 
 def cut(df: DataFrame) -> DataFrame:
     """df written once and read back: what follows may use it several times."""
-    path = _own(df.sparkSession, f"{shared_dir(df.sparkSession)}/stages-{uuid.uuid4().hex}")
+    path = f"{shared_dir(df.sparkSession)}/stages-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _own(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
