@@ -486,7 +486,7 @@ def thinned(groups: DataFrame, sets: DataFrame, s: Scratch, percent: int) -> Dat
         near = reachable(F.col("cap"), F.col("n"), F.col("p.cap"), F.col("p.n"), percent) & alike(F.col("sketch"), F.col("n"), F.col("p.sketch"), F.col("p.n"), percent)
         stars = held.join(pivots, "token").where((F.col("comp") != F.col("p.comp")) & near)
         stars = stars.select(F.greatest("id", "p.id").alias("a"), F.least("id", "p.id").alias("b")).distinct()
-        found = s.cut(verified(stars, sets, percent), f"links{r}")
+        found = verified(stars, sets, percent)  # run once, where the components write their edges
         links = found if comps is None else comps.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(found)
         comps = s.cut(connected(links, s, f"star{r}_"), f"comps{r}")
         s.sweep()
@@ -527,13 +527,12 @@ def _similar(docs: DataFrame, width: int, percent: int) -> DataFrame:
     s.sweep()
     comps = thinned(groups, sets, s, percent)
     rest = alive(_held(groups, comps).withColumn("salt", salted("k")).withColumnRenamed("k", "size"), percent).drop("k", "sketch", "cap")
-    late = s.cut(across(dealt(s.cut(rest, "rest")).join(sets, "id"), percent), "late")
-    s.sweep()
+    late = across(dealt(s.cut(rest, "rest")).join(sets, "id"), percent)
     links = late if comps is None else late.unionByName(comps.select(F.col("node").alias("a"), F.col("comp").alias("b")))
     closed = connected(links, s, "all").withColumnRenamed("node", "id")
     least = closed.join(heads.select("id", "doc_id", "key"), "id").groupBy("comp").agg(F.min(order).alias("o"))
     closed = s.cut(closed.join(least, "comp").select("id", F.col("o.doc_id").alias("__doc"), F.col("o.key").alias("__key")), "closed")
-    s.drop("groups", "heads", "sets", "rest", "late", *(f"{x}{r}" for x in ("links", "comps") for r in range(ROUNDS)))
+    s.drop("groups", "heads", "sets", "rest", *(f"comps{r}" for r in range(ROUNDS)))
     s.sweep()
 
     named = reps.select("fp", "id", F.col("doc_id").alias("class_id"), F.col("key").alias("class_key")).join(closed, "id", "left")
