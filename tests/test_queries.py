@@ -149,3 +149,16 @@ def test_io(spark, tmp_path):
     model_io.save_bucketed(C.staged_model(spark, SF), "bigrams_bucketed", 4)
     assert spark.table("bigrams_bucketed").count() == C.staged_model(spark, SF).bigram.count()
     spark.sql("DROP TABLE bigrams_bucketed")
+
+
+def test_range_join_of_a_long_sentence(spark, monkeypatch):
+    """Nothing is broadcast, and a sentence of many gaps makes about as many pairs as it has crossings."""
+    from segspark.plans import corpus as C
+
+    m = 3_000
+    rows = spark.createDataFrame([("en", 1, 0, ["a"] * m, list(range(1, m + 1)))], "lang string, doc_id long, sent_no int, syl array<string>, gaps array<int>")
+    monkeypatch.setattr(C, "test", lambda *_: rows)
+    got = QUERIES["op_join_range_gap"](spark, SF)
+    assert got.first()["n"] == (m - 1) + 2 * (m - 2)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Broadcast" not in plan and "window" in plan
