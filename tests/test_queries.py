@@ -162,3 +162,14 @@ def test_range_join_of_a_long_sentence(spark, monkeypatch):
     assert got.first()["n"] == (m - 1) + 2 * (m - 2)
     plan = got._jdf.queryExecution().executedPlan().toString()
     assert "Broadcast" not in plan and "window" in plan
+
+
+def test_recursive_paths_beyond_the_row_limit(spark, duck):
+    """Spark ends a recursion at a number of rows; the setting is what it was before."""
+    limit, before = "spark.sql.cteRecursionRowLimit", spark.conf.get("spark.sql.cteRecursionRowLimit")
+    spark.conf.set(limit, "50")
+    try:
+        same(QUERIES["op_recursive_paths"](spark, SF), duck.sql(ORACLES["op_recursive_paths"]))
+        assert spark.conf.get(limit) == "50"
+    finally:
+        spark.conf.set(limit, before)
