@@ -164,6 +164,15 @@ def test_range_join_of_a_long_sentence(spark, monkeypatch):
     assert "Broadcast" not in plan and "window" in plan
 
 
+@pytest.mark.parametrize("name", ["op_udtf_segmentations", "op_udf_segment"])
+def test_functions_with_a_lexicon_too_large_to_hold(spark, duck, monkeypatch, name):
+    from segspark.functions import registered
+
+    monkeypatch.setattr(registered, "LIMIT", 10, raising=False)
+    monkeypatch.setattr(registered, "_entries", lambda lex, limit, f=registered._entries: f(lex, 10))
+    same(QUERIES[name](spark, SF), duck.sql(ORACLES[name]))
+
+
 def test_recursive_paths_beyond_the_row_limit(spark, duck):
     """Spark ends a recursion at a number of rows; the setting is what it was before."""
     limit, before = "spark.sql.cteRecursionRowLimit", spark.conf.get("spark.sql.cteRecursionRowLimit")
