@@ -182,3 +182,11 @@ def test_recursive_paths_beyond_the_row_limit(spark, duck):
         assert spark.conf.get(limit) == "50"
     finally:
         spark.conf.set(limit, before)
+
+
+def test_suffix_ablation_with_a_lexicon_too_large_to_broadcast(spark, duck, monkeypatch):
+    from segspark.operators import matching
+
+    monkeypatch.setattr(matching, "LIMIT", 10)
+    monkeypatch.setattr(matching, "beam_arrow", lambda *a, f=matching.beam_arrow, **k: f(*a, **{"limit": 10} | k))
+    same(QUERIES["suffix_ablation"](spark, SF), duck.sql(ORACLES["suffix_ablation"]))
