@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions import script
+from ..sources.staging import cut
 from . import matching, ngram
 from .evaluate import best_hits
 
@@ -45,6 +47,13 @@ def codes_of(cuts: Column, end_token: bool = True) -> Column:
     return script.let(places, each)
 
 
+def _worded(asked: DataFrame, ids: tuple[str, ...]) -> DataFrame:
+    """ids, code, h, w: the two words that a code of the sentence's syllables stands for."""
+    place = lambda n: F.shiftright("code", n * PLACE).bitwiseAND(F.lit((1 << PLACE) - 1)).cast("int")
+    word = lambda s, e: F.array_join(F.slice("syl", s + 1, e - s), "")
+    return asked.select(*ids, "code", F.when(place(1) == 0, F.lit(ngram.START)).otherwise(word(place(2), place(1))).alias("h"), F.when(place(0) == place(1), F.lit(ngram.END)).otherwise(word(place(1), place(0))).alias("w"))
+
+
 def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no"), pool: str = "beam", select_by: str = "count", end_token: bool = True, by: str = "lang") -> DataFrame:
     """ids, cuts, n_words, n_zero, logp: the most probable candidate; fewest zero factors first, ties in stage-1 order.
 
@@ -58,9 +67,7 @@ def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = (
         return rows.select(*ids, F.get(ranked, F.lit(0))["cuts"].alias("cuts")).select(*ids, "cuts", F.size("cuts").alias("n_words"), F.lit(0).cast("long").alias("n_zero"), F.lit(None).cast("double").alias("logp"))
     rows = rows.select(*ids, "syl", F.transform(ranked, lambda c: c["cuts"]).alias("chains"))
     asked = rows.select(*ids, "syl", F.explode(F.array_distinct(F.flatten(F.transform("chains", lambda c: codes_of(c, end_token))))).alias("code"))
-    place = lambda n: F.shiftright("code", n * PLACE).bitwiseAND(F.lit((1 << PLACE) - 1)).cast("int")
-    word = lambda s, e: F.array_join(F.slice("syl", s + 1, e - s), "")
-    asked = asked.select(*ids, "code", F.when(place(1) == 0, F.lit(ngram.START)).otherwise(word(place(2), place(1))).alias("h"), F.when(place(0) == place(1), F.lit(ngram.END)).otherwise(word(place(1), place(0))).alias("w"))
+    asked = _worded(asked, ids)
     probs = ngram.katz_prob(asked.select(*model.by, "h", "w").distinct(), model)
     told = asked.join(probs, [*model.by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("code", "p")).alias("told"))
     out = T.StructType([*rows.select(*ids).schema.fields, *T.StructType.fromDDL("cuts array<int>, n_words int, n_zero long, logp double").fields])
@@ -93,13 +100,32 @@ def pool_ceiling(cands: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "se
     return cands.select(*ids, F.coalesce(best_hits(F.col("cuts"), F.col("cands")), F.lit(0)).cast("long").alias("hits"))
 
 
-def fused_viterbi(sents: DataFrame, lex: DataFrame, model: ngram.Model, by: str = "lang", limit: int = 5_000_000) -> DataFrame:
-    """sents with cuts_fused: the most probable path of the whole lattice, state = last word. Lexicon and model are broadcast up to `limit` rows (checked).
+def _best_path(into: list[list[int]], cost: Callable[[int, int, int], float]) -> list[int]:
+    """Places of word ends on the cheapest path. into: the starts of the edges that end at each place; cost(start, middle, end) of two neighbouring edges. A state is the last
+    edge; ties go to fewer words, then to the cuts, held as a negated bit mask as in the beam."""
+    size = len(into) - 1
+    if size == 0:
+        return []
+    cells: list[dict[int, tuple[float, int, int]]] = [{0: (0.0, 0, 0)}]
+    for e in range(1, size + 1):
+        bit = 1 << (size - e)
+        cells.append({s: min((c + cost(a, s, e), n + 1, m - bit) for a, (c, n, m) in cells[s].items()) for s in into[e] if cells[s]})
+    mask = min((c + cost(a, size, size), n, m) for a, (c, n, m) in cells[size].items())[2]
+    return [p for p, x in enumerate(f"{-mask:0{size}b}", 1) if x == "1"]
+
+
+def _minus_log(p: float) -> float:
+    return -math.log(p) if p > 0 else 1e6
+
+
+def fused_viterbi(sents: DataFrame, lex: DataFrame, model: ngram.Model, by: str = "lang", limit: int = 500_000, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:
+    """sents with cuts_fused: the most probable path of the whole lattice, state = last word. Lexicon and model are broadcast up to `limit` rows each; beyond that the sentences
+    ask for the pairs of their lattices by joins (ids must be a key of sents).
 
     Ties: fewer words, then cuts.
     """
     if max(lex.count(), model.bigram.count(), model.unigram.count()) > limit:
-        raise ValueError("lexicon or model is too large to broadcast; rerank the beam instead, which joins")
+        return _fused_by_joins(sents, lex, model, by, ids)
     data: dict[str, list] = {}
 
     def of(g: str) -> list:
@@ -119,26 +145,13 @@ def fused_viterbi(sents: DataFrame, lex: DataFrame, model: ngram.Model, by: str
 
     def best_path(syl: list[str], gaps: list[int], table: list) -> list[int]:
         entries, seen, back, uni, unk, longest = table
-        into = matching.edges_of(syl, gaps, entries, longest)
 
-        def cost(h: str, w: str) -> float:
+        def cost(a: int, b: int, c: int) -> float:
+            h, w = ngram.START if b == 0 else "".join(syl[a:b]), ngram.END if b == c else "".join(syl[b:c])
             p = seen.get((h, w))
-            if p is None:
-                p = back.get(h, 1.0) * uni.get(w, unk)
-            return -math.log(p) if p > 0 else 1e6
-
-        cells: list[dict] = [{ngram.START: (0.0, 0, ())}]
-        for e in range(1, len(into)):
-            cell: dict = {}
-            for s, _ in into[e]:
-                w = "".join(syl[s:e])
-                for h, (c, n, cuts) in cells[s].items():
-                    new = (c + cost(h, w), n + 1, (*cuts, e))
-                    if w not in cell or new < cell[w]:
-                        cell[w] = new
-            cells.append(cell)
-        ends = [(c + cost(h, ngram.END), n, cuts) for h, (c, n, cuts) in cells[-1].items()]
-        return list(min(ends)[2])
+            return _minus_log(back.get(h, 1.0) * uni.get(w, unk) if p is None else p)
+
+        return _best_path([[s for s, _ in x] for x in matching.edges_of(syl, gaps, entries, longest)], cost)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -147,3 +160,38 @@ def fused_viterbi(sents: DataFrame, lex: DataFrame, model: ngram.Model, by: str
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), pa.array(cuts, pa.list_(pa.int32()))], names=[*names, "cuts_fused"])
 
     return sents.mapInArrow(run, schema)
+
+
+def _fused_by_joins(sents: DataFrame, lex: DataFrame, model: ngram.Model, by: str, ids: tuple[str, ...]) -> DataFrame:
+    """The fused search with nothing of lexicon or model held in one place beyond what search() may broadcast: each lattice lists its pairs of neighbouring edges as codes, distinct
+    pairs of words meet the model in joins, and the path is sought in one row from the answers."""
+    lat = cut(matching.with_edges(sents.select(*dict.fromkeys([*ids, by, "syl", "gaps"])), lex, by=by, ids=ids))
+    codes = T.StructType([*lat.select(*ids, "syl").schema.fields, T.StructField("codes", T.ArrayType(T.LongType()))])
+
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = []
+            for m, edges in zip(pc.list_value_length(batch.column("syl")).to_pylist(), batch.column("edges").to_pylist(), strict=True):
+                into: list[list[int]] = [[0], *([] for _ in range(m))]  # the empty word before the sentence ends at 0
+                for x in edges:
+                    into[x["e"]].append(x["s"])
+                found.append([a << 2 * PLACE | x["s"] << PLACE | x["e"] for x in edges for a in into[x["s"]]] + [a << 2 * PLACE | m << PLACE | m for a in into[m] if m])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in (*ids, "syl")), pa.array(found, pa.list_(pa.int64()))], names=[*ids, "syl", "codes"])
+
+    asked = cut(_worded(lat.mapInArrow(pairs, codes).select(*ids, "syl", F.explode("codes").alias("code")), ids))
+    probs = ngram.katz_prob(asked.select(*model.by, "h", "w").distinct(), model)
+    told = asked.join(probs, [*model.by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("code", "p")).alias("told"))
+    out = T.StructType([*lat.select(*ids).schema.fields, T.StructField("cuts_fused", T.ArrayType(T.IntegerType()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cuts = []
+            for m, edges, pairs in zip(pc.list_value_length(batch.column("syl")).to_pylist(), batch.column("edges").to_pylist(), batch.column("told").to_pylist(), strict=True):
+                into: list[list[int]] = [[] for _ in range(m + 1)]
+                for x in edges:
+                    into[x["e"]].append(x["s"])
+                costs = {x["code"]: _minus_log(x["p"]) for x in pairs or ()}
+                cuts.append(_best_path(into, lambda a, b, c, costs=costs: costs[a << 2 * PLACE | b << PLACE | c]))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ids), pa.array(cuts, pa.list_(pa.int32()))], names=[*ids, "cuts_fused"])
+
+    return sents.join(lat.join(told, list(ids), "left").mapInArrow(run, out), list(ids)).select(*sents.columns, "cuts_fused")

@@ -190,3 +190,13 @@ def test_suffix_ablation_with_a_lexicon_too_large_to_broadcast(spark, duck, monk
     monkeypatch.setattr(matching, "LIMIT", 10)
     monkeypatch.setattr(matching, "beam_arrow", lambda *a, f=matching.beam_arrow, **k: f(*a, **{"limit": 10} | k))
     same(QUERIES["suffix_ablation"](spark, SF), duck.sql(ORACLES["suffix_ablation"]))
+
+
+def test_fused_search_by_joins(spark):
+    """A lexicon and a model too large to broadcast give the same paths."""
+    from segspark.operators import rerank
+    from segspark.plans import corpus as C
+
+    rows = C.test(spark, SF).select("lang", "doc_id", "sent_no", "source", "syl", "gaps")
+    near, far = (sorted(rerank.fused_viterbi(rows, C.lex(spark, SF), C.staged_model(spark, SF), limit=limit).collect()) for limit in (1 << 40, 0))
+    assert near == far and len(near) > 100
