@@ -150,6 +150,38 @@ def katz_from_counts(bigrams: DataFrame, unigrams: DataFrame, k: int = 5, discou
     return Model(seen, keep(backoff_weights(seen, uni, by), "history"), uni, "katz", tuple(by))
 
 
+def katz_variants(pairs: DataFrame, bigrams: DataFrame, unigrams: DataFrame, settings: list[tuple[int, str, str]], coc: DataFrame, by=BY, keep=lambda df, name: df) -> DataFrame:
+    """pairs (by, h, w, ..., distinct by these) with ps: the probability under each setting (k, discount, unk), as katz_from_counts and katz_prob give it.
+
+    Counts of histories that no pair asks for are left out first. Settings differ in the discounts, a few rows a group, and in the unigrams: they are columns of one table, so
+    counts are read and joined once for all of them. coc: the count of counts of all bigrams.
+    """
+    keys, unks = list(by), list(dict.fromkeys(u for _, _, u in settings))
+    words = unigrams.select(*by, "w")
+    for u in unks:
+        words = words.join(unigram_model(unigrams, u, by).select(*by, "w", F.col("p").alias(f"p_{u}"), F.col("p_unk").alias(f"unk_{u}")), [*by, "w"])
+    words = keep(words, "words")
+    unk = words.groupBy(*by).agg(*[F.max(f"unk_{u}").alias(f"unk_{u}") for u in unks])
+    base = mle_bigram(bigrams.join(pairs.select(*by, "h").distinct(), [*by, "h"], "left_semi"), by).withColumnRenamed("c", "r").join(words, [*by, "w"])
+    disc = None
+    for i, (k, discount, _) in enumerate(settings):
+        one = discount_table(coc, k, discount, by=by).select(*by, "r", F.col("d").alias(f"d_{i}"))
+        disc = one if disc is None else disc.join(one, [*by, "r"], "full_outer")
+    d = [F.coalesce(f"d_{i}", F.lit(1.0)) for i in range(len(settings))]
+    base = base.join(F.broadcast(disc), [*by, "r"], "left")
+    base = keep(base.select(*by, "h", "w", F.array(*[F.col("p") * x for x in d]).alias("tops"), F.array(*[F.col(f"p_{u}") for u in unks]).alias("lows")), "seen")
+    sums = base.groupBy(*by, "h").agg(*[F.sum(F.get("tops", F.lit(i))).alias(f"t_{i}") for i in range(len(settings))], *[F.sum(F.get("lows", F.lit(j))).alias(f"l_{j}") for j in range(len(unks))])
+
+    def weight(i: int) -> Column:
+        up, down = 1 - F.col(f"t_{i}"), 1 - F.col(f"l_{unks.index(settings[i][2])}")
+        return F.when((up > 1e-12) & (down > 1e-12), up / down).otherwise(0.0)
+
+    back = sums.select(*by, "h", F.array(*[weight(i) for i in range(len(settings))]).alias("backs"))
+    rows = pairs.join(base.select(*by, "h", "w", "tops"), [*by, "h", "w"], "left").join(back, [*by, "h"], "left").join(words.select(*by, "w", *[f"p_{u}" for u in unks]), [*by, "w"], "left").join(F.broadcast(unk), keys, "left")
+    ps = [F.coalesce(F.get("tops", F.lit(i)), F.coalesce(F.get("backs", F.lit(i)), F.lit(1.0)) * F.coalesce(f"p_{u}", f"unk_{u}", F.lit(0.0))) for i, (_, _, u) in enumerate(settings)]
+    return rows.select(*pairs.columns, F.array(*ps).alias("ps"))
+
+
 def mle_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:
     seen = mle_bigram(bigrams, by).withColumnRenamed("c", "r")
     hist = history_counts(bigrams, by).withColumn("backoff", F.lit(0.0))

@@ -95,6 +95,58 @@ def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = (
     return rows.select(*ids, "chains").join(told, list(ids)).mapInArrow(best, out)
 
 
+def rerank_many(cands: DataFrame, probs_of: Callable[[DataFrame], DataFrame], arms: dict[str, tuple[int, str]], keep: tuple[str, ...] = (), ids: tuple[str, ...] = ("lang", "doc_id", "sent_no"), by: tuple[str, ...] = ("lang",)) -> DataFrame:
+    """ids, keep, arm, pred: the choice of rerank() for each arm (number of its model, pool "beam" or "min_count"), with the pairs asked for once and all arms scored in one pass.
+    probs_of takes the distinct pairs (by, h, w) and gives them ps, an array of the models' probabilities."""
+    if any(pool not in ("beam", "min_count") for _, pool in arms.values()):
+        raise ValueError("pools: beam, min_count")
+    rows = cands.where(F.size("cands") > 0)
+    ranked = F.array_sort(F.transform("cands", lambda c: matching._order(c, "count")))
+    rows = rows.select(*ids, *keep, "syl", F.transform(ranked, lambda c: c["cuts"]).alias("chains"))
+    asked = cut(_worded(rows.select(*ids, "syl", F.explode(F.array_distinct(F.flatten(F.transform("chains", lambda c: codes_of(c))))).alias("code")), ids))
+    probs = probs_of(cut(asked.select(*by, "h", "w").distinct()))
+    told = asked.join(probs, [*by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("code", "ps")).alias("told"))
+    names = [*ids, *keep]
+    out = T.StructType([*rows.select(*names).schema.fields, *T.StructType.fromDDL("arm string, pred array<int>").fields])
+
+    def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at, labels, preds = [], [], []
+            for row, (chains, pairs) in enumerate(zip(batch.column("chains").to_pylist(), batch.column("told").to_pylist(), strict=True)):
+                place = {x["code"]: i for i, x in enumerate(pairs)}
+                paths = []
+                for chain in chains:
+                    a, b, path = 0, 0, []
+                    for c in (*chain, chain[-1]):
+                        path.append(place[a << 2 * PLACE | b << PLACE | c])
+                        a, b = b, c
+                    paths.append(path)
+                fewest = min(map(len, chains))
+                logs = [[math.log(p) if p > 0 else None for p in ps] for ps in zip(*(x["ps"] for x in pairs), strict=True)]
+                for label, (model, pool) in arms.items():
+                    values, found = logs[model], None
+                    for rank, path in enumerate(paths):
+                        if pool == "min_count" and len(chains[rank]) > fewest:
+                            continue
+                        z, total = 0, 0.0
+                        for i in path:
+                            x = values[i]
+                            if x is None:
+                                z += 1
+                            else:
+                                total += x
+                        this = (z, -round(total, 9), rank)
+                        if found is None or this < found:
+                            found = this
+                    at.append(row)
+                    labels.append(label)
+                    preds.append(chains[found[2]])
+            index = pa.array(at, pa.int32())
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(index) for c in names), pa.array(labels, pa.string()), pa.array(preds, pa.list_(pa.int32()))], names=[*names, "arm", "pred"])
+
+    return rows.drop("syl").join(told, list(ids)).mapInArrow(best, out)
+
+
 def pool_ceiling(cands: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:
     """ids, hits: words right in the best candidate, chosen by looking at the gold cuts (column `cuts`)."""
     return cands.select(*ids, F.coalesce(best_hits(F.col("cuts"), F.col("cands")), F.lit(0)).cast("long").alias("hits"))
