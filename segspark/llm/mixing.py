@@ -92,17 +92,31 @@ def mix(docs: DataFrame, carry: bool = False, **settings) -> DataFrame:
     return rows.select("doc_id", "source", "size", "source_size", "target", "start", "s0", "s1", "taken", "passes", "position", *(["doc"] if carry else []))
 
 
-def ordered(mixed: DataFrame, partitions: int | None = None) -> DataFrame:
-    """One row for each use of a document, range-sorted by training position."""
-    uses = mixed.where("passes > 0").withColumn("pass_no", F.explode(F.sequence(F.lit(0), F.col("passes") - 1)))
+def ordered(mixed: DataFrame, partitions: int | None = None, unused: bool = False) -> DataFrame:
+    """One row for each use of a document, range-sorted by training position; with unused also the documents that the mix leaves out, first, with a null position and pass_no."""
+    each = F.when(F.col("passes") > 0, F.sequence(F.lit(0), F.col("passes") - 1))
+    uses = mixed.withColumn("pass_no", F.explode_outer(each)) if unused else mixed.where("passes > 0").withColumn("pass_no", F.explode(each))
     uses = uses.withColumn("position", position(F.col("start") + F.col("pass_no") * F.col("source_size")))
     ends = [F.col("position"), F.xxhash64("doc_id", "source", "pass_no")]
     dealt = uses.repartitionByRange(partitions, *ends) if partitions else uses.repartitionByRange(*ends)
     return dealt.sortWithinPartitions(*ends)
 
 
+def digest(uses: DataFrame, passes: int = PASSES) -> DataFrame:
+    """One row for each document of ordered(unused=True): words taken and times used, summed over its uses, and the position of the first. A used document has words, so its
+    source and its start in the source's stream tell it from all others, also from equal rows."""
+    words = F.coalesce(*[F.when(F.col("pass_no") == p, taken(p)) for p in range(passes)])
+    rows = uses.where("pass_no IS NOT NULL").withColumn("words", words)
+    facts = ["doc_id", "size", "source_size", "target"]
+    once = rows.groupBy("source", "start").agg(*[F.max(c).alias(c) for c in facts], F.sum("words").alias("taken"), F.count("*").cast("int").alias("passes"), F.min("position").alias("position"))
+    never = uses.where("pass_no IS NULL").select(*facts, F.lit(0).cast("long").alias("taken"), F.lit(0).alias("passes"), "position")
+    return once.select(never.columns).unionByName(never)
+
+
 def op5_curriculum_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mix(load(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "passes", "position")
+    """The uses in training order are written range-sorted; the digest is read from them."""
+    laid = Scratch(spark).cut(ordered(mix(load(spark, sf_dir, "documents")), unused=True), "ordered")
+    return digest(laid)
 
 
 OP5_SQL = rf"""

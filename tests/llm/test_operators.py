@@ -520,3 +520,20 @@ def test_language(spark):
     assert sum(r["lang"] == r["lang_pred"] for r in test) >= 0.97 * len(test) and all(0 <= r["score"] <= 1 for r in got)
     blank = language_id.fit(rows.limit(0))
     assert {r["lang_pred"] for r in language_id.predict(rows.limit(3), blank).collect()} == {"und"}
+
+
+def test_mixing_digest_comes_from_the_sorted_uses(spark, monkeypatch):
+    """op5 lays out every use by a range sort, and its rows are sums over these; equal rows and documents without words stay documents of their own."""
+    from pyspark.sql import functions as F
+
+    rows = [(1, "a b c", "en", "x"), (1, "a b c", "en", "x"), (2, "", "en", "x"), (2, "", "en", "x"), (3, "d e", "en", None), (4, "f " * 40, "en", "y"), (5, None, "en", "y")]
+    table = docs(spark, rows)
+    calls = []
+    monkeypatch.setattr(mixing, "ordered", lambda *a, f=mixing.ordered, **k: calls.append(1) or f(*a, **k))
+    monkeypatch.setattr(mixing, "load", lambda *_: table)
+    cols = ["doc_id", "size", "source_size", "target", "taken", "passes", "position"]
+    got = sorted(map(str, mixing.op5_curriculum_mix(spark, "none").select(cols).collect()))
+    assert calls and got == sorted(map(str, mixing.mix(table).select(cols).collect())) and len(got) == 7
+    laid = mixing.ordered(mixing.mix(table), 3, unused=True)
+    at = [r["position"] for r in laid.collect() if r["position"] is not None]
+    assert at == sorted(at) and laid.where(F.col("pass_no").isNull()).count() == mixing.mix(table).where("passes = 0").count()
