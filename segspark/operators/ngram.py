@@ -272,18 +272,23 @@ def check_model(model: Model) -> DataFrame:
     return rows.join(model.history, [*by, "h"]).select(*by, "h", (F.col("top") + F.col("backoff") * (1 - F.col("low"))).alias("mass"))
 
 
-def katz_ngram(sents: DataFrame, order: int = 3, k: int = 5, discount: str = "katz", unk: str = "floor", by=BY) -> list[DataFrame]:
-    """General recursive back-off: level 1 is (by, w, p, p_unk), level m (by, h, w, p, backoff) with h of m - 1 tokens. The loop is over orders."""
-    levels = [unigram_model(count_unigrams(sents, by), unk, by).select(*by, "w", "p", "p_unk")]
+def katz_ngram(sents: DataFrame, order: int = 3, k: int = 5, discount: str = "katz", unk: str = "floor", by=BY, asked: DataFrame | None = None, keep=lambda df, name: df) -> list[DataFrame]:
+    """General recursive back-off: level 1 is (by, w, p, p_unk), level m (by, h, w, p, backoff) with h of m - 1 tokens. The loop is over orders, so the first levels are the model of
+    a lower order. asked: sentences whose histories alone are wanted; the counts of others are left out after the discounts (a history's shorter form is asked for with it)."""
+    levels = [keep(unigram_model(count_unigrams(sents, by), unk, by).select(*by, "w", "p", "p_unk"), "level1")]
     for m in range(2, order + 1):
-        counts = count_ngrams(sents, m, by)
-        seen = katz_seen(counts, discount_table(count_of_counts(counts, by), k, discount, by=by), by)
+        counts = keep(count_ngrams(sents, m, by), f"counts{m}")
+        disc = discount_table(count_of_counts(counts, by), k, discount, by=by)
+        if asked is not None:
+            counts = counts.join(grams(asked, m, by).select(*by, "h").distinct(), [*by, "h"], "left_semi")
+        seen = katz_seen(counts, disc, by)
         if m == 2:
             rows = seen.join(levels[0].select(*by, "w", F.col("p").alias("lower")), [*by, "w"])
         else:
             short = F.substring_index("h", " ", -(m - 2))
             rows = seen.withColumn("g", short).join(levels[-1].select(*by, F.col("h").alias("g"), "w", F.col("p").alias("lower")), [*by, "g", "w"])
-        levels.append(rows.select(*by, "h", "w", "p").join(_weights(rows, by).drop("c"), [*by, "h"]))
+        rows = keep(rows.select(*by, "h", "w", "r", "p", "lower"), f"seen{m}")
+        levels.append(keep(rows.select(*by, "h", "w", "p").join(_weights(rows, by).drop("c"), [*by, "h"]), f"level{m}"))
     return levels
 
 
