@@ -200,3 +200,40 @@ def test_fused_search_by_joins(spark):
     rows = C.test(spark, SF).select("lang", "doc_id", "sent_no", "source", "syl", "gaps")
     near, far = (sorted(rerank.fused_viterbi(rows, C.lex(spark, SF), C.staged_model(spark, SF), limit=limit).collect()) for limit in (1 << 40, 0))
     assert near == far and len(near) > 100
+
+
+def _calls(monkeypatch, module, name):
+    made = []
+    monkeypatch.setattr(module, name, lambda *a, f=getattr(module, name), **k: made.append(a) or f(*a, **k))
+    return made
+
+
+def test_sweeps_share_their_work(spark, monkeypatch):
+    """No model of a sweep is built or re-ranked by itself, both orders come from one model, and searches that differ only in the choice are one."""
+    from segspark.operators import matching, ngram, rerank
+    from segspark.sources import staging
+
+    monkeypatch.setattr(staging, "_done", {k: v for k, v in staging._done.items() if k[2] in ("gold", "train", "test", "lexicon", "cands", "bigrams", "unigrams", "edges")})
+    models, reranked = _calls(monkeypatch, ngram, "katz_from_counts"), _calls(monkeypatch, rerank, "rerank")
+    for name in ("k_sweep_accuracy", "corpus_sweep_accuracy", "discount_variants"):
+        QUERIES[name](spark, SF)
+    assert not models and not reranked
+    orders, searches = _calls(monkeypatch, ngram, "katz_ngram"), _calls(monkeypatch, matching, "search")
+    QUERIES["trigram_perplexity"](spark, SF)
+    QUERIES["search_variants"](spark, SF)
+    assert len(orders) == 1 and len(searches) == 4
+
+
+def test_search_by_syllable_looks_each_piece_up_once():
+    from segspark.operators import matching
+
+    class Words(set):
+        asked = 0
+
+        def __contains__(self, x):
+            Words.asked += 1
+            return super().__contains__(x)
+
+    syl = ["a", "b", "c"] * 200
+    found, made = matching.beam_by_syllable(syl, [], Words(["a", "a་b", "b་c", "c"]), 3, 20)
+    assert found and made > len(syl) and Words.asked <= 3 * len(syl)
