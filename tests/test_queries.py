@@ -237,3 +237,12 @@ def test_search_by_syllable_looks_each_piece_up_once():
     syl = ["a", "b", "c"] * 200
     found, made = matching.beam_by_syllable(syl, [], Words(["a", "a་b", "b་c", "c"]), 3, 20)
     assert found and made > len(syl) and Words.asked <= 3 * len(syl)
+
+
+def test_orders_cut_to_asked_histories(spark):
+    from segspark.operators import evaluate, ngram
+    from segspark.plans import corpus as C
+
+    whole = {r["lang"]: r for r in evaluate.perplexity(ngram.ngram_logprob(C.test(spark, SF), ngram.katz_ngram(C.train(spark, SF), 3))).collect()}
+    got = {r["lang"]: r for r in QUERIES["trigram_perplexity"](spark, SF).where("order = '3'").collect()}
+    assert got.keys() == whole.keys() and all(got[k]["n_pairs"] == r["n_pairs"] and got[k]["perplexity"] == pytest.approx(r["perplexity"], rel=1e-5) for k, r in whole.items())
