@@ -30,6 +30,8 @@ def grams(sents: DataFrame, order: int, by=BY, token_col: str = "words") -> Data
 
 def grams_of(words: Column, order: int) -> Column:
     """Array of (h, w) over the padded words."""
+    if order == 2:
+        return F.arrays_zip(F.concat(F.array(F.lit(START)), words).alias("h"), F.concat(words, F.array(F.lit(END))).alias("w"))
 
     def each(t: Column) -> Column:
         return F.transform(F.sequence(F.lit(order), F.size(t)), lambda i: F.struct(F.array_join(F.slice(t, i - order + 1, order - 1), " ").alias("h"), F.get(t, i - 1).alias("w")))
@@ -104,16 +106,21 @@ def katz_seen(bigrams: DataFrame, disc: DataFrame, by=BY) -> DataFrame:
     return mle.join(F.broadcast(disc.select(*by, "r", "d")), [*by, "r"], "left").select(*by, "h", "w", "r", (F.col("p") * F.coalesce("d", F.lit(1.0))).alias("p"))
 
 
-def unigram_model(unigrams: DataFrame, unk: str = "floor", by=BY) -> DataFrame:
-    """by, w, c, p, p_unk (of a word never seen)."""
+def _unigram(c: Column, n: Column, types: Column, unk: str) -> tuple[Column, Column]:
+    """Probability of a word seen c times among n of so many types, and of one never seen."""
     if unk not in UNK:
         raise ValueError(f"unk must be of {UNK}")
-    total = unigrams.groupBy(*by).agg(F.sum("c").alias("n"), F.count("*").alias("types"))
-    rows = unigrams.join(F.broadcast(total), list(by))
     if unk == "laplace":
-        size = F.col("n") + F.col("types") + 1
-        return rows.select(*by, "w", "c", ((F.col("c") + 1) / size).alias("p"), (1 / size).alias("p_unk"))
-    return rows.select(*by, "w", "c", (F.col("c") / F.col("n")).alias("p"), (F.lit(0.5 if unk == "floor" else 0.0) / F.col("n")).alias("p_unk"))
+        size = n + types + 1
+        return (c + 1) / size, 1 / size
+    return c / n, F.lit(0.5 if unk == "floor" else 0.0) / n
+
+
+def unigram_model(unigrams: DataFrame, unk: str = "floor", by=BY) -> DataFrame:
+    """by, w, c, p, p_unk (of a word never seen)."""
+    p, p_unk = _unigram(F.col("c"), F.col("n"), F.col("types"), unk)
+    total = unigrams.groupBy(*by).agg(F.sum("c").alias("n"), F.count("*").alias("types"))
+    return unigrams.join(F.broadcast(total), list(by)).select(*by, "w", "c", p.alias("p"), p_unk.alias("p_unk"))
 
 
 def backoff_weights(seen: DataFrame, unigram: DataFrame, by=BY) -> DataFrame:
@@ -150,36 +157,50 @@ def katz_from_counts(bigrams: DataFrame, unigrams: DataFrame, k: int = 5, discou
     return Model(seen, keep(backoff_weights(seen, uni, by), "history"), uni, "katz", tuple(by))
 
 
-def katz_variants(pairs: DataFrame, bigrams: DataFrame, unigrams: DataFrame, settings: list[tuple[int, str, str]], coc: DataFrame, by=BY, keep=lambda df, name: df) -> DataFrame:
+def katz_variants(pairs: DataFrame, bigrams: DataFrame, unigrams: DataFrame, settings: list[tuple], coc: DataFrame | dict[str, DataFrame], by=BY, keep=lambda df, name: df) -> DataFrame:
     """pairs (by, h, w, ..., distinct by these) with ps: the probability under each setting (k, discount, unk), as katz_from_counts and katz_prob give it.
 
-    Counts of histories that no pair asks for are left out first. Settings differ in the discounts, a few rows a group, and in the unigrams: they are columns of one table, so
-    counts are read and joined once for all of them. coc: the count of counts of all bigrams.
+    A setting may name as a fourth its column of counts in bigrams and unigrams (of a part of the corpus, 0 where the part has none); by default "c". Settings differ in columns
+    of one table, so counts are read and joined once for all of them; the discounts, a few rows a group, are broadcast as arrays. coc: the count of counts of all bigrams, for
+    several columns of counts by column.
     """
-    keys, unks = list(by), list(dict.fromkeys(u for _, _, u in settings))
-    words = unigrams.select(*by, "w")
-    for u in unks:
-        words = words.join(unigram_model(unigrams, u, by).select(*by, "w", F.col("p").alias(f"p_{u}"), F.col("p_unk").alias(f"unk_{u}")), [*by, "w"])
-    words = keep(words, "words")
-    unk = words.groupBy(*by).agg(*[F.max(f"unk_{u}").alias(f"unk_{u}") for u in unks])
-    base = mle_bigram(bigrams.join(pairs.select(*by, "h").distinct(), [*by, "h"], "left_semi"), by).withColumnRenamed("c", "r").join(words, [*by, "w"])
+    keys, settings = list(by), [(*x, "c")[:4] for x in settings]
+    cols, lows = list(dict.fromkeys(x[3] for x in settings)), list(dict.fromkeys(x[2:] for x in settings))
+    coc = coc if isinstance(coc, dict) else {cols[0]: coc}
+    totals = unigrams.groupBy(*by).agg(*[F.sum(c).alias(f"n_{c}") for c in cols], *[F.sum((F.col(c) > 0).cast("long")).alias(f"t_{c}") for c in cols])
+    formulas = [_unigram(F.col(c), F.col(f"n_{c}"), F.col(f"t_{c}"), u) for u, c in lows]
+    words = keep(unigrams.join(F.broadcast(totals), keys).select(*by, "w", F.array(*[F.when(F.col(c) > 0, p) for (p, _), (_, c) in zip(formulas, lows, strict=True)]).alias("p1")), "words")
+    unk = totals.select(*by, F.array(*[F.when(F.col(f"n_{c}") > 0, p) for (_, p), (_, c) in zip(formulas, lows, strict=True)]).alias("unk"))
     disc = None
-    for i, (k, discount, _) in enumerate(settings):
-        one = discount_table(coc, k, discount, by=by).select(*by, "r", F.col("d").alias(f"d_{i}"))
-        disc = one if disc is None else disc.join(one, [*by, "r"], "full_outer")
-    d = [F.coalesce(f"d_{i}", F.lit(1.0)) for i in range(len(settings))]
-    base = base.join(F.broadcast(disc), [*by, "r"], "left")
-    base = keep(base.select(*by, "h", "w", F.array(*[F.col("p") * x for x in d]).alias("tops"), F.array(*[F.col(f"p_{u}") for u in unks]).alias("lows")), "seen")
-    sums = base.groupBy(*by, "h").agg(*[F.sum(F.get("tops", F.lit(i))).alias(f"t_{i}") for i in range(len(settings))], *[F.sum(F.get("lows", F.lit(j))).alias(f"l_{j}") for j in range(len(unks))])
+    for i, (k, discount, _, c) in enumerate(settings):
+        ds = F.transform(F.array_sort(F.collect_list(F.struct("r", "d"))), lambda x: x["d"])
+        one = discount_table(coc[c], k, discount, by=by).groupBy(*by).agg(ds.alias(f"d_{i}"))
+        disc = one if disc is None else disc.join(one, keys, "full_outer")
+    disc = keep(disc, "discounts")
+
+    def d(i: int) -> Column:
+        c = F.col(settings[i][3])
+        return F.coalesce(F.when((c > 0) & (c <= settings[i][0]), F.get(f"d_{i}", (c - 1).cast("int"))), F.lit(1.0))
+
+    each = range(len(settings))
+    rows = bigrams.join(words, [*by, "w"]).join(F.broadcast(disc), keys, "left")
+    sums = rows.groupBy(*by, "h").agg(
+        *[F.sum(c).alias(f"h_{c}") for c in cols], *[F.sum(F.col(settings[i][3]) * d(i)).alias(f"top_{i}") for i in each], *[F.sum(F.when(F.col(c) > 0, F.get("p1", F.lit(j)))).alias(f"low_{j}") for j, (_, c) in enumerate(lows)],
+    )
 
     def weight(i: int) -> Column:
-        up, down = 1 - F.col(f"t_{i}"), 1 - F.col(f"l_{unks.index(settings[i][2])}")
-        return F.when((up > 1e-12) & (down > 1e-12), up / down).otherwise(0.0)
+        up, down = 1 - F.col(f"top_{i}") / F.col(f"h_{settings[i][3]}"), 1 - F.col(f"low_{lows.index(settings[i][2:])}")
+        return F.when(F.col(f"h_{settings[i][3]}") > 0, F.when((up > 1e-12) & (down > 1e-12), up / down).otherwise(0.0))
+
+    back = keep(sums.select(*by, "h", *[f"h_{c}" for c in cols], F.array(*[weight(i) for i in each]).alias("backs")), "histories")
+    found = pairs.join(bigrams.select(*by, "h", "w", *cols), [*by, "h", "w"], "left").join(back, [*by, "h"], "left").join(words, [*by, "w"], "left").join(F.broadcast(unk), keys, "left").join(F.broadcast(disc), keys, "left")
+
+    def prob(i: int) -> Column:
+        c, j = F.col(settings[i][3]), F.lit(lows.index(settings[i][2:]))
+        lower = F.coalesce(F.get("backs", F.lit(i)), F.lit(1.0)) * F.coalesce(F.get("p1", j), F.get("unk", j), F.lit(0.0))
+        return F.when(c > 0, c / F.col(f"h_{settings[i][3]}") * d(i)).otherwise(lower)
 
-    back = sums.select(*by, "h", F.array(*[weight(i) for i in range(len(settings))]).alias("backs"))
-    rows = pairs.join(base.select(*by, "h", "w", "tops"), [*by, "h", "w"], "left").join(back, [*by, "h"], "left").join(words.select(*by, "w", *[f"p_{u}" for u in unks]), [*by, "w"], "left").join(F.broadcast(unk), keys, "left")
-    ps = [F.coalesce(F.get("tops", F.lit(i)), F.coalesce(F.get("backs", F.lit(i)), F.lit(1.0)) * F.coalesce(f"p_{u}", f"unk_{u}", F.lit(0.0))) for i, (_, _, u) in enumerate(settings)]
-    return rows.select(*pairs.columns, F.array(*ps).alias("ps"))
+    return found.select(*pairs.columns, F.array(*[prob(i) for i in each]).alias("ps"))
 
 
 def mle_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
@@ -95,56 +96,152 @@ def rerank(cands: DataFrame, model: ngram.Model | None, ids: tuple[str, ...] = (
     return rows.select(*ids, "chains").join(told, list(ids)).mapInArrow(best, out)
 
 
+def _spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The places of runs, one after the other: starts[i], starts[i] + 1, ... (sizes[i] of them)."""
+    ends = np.cumsum(sizes)
+    return np.repeat(starts - ends + sizes, sizes) + np.arange(ends[-1] if len(ends) else 0)
+
+
+def _flat(column: pa.Array) -> tuple[np.ndarray, pa.Array]:
+    """Sizes of a list column's rows, and their values one after the other."""
+    return pc.list_value_length(column).to_numpy(zero_copy_only=False).astype(np.int64), column.flatten()
+
+
+def _bytes(values: np.ndarray, sizes: np.ndarray) -> pa.Array:
+    """Numbers as one binary value a row, of two bytes each where all of the row fit, else of four (a first byte tells)."""
+    out, at = [], 0
+    for n in sizes.tolist():
+        row = values[at : at + n]
+        at += n
+        out.append(b"2" + row.astype("<u2").tobytes() if not n or row.max() < 1 << 16 else b"4" + row.astype("<u4").tobytes())
+    return pa.array(out, pa.binary())
+
+
+def _numbers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes and numbers of _bytes."""
+    rows = [np.frombuffer(x, "<u2" if x[:1] == b"2" else "<u4", offset=1) for x in column.to_pylist()]
+    return np.array([len(x) for x in rows], np.int64), np.concatenate(rows).astype(np.int64)
+
+
+def _asked(batch: pa.RecordBatch, names: list[str]) -> pa.RecordBatch:
+    """names, sizes, cuts (chains in stage-1 order), paths (for each place of each chain the number of its pair in asked), asked (the sentence's distinct pairs h, w)."""
+    held, chains = _flat(batch.column("cands"))
+    sizes, cuts = _flat(chains.field("cuts"))
+    cuts, starts = cuts.to_numpy(zero_copy_only=False).astype(np.int64), np.cumsum(sizes) - sizes
+    words, weights, raw, order, at = chains.field("n_words").to_pylist(), chains.field("neg_weight").to_pylist(), cuts.astype(">i4").tobytes(), [], 0
+    ends = (4 * (starts + sizes)).tolist()
+    begins = (4 * starts).tolist()
+    for n in held.tolist():  # chains of equally many words have cuts of one length, and big-endian bytes sort as the cuts do
+        order += sorted(range(at, at + n), key=lambda i: (words[i], weights[i], raw[begins[i] : ends[i]]))
+        at += n
+    order = np.array(order, np.int64)
+    cuts, sizes, row = cuts[_spread(starts[order], sizes[order])], sizes[order], np.repeat(np.arange(len(held)), held)
+    starts = np.cumsum(sizes) - sizes
+    # each chain with its last place once more, for the end of the sentence
+    inside = _spread(np.zeros_like(sizes), sizes + 1)
+    c = cuts[np.repeat(starts, sizes + 1) + np.minimum(inside, np.repeat(sizes - 1, sizes + 1))]
+    b = np.where(inside > 0, np.roll(c, 1), 0)
+    a = np.where(inside > 1, np.roll(c, 2), 0)
+    code, at_row = a << 2 * PLACE | b << PLACE | c, np.repeat(row, sizes + 1)
+    by_code = np.lexsort((code, at_row))
+    new = np.ones(len(code), bool)
+    new[1:] = (np.diff(code[by_code]) != 0) | (np.diff(at_row[by_code]) != 0)
+    first = by_code[new]
+    per_row = np.bincount(at_row[first], minlength=len(held))
+    paths = np.empty(len(code), np.int64)
+    paths[by_code] = np.cumsum(new) - 1
+    paths -= (np.cumsum(per_row) - per_row)[at_row]
+    n_syl, syl = _flat(batch.column("syl"))
+    text, offsets = "".join(syl.to_pylist()), np.concatenate([[0], np.cumsum(pc.utf8_length(syl).to_numpy(zero_copy_only=False).astype(np.int64))])
+    base = (np.cumsum(n_syl) - n_syl)[at_row[first]]
+    a, b, c = a[first], b[first], c[first]
+    x, y, z = offsets[base + a].tolist(), offsets[base + b].tolist(), offsets[base + c].tolist()
+    h = [ngram.START if start else text[i:j] for start, i, j in zip((b == 0).tolist(), x, y, strict=True)]
+    w = [ngram.END if end else text[j:k] for end, j, k in zip((b == c).tolist(), y, z, strict=True)]
+    pairs = pa.StructArray.from_arrays([pa.array(h, pa.string()), pa.array(w, pa.string())], names=["h", "w"])
+    asked = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(per_row)]), pa.int32()), pairs)
+    all_cuts = np.bincount(row, sizes, len(held)).astype(np.int64)
+    return pa.RecordBatch.from_arrays([*(batch.column(x) for x in names), _bytes(sizes, held), _bytes(cuts, all_cuts), _bytes(paths, all_cuts + held), asked], names=[*names, "sizes", "cuts_of", "paths", "asked"])
+
+
+#: Sums of logs that differ by less are compared again, one by one.
+NEAR = 1e-6
+
+
+def _chosen(batch: pa.RecordBatch, names: list[str], arms: dict[str, tuple[int, str]]) -> pa.RecordBatch:
+    """names, arm, pred from what _asked made and the told probabilities (number of the pair, ps)."""
+    held, sizes = _numbers(batch.column("sizes"))
+    _, cuts = _numbers(batch.column("cuts_of"))
+    _, paths = _numbers(batch.column("paths"))
+    n_told, told = _flat(batch.column("told"))
+    width, ps = _flat(told.field("ps"))
+    base = np.cumsum(n_told) - n_told
+    table = np.empty((len(told), int(width[0])))
+    table[np.repeat(base, n_told) + told.field("pos").to_numpy(zero_copy_only=False)] = ps.to_numpy(zero_copy_only=False).reshape(table.shape)
+    row = np.repeat(np.arange(len(held)), held)
+    of_row, of_chain = np.cumsum(held) - held, np.cumsum(sizes + 1) - sizes - 1
+    paths += np.repeat(base[row], sizes + 1)
+    starts, fewest = np.cumsum(sizes) - sizes, np.minimum.reduceat(sizes, of_row)[row]
+    scored: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+    labels, preds, lengths = [], [], []
+    for label, (model, pool) in arms.items():
+        p = table[:, model]
+        if model not in scored:
+            good = p > 0
+            scored[model] = np.add.reduceat((~good)[paths].astype(np.int64), of_chain), np.add.reduceat(np.log(np.where(good, p, 1.0))[paths], of_chain)
+        zeros, sums = scored[model]
+        if pool == "min_count":
+            zeros = np.where(sizes > fewest, np.iinfo(np.int64).max, zeros)
+        sums = np.where(zeros == np.minimum.reduceat(zeros, of_row)[row], sums, -np.inf)
+        near = np.flatnonzero(sums >= np.maximum.reduceat(sums, of_row)[row] - NEAR)
+        found = np.empty(len(held), np.int64)
+        found[row[near[::-1]]] = near[::-1]  # the first of each row
+        several = np.flatnonzero(np.bincount(row[near], minlength=len(held)) > 1)
+        lo, hi = np.searchsorted(row[near], several, "left").tolist(), np.searchsorted(row[near], several, "right").tolist()
+        for r, i, j in zip(several.tolist(), lo, hi, strict=True):
+            best = None
+            for chain in near[i:j].tolist():
+                total = 0.0
+                for x in p[paths[of_chain[chain] : of_chain[chain] + sizes[chain] + 1]].tolist():
+                    if x > 0:
+                        total += math.log(x)
+                this = (-round(total, 9), chain)
+                if best is None or this < best:
+                    best = this
+            found[r] = best[1]
+        labels += [label] * len(held)
+        preds.append(cuts[_spread(starts[found], sizes[found])])
+        lengths.append(sizes[found])
+    index = pa.array(np.tile(np.arange(len(held)), len(arms)), pa.int32())
+    pred = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.concatenate(lengths))]), pa.int32()), pa.array(np.concatenate(preds), pa.int32()))
+    return pa.RecordBatch.from_arrays([*(batch.column(c).take(index) for c in names), pa.array(labels, pa.string()), pred], names=[*names, "arm", "pred"])
+
+
 def rerank_many(cands: DataFrame, probs_of: Callable[[DataFrame], DataFrame], arms: dict[str, tuple[int, str]], keep: tuple[str, ...] = (), ids: tuple[str, ...] = ("lang", "doc_id", "sent_no"), by: tuple[str, ...] = ("lang",)) -> DataFrame:
     """ids, keep, arm, pred: the choice of rerank() for each arm (number of its model, pool "beam" or "min_count"), with the pairs asked for once and all arms scored in one pass.
-    probs_of takes the distinct pairs (by, h, w) and gives them ps, an array of the models' probabilities."""
+    probs_of takes the distinct pairs (by, h, w) and gives them ps, an array of the models' probabilities. Chains cross the shuffle as bytes and are scored a batch at a time."""
     if any(pool not in ("beam", "min_count") for _, pool in arms.values()):
         raise ValueError("pools: beam, min_count")
-    rows = cands.where(F.size("cands") > 0)
-    ranked = F.array_sort(F.transform("cands", lambda c: matching._order(c, "count")))
-    rows = rows.select(*ids, *keep, "syl", F.transform(ranked, lambda c: c["cuts"]).alias("chains"))
-    asked = cut(_worded(rows.select(*ids, "syl", F.explode(F.array_distinct(F.flatten(F.transform("chains", lambda c: codes_of(c))))).alias("code")), ids))
+    names = list(dict.fromkeys([*ids, *keep]))
+    rows = cands.where(F.size("cands") > 0).select(*dict.fromkeys([*names, "syl", "cands"]))
+    kept = rows.select(*names).schema.fields
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                yield _asked(batch, names)
+
+    rows = cut(rows.mapInArrow(ask, T.StructType([*kept, *T.StructType.fromDDL("sizes binary, cuts_of binary, paths binary, asked array<struct<h:string,w:string>>").fields])))
+    asked = rows.select(*ids, F.posexplode("asked").alias("pos", "x")).select(*ids, "pos", "x.h", "x.w")
     probs = probs_of(cut(asked.select(*by, "h", "w").distinct()))
-    told = asked.join(probs, [*by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("code", "ps")).alias("told"))
-    names = [*ids, *keep]
-    out = T.StructType([*rows.select(*names).schema.fields, *T.StructType.fromDDL("arm string, pred array<int>").fields])
+    told = asked.join(probs, [*by, "h", "w"]).groupBy(*ids).agg(F.collect_list(F.struct("pos", "ps")).alias("told"))
 
     def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at, labels, preds = [], [], []
-            for row, (chains, pairs) in enumerate(zip(batch.column("chains").to_pylist(), batch.column("told").to_pylist(), strict=True)):
-                place = {x["code"]: i for i, x in enumerate(pairs)}
-                paths = []
-                for chain in chains:
-                    a, b, path = 0, 0, []
-                    for c in (*chain, chain[-1]):
-                        path.append(place[a << 2 * PLACE | b << PLACE | c])
-                        a, b = b, c
-                    paths.append(path)
-                fewest = min(map(len, chains))
-                logs = [[math.log(p) if p > 0 else None for p in ps] for ps in zip(*(x["ps"] for x in pairs), strict=True)]
-                for label, (model, pool) in arms.items():
-                    values, found = logs[model], None
-                    for rank, path in enumerate(paths):
-                        if pool == "min_count" and len(chains[rank]) > fewest:
-                            continue
-                        z, total = 0, 0.0
-                        for i in path:
-                            x = values[i]
-                            if x is None:
-                                z += 1
-                            else:
-                                total += x
-                        this = (z, -round(total, 9), rank)
-                        if found is None or this < found:
-                            found = this
-                    at.append(row)
-                    labels.append(label)
-                    preds.append(chains[found[2]])
-            index = pa.array(at, pa.int32())
-            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(index) for c in names), pa.array(labels, pa.string()), pa.array(preds, pa.list_(pa.int32()))], names=[*names, "arm", "pred"])
-
-    return rows.drop("syl").join(told, list(ids)).mapInArrow(best, out)
+            if batch.num_rows:
+                yield _chosen(batch, names, arms)
+
+    return rows.drop("asked").join(told, list(ids)).mapInArrow(best, T.StructType([*kept, *T.StructType.fromDDL("arm string, pred array<int>").fields]))
 
 
 def pool_ceiling(cands: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:

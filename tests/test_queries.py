@@ -246,3 +246,44 @@ def test_orders_cut_to_asked_histories(spark):
     whole = {r["lang"]: r for r in evaluate.perplexity(ngram.ngram_logprob(C.test(spark, SF), ngram.katz_ngram(C.train(spark, SF), 3))).collect()}
     got = {r["lang"]: r for r in QUERIES["trigram_perplexity"](spark, SF).where("order = '3'").collect()}
     assert got.keys() == whole.keys() and all(got[k]["n_pairs"] == r["n_pairs"] and got[k]["perplexity"] == pytest.approx(r["perplexity"], rel=1e-5) for k, r in whole.items())
+
+
+def test_parts_share_one_table(spark, monkeypatch):
+    """All parts of the corpus are columns of one table: one look-up of the asked pairs for them, not one each."""
+    from segspark.operators import ngram
+    from segspark.sources import staging
+
+    monkeypatch.setattr(staging, "_done", {k: v for k, v in staging._done.items() if k[2] in ("gold", "train", "test", "lexicon", "cands")})
+    made = _calls(monkeypatch, ngram, "katz_variants")
+    QUERIES["corpus_sweep_accuracy"](spark, SF)
+    assert len(made) == 1
+
+
+def test_many_models_choose_as_each_alone(spark):
+    from pyspark.sql import functions as F
+
+    from segspark.operators import ngram, rerank
+    from segspark.plans import corpus as C
+
+    rows, kinds = C.cands(spark, SF), ("mle", "katz", "unigram", "add_one")
+
+    def probs_of(pairs):
+        for i, kind in enumerate(kinds):
+            pairs = ngram.katz_prob(pairs, C.staged_model(spark, SF, kind)).withColumnRenamed("p", f"q{i}")
+        return pairs.select("lang", "h", "w", F.array(*[f"q{i}" for i in range(len(kinds))]).alias("ps"))
+
+    arms = {f"{kind} {pool}": (i, pool) for i, kind in enumerate(kinds) for pool in ("beam", "min_count")}
+    got = {(r["arm"], r["lang"], r["doc_id"], r["sent_no"]): r["pred"] for r in rerank.rerank_many(rows, probs_of, arms).collect()}
+    for arm, (i, pool) in arms.items():
+        want = {(arm, r["lang"], r["doc_id"], r["sent_no"]): r["cuts"] for r in rerank.rerank(rows, C.staged_model(spark, SF, kinds[i]), pool=pool).collect()}
+        assert want == {k: v for k, v in got.items() if k[0] == arm} and len(want) > 100
+
+
+def test_numbers_as_bytes():
+    import numpy as np
+
+    from segspark.operators import rerank
+
+    values = [1, 2, 65535, 65536, 3, 1 << 20]
+    sizes, back = rerank._numbers(rerank._bytes(np.array(values), np.array([3, 0, 2, 1])))
+    assert back.tolist() == values and sizes.tolist() == [3, 0, 2, 1]
