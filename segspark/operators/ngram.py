@@ -57,17 +57,22 @@ def history_counts(bigrams: DataFrame, by=BY) -> DataFrame:
     return bigrams.groupBy(*by, "h").agg(F.sum("c").alias("c"))
 
 
+def with_history(bigrams: DataFrame, by=BY) -> DataFrame:
+    """by, h, w, c, hc (of the history). Counts that have hc already, so that several models may share the join, stay as they are."""
+    if "hc" in bigrams.columns:
+        return bigrams
+    return bigrams.join(history_counts(bigrams, by).withColumnRenamed("c", "hc"), [*by, "h"]).select(*by, "h", "w", "c", "hc")
+
+
 def mle_bigram(bigrams: DataFrame, by=BY) -> DataFrame:
     """by, h, w, c, p."""
-    hist = history_counts(bigrams, by).withColumnRenamed("c", "hc")
-    return bigrams.join(hist, [*by, "h"]).select(*by, "h", "w", "c", (F.col("c") / F.col("hc")).alias("p"))
+    return with_history(bigrams, by).select(*by, "h", "w", "c", (F.col("c") / F.col("hc")).alias("p"))
 
 
-def add_one_bigram(bigrams: DataFrame, by=BY) -> DataFrame:
-    """by, h, w, p of seen pairs with one added to every count; `types` (words and the end) makes it a distribution."""
-    types = bigrams.groupBy(*by).agg(F.count_distinct("w").alias("types"))
-    hist = history_counts(bigrams, by).withColumnRenamed("c", "hc")
-    return bigrams.join(hist, [*by, "h"]).join(F.broadcast(types), list(by)).select(*by, "h", "w", ((F.col("c") + 1) / (F.col("hc") + F.col("types"))).alias("p"))
+def add_one_bigram(bigrams: DataFrame, by=BY, types: DataFrame | None = None) -> DataFrame:
+    """by, h, w, p of seen pairs with one added to every count; `types` (words and the end; by, types) makes it a distribution."""
+    types = bigrams.groupBy(*by).agg(F.count_distinct("w").alias("types")) if types is None else types
+    return with_history(bigrams, by).join(F.broadcast(types), list(by)).select(*by, "h", "w", ((F.col("c") + 1) / (F.col("hc") + F.col("types"))).alias("p"))
 
 
 def count_of_counts(bigrams: DataFrame, by=BY) -> DataFrame:
@@ -150,11 +155,13 @@ def katz_model(sents: DataFrame, k: int = 5, discount: str = "katz", unk: str =
     return katz_from_counts(keep(count_bigrams(sents, by), "bigrams"), keep(count_unigrams(sents, by), "unigrams"), k, discount, unk, on_bad, by, keep)
 
 
-def katz_from_counts(bigrams: DataFrame, unigrams: DataFrame, k: int = 5, discount: str = "katz", unk: str = "floor", on_bad: str = "one", by=BY, keep=lambda df, name: df) -> Model:
-    """A model of counts made before. keep(df, name) may write what several steps read: the counts feed n_r, histories and seen pairs, these the weights."""
-    seen = keep(katz_seen(bigrams, discount_table(count_of_counts(bigrams, by), k, discount, on_bad, by), by), "bigram")
+def katz_from_counts(bigrams: DataFrame, unigrams: DataFrame, k: int = 5, discount: str = "katz", unk: str = "floor", on_bad: str = "one", by=BY, keep=lambda df, name: df, asked: DataFrame | None = None) -> Model:
+    """A model of counts made before. keep(df, name) may write what several steps read: the counts feed n_r, histories and seen pairs, these the weights.
+    asked: those of the counts (with_history) that will be asked for; the table of seen pairs holds them alone, the weights are of all."""
+    disc = keep(discount_table(count_of_counts(bigrams, by), k, discount, on_bad, by), "discounts")
+    seen = keep(katz_seen(bigrams, disc, by), "bigram")
     uni = keep(unigram_model(unigrams, unk, by), "unigram")
-    return Model(seen, keep(backoff_weights(seen, uni, by), "history"), uni, "katz", tuple(by))
+    return Model(seen if asked is None else katz_seen(asked, disc, by), keep(backoff_weights(seen, uni, by), "history"), uni, "katz", tuple(by))
 
 
 def katz_variants(pairs: DataFrame, bigrams: DataFrame, unigrams: DataFrame, settings: list[tuple], coc: DataFrame | dict[str, DataFrame], by=BY, keep=lambda df, name: df) -> DataFrame:
@@ -203,8 +210,8 @@ def katz_variants(pairs: DataFrame, bigrams: DataFrame, unigrams: DataFrame, set
     return found.select(*pairs.columns, F.array(*[prob(i) for i in each]).alias("ps"))
 
 
-def mle_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:
-    seen = mle_bigram(bigrams, by).withColumnRenamed("c", "r")
+def mle_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY, asked: DataFrame | None = None) -> Model:
+    seen = mle_bigram(bigrams if asked is None else asked, by).withColumnRenamed("c", "r")
     hist = history_counts(bigrams, by).withColumn("backoff", F.lit(0.0))
     return Model(seen, hist, unigram_model(unigrams, "zero", by), "mle", tuple(by))
 
@@ -213,12 +220,12 @@ def mle_model(sents: DataFrame, by=BY) -> Model:
     return mle_from_counts(count_bigrams(sents, by), count_unigrams(sents, by), by)
 
 
-def add_one_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY) -> Model:
-    """An unseen pair has 1 / (c(h) + types), an unseen history 1 / types: a constant for each history."""
-    types = bigrams.groupBy(*by).agg(F.count_distinct("w").alias("types"))
+def add_one_from_counts(bigrams: DataFrame, unigrams: DataFrame, by=BY, asked: DataFrame | None = None) -> Model:
+    """An unseen pair has 1 / (c(h) + types), an unseen history 1 / types: a constant for each history. Every word, and the end, ends a pair, so unigrams are the types."""
+    types = unigrams.groupBy(*by).agg(F.count("*").alias("types"))
     hist = history_counts(bigrams, by).join(F.broadcast(types), list(by)).select(*by, "h", "c", (1 / (F.col("c") + F.col("types"))).alias("backoff"))
     uni = unigrams.join(F.broadcast(types), list(by)).select(*by, "w", "c", F.lit(1.0).alias("p"), F.lit(1.0).alias("p_unk"), (1 / F.col("types")).alias("p_new"))
-    return Model(add_one_bigram(bigrams, by).withColumn("r", F.lit(1).cast("long")), hist, uni, "add_one", tuple(by))
+    return Model(add_one_bigram(bigrams if asked is None else asked, by, types).withColumn("r", F.lit(1).cast("long")), hist, uni, "add_one", tuple(by))
 
 
 def add_one_model(sents: DataFrame, by=BY) -> Model:

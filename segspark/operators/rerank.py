@@ -15,7 +15,6 @@ from pyspark.sql import types as T
 from ..functions import script
 from ..sources.staging import cut
 from . import matching, ngram
-from .evaluate import best_hits
 
 POOLS = ("beam", "min_count", "all")
 
@@ -104,7 +103,7 @@ def _spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 
 def _flat(column: pa.Array) -> tuple[np.ndarray, pa.Array]:
     """Sizes of a list column's rows, and their values one after the other."""
-    return pc.list_value_length(column).to_numpy(zero_copy_only=False).astype(np.int64), column.flatten()
+    return pc.fill_null(pc.list_value_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64), column.flatten()
 
 
 def _bytes(values: np.ndarray, sizes: np.ndarray) -> pa.Array:
@@ -246,7 +245,29 @@ def rerank_many(cands: DataFrame, probs_of: Callable[[DataFrame], DataFrame], ar
 
 def pool_ceiling(cands: DataFrame, ids: tuple[str, ...] = ("lang", "doc_id", "sent_no")) -> DataFrame:
     """ids, hits: words right in the best candidate, chosen by looking at the gold cuts (column `cuts`)."""
-    return cands.select(*ids, F.coalesce(best_hits(F.col("cuts"), F.col("cands")), F.lit(0)).cast("long").alias("hits"))
+
+    def spans(cuts: pa.Array, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Number of the row, start and stop of each word as one number; words of each chain."""
+        sizes, ends = _flat(cuts)
+        ends = ends.to_numpy(zero_copy_only=False).astype(np.int64)
+        starts = np.roll(ends, 1)
+        starts[(np.cumsum(sizes) - sizes)[sizes > 0]] = 0
+        return np.repeat(row, sizes) << 2 * PLACE | starts << PLACE | ends, sizes
+
+    def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held, chains = _flat(batch.column("cands"))
+            rows = np.arange(batch.num_rows)
+            row = np.repeat(rows, held)
+            right, _ = spans(batch.column("cuts"), rows)
+            made, sizes = spans(chains.field("cuts"), row)
+            hits = np.bincount(np.repeat(np.arange(len(sizes)), sizes), np.isin(made, right), len(sizes)).astype(np.int64)
+            most = np.zeros(batch.num_rows, np.int64)
+            np.maximum.at(most, row, hits)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ids), pa.array(most)], names=[*ids, "hits"])
+
+    rows = cands.select(*dict.fromkeys([*ids, "cuts", "cands"]))
+    return rows.mapInArrow(best, T.StructType([*rows.select(*ids).schema.fields, T.StructField("hits", T.LongType())]))
 
 
 def _best_path(into: list[list[int]], cost: Callable[[int, int, int], float]) -> list[int]:

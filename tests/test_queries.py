@@ -287,3 +287,20 @@ def test_numbers_as_bytes():
     values = [1, 2, 65535, 65536, 3, 1 << 20]
     sizes, back = rerank._numbers(rerank._bytes(np.array(values), np.array([3, 0, 2, 1])))
     assert back.tolist() == values and sizes.tolist() == [3, 0, 2, 1]
+
+
+def test_models_share_the_counts_of_histories(spark, monkeypatch):
+    """The models of all arms read one table of pairs with their histories' counts, and of the pairs only those that are asked for; both greedy walks take one pass."""
+    from segspark.operators import lattice, ngram
+    from segspark.plans import corpus as C
+    from segspark.sources import staging
+
+    monkeypatch.setattr(staging, "_done", {k: v for k, v in staging._done.items() if k[2] in ("gold", "train", "test", "lexicon", "cands", "edges")})
+    models, walks = _calls(monkeypatch, ngram, "katz_prob"), _calls(monkeypatch, lattice, "collect_edges")
+    QUERIES["stage_compare"](spark, SF)
+    names = {k[2] for k in staging._done}
+    assert len(models) == 4 and len(walks) == 1 and "bigrams-whole" in names and not {n for n in names if n.endswith("-bigram") and not n.startswith("unigram")}
+    whole = C.whole_counts(spark, SF)
+    for _, model in models:
+        if model.kind != "unigram":
+            assert 0 < model.bigram.count() < whole.count()
