@@ -60,3 +60,24 @@ def test_options_are_checked():
     for bad in ({"n": 0}, {"prune_by": "x"}, {"oov": "x"}, {"oov": "span"}, {"strategy": "x"}, {"expand": "x"}):
         with pytest.raises(ValueError):
             Options(**bad)
+
+
+def test_each_word_of_a_batch_is_syllabified_once():
+    import re
+
+    import pyarrow as pa
+
+    from segspark.functions import script
+
+    class Piece:
+        asked = []
+
+        def findall(self, word):
+            Piece.asked.append(word)
+            return re.findall(script.SYLLABLE, word)
+
+    batch = pa.RecordBatch.from_arrays([pa.array([0, 1]), pa.array([[["banana", "be"], ["banana"]], [["be"]]])], names=["sent_no", "phrases"])
+    got = corpus._syllabified(batch, ["sent_no"], Piece()).to_pylist()
+    assert sorted(Piece.asked) == ["banana", "be"]
+    assert got[0] == {"sent_no": 0, "words": ["banana", "be", "banana"], "syl": ["ba", "na", "na", "be", "ba", "na", "na"], "cuts": [3, 4, 7], "gaps": [4, 7]}
+    assert got[1] == {"sent_no": 1, "words": ["be"], "syl": ["be"], "cuts": [1], "gaps": [1]}
